@@ -23,14 +23,14 @@ EVERY = 20
 BOOKS, WORDS, BEAM = 28, 256, 2
 #: Bound of the training sample.
 TRAIN_ROWS = 8192
-RERANK = 384
-#: Entries of a code block and queries of a query block.
-CODE_BLOCK, QUERY_BLOCK = 16384, 1024
+RERANK = 400
+#: Entries of a code block, queries of a query block, and code blocks that one task scans for a query block.
+CODE_BLOCK, QUERY_BLOCK, SPAN = 16384, 384, 256
 
 
 def valid(vectors: DataFrame) -> DataFrame:
-    """vec_id, embedding (doubles) of the rows that take part."""
-    e = F.col("embedding").cast("array<double>")
+    """vec_id, embedding of the rows that take part."""
+    e = F.col("embedding")
     whole = ~F.exists(e, lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf"))) & F.exists(e, lambda x: x != 0)
     rows = vectors.select("vec_id", e.alias("embedding")).where(F.col("vec_id").isNotNull() & F.col("embedding").isNotNull() & whole)
     n = rows.groupBy(F.size("embedding").alias("n")).count().orderBy(F.desc("count"), F.desc("n")).limit(1).collect()
@@ -129,17 +129,25 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
         return b.column(at).flatten().to_numpy(zero_copy_only=False).reshape(-1, dim)
 
     def code(batches):
+        held: list = []
+
+        def block():
+            ids, x = (np.concatenate(c) for c in zip(*held))
+            held.clear()
+            codes, norms = encode(x, shared.value)
+            return pa.RecordBatch.from_arrays([pa.array([c.tobytes()], pa.binary()) for c in (ids, codes, norms)], ["ids", "codes", "norms"])
+
         for b in batches:
             if b.num_rows:
-                codes, norms = encode(matrix(b, 1), shared.value)
-                ids = b.column(0).to_numpy()
-                for s in range(0, len(ids), CODE_BLOCK):
-                    part = slice(s, s + CODE_BLOCK)
-                    yield pa.RecordBatch.from_arrays([pa.array([x[part].tobytes()], pa.binary()) for x in (ids, codes, norms)], ["ids", "codes", "norms"])
-
-    blocks = -(-n // CODE_BLOCK)
-    coded = entries.repartition(max(1, blocks), "cls").mapInArrow(code, "ids binary, codes binary, norms binary")
-    coded = coded.withColumn("_c", F.monotonically_increasing_id())
+                held.append((b.column(0).to_numpy(), matrix(b, 1).astype(np.float32)))
+                if sum(len(i) for i, _ in held) >= CODE_BLOCK:
+                    yield block()
+        if held:
+            yield block()
+
+    blocks = max(1, -(-n // CODE_BLOCK))
+    coded = entries.repartition(blocks, "cls").mapInArrow(code, "ids binary, codes binary, norms binary")
+    coded = coded.withColumn("_s", F.floor(F.spark_partition_id() / SPAN).cast("long"))
     # one entry a different query vector; the ids that ask with it are joined at the end
     asked = written(v.where(is_query).distinct().withColumnRenamed("vec_id", "query_id"), "asked")
     by_vector = members.where("place = 1").select("embedding", "cls")
@@ -154,19 +162,37 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
 
     qblocks = qs.groupBy("_q").applyInArrow(bundle, "_q long, qids binary, qvecs binary")
     meet = coded.withColumn("_q", F.explode(F.sequence(F.lit(0), F.lit(groups - 1)))).withColumn("_q", F.col("_q").cast("long")).join(qblocks, "_q")
+    meet = meet.repartition("_q", "_s").sortWithinPartitions("_q", "_s")
 
     def scan(batches):
-        for b in batches:
-            for ids, codes, norms, qids, qvecs in zip(*(b.column(b.schema.get_field_index(k)) for k in ("ids", "codes", "norms", "qids", "qvecs"))):
+        at, held, qids = None, None, None
+
+        def out():
+            keep = held[0].shape[1]
+            return pa.RecordBatch.from_arrays([pa.array(np.repeat(qids, keep)), pa.array(held[0].ravel()), pa.array(held[1].ravel())], ["q", "cls", "adc"])
+
+        for b in batches:  # sorted: the blocks of a key follow each other, and only its best so far are kept
+            for q, span, ids, codes, norms, asks, vecs in zip(*b.columns):
+                key = (q.as_py(), span.as_py())
+                if key != at:
+                    if at is not None:
+                        yield out()
+                    at, held, qids = key, None, np.frombuffer(asks.as_py(), np.int64)
+                    x = np.frombuffer(vecs.as_py(), np.float32).reshape(len(qids), -1)
                 ids = np.frombuffer(ids.as_py(), np.int64)
-                qids = np.frombuffer(qids.as_py(), np.int64)
-                got, sc = best(np.frombuffer(qvecs.as_py(), np.float32).reshape(-1, dim), shared.value, ids, np.frombuffer(codes.as_py(), np.uint8).reshape(len(ids), -1), np.frombuffer(norms.as_py(), np.float32), rerank)
-                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(qids, got.shape[1])), pa.array(got.ravel()), pa.array(sc.ravel())], ["q", "cls", "adc"])
+                got = best(x, shared.value, ids, np.frombuffer(codes.as_py(), np.uint8).reshape(len(ids), -1), np.frombuffer(norms.as_py(), np.float32), rerank)
+                if held is not None:
+                    i, sc = (np.concatenate(c, 1) for c in zip(held, got))
+                    top_ = np.argpartition(-sc, min(rerank, sc.shape[1]) - 1, axis=1)[:, :rerank]
+                    got = np.take_along_axis(i, top_, 1), np.take_along_axis(sc, top_, 1)
+                held = got
+        if at is not None:
+            yield out()
 
     w = W.partitionBy("q").orderBy(F.desc("adc"), "cls")
-    found = meet.select("ids", "codes", "norms", "qids", "qvecs").mapInArrow(scan, "q long, cls long, adc float")
+    found = meet.select("_q", "_s", "ids", "codes", "norms", "qids", "qvecs").mapInArrow(scan, "q long, cls long, adc float")
     found = found.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= rerank).select("q", "cls")
-    dot = F.aggregate(F.zip_with("a", "b", lambda x, y: x * y), F.lit(0.0).cast("double"), lambda s, x: s + x)
+    dot = F.aggregate(F.zip_with("a", "b", lambda x, y: x.cast("double") * y.cast("double")), F.lit(0.0).cast("double"), lambda s, x: s + x)
     exact = found.join(entries.select("cls", F.col("embedding").alias("a")), "cls").join(q.select(F.col("cls").alias("q"), F.col("embedding").alias("b")), "q").select("q", "cls", dot.alias("score"))
     w = W.partitionBy("q").orderBy(F.desc("score"), "cls")
     exact = exact.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= top + 1).drop("_r")
