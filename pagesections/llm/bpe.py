@@ -18,7 +18,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import regex
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from .common import table
 
@@ -127,7 +127,7 @@ def encoded(docs: DataFrame, path: str | None = None, pattern: str | None = None
                 yield pa.RecordBatch.from_arrays(cols, ["doc_id", "ids", "starts", "ends"][: len(cols)])
 
     schema = "doc_id long, ids array<int>" + ", starts array<int>, ends array<int>" * offsets
-    return docs.select("doc_id", "text").mapInArrow(run, schema)
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, schema)
 
 
 def decoded(ids: DataFrame, path: str | None = None, pattern: str | None = None) -> DataFrame:
@@ -156,7 +156,7 @@ def round_trip(docs: DataFrame, path: str | None = None, pattern: str | None = N
                 dec.append(hashlib.sha256(t.decode_bytes(np.frombuffer(ids, "<u4"))).hexdigest())
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(enc, pa.string()), pa.array(dec, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
 def op2_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -17,7 +17,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from .common import table
 
@@ -578,7 +578,7 @@ def encoded(docs: DataFrame) -> DataFrame:
             made = encode_many([p for _, p, _ in some])
             yield pa.RecordBatch.from_arrays([pa.array([d for d, _, _ in some], pa.int64()), pa.array([n for _, _, n in some], pa.int64()), pa.array(made, pa.binary())], ["doc_id", "n_bytes", "flac"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_bytes long, flac binary")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, n_bytes long, flac binary")
 
 
 def chunks(batches) -> Iterator[list[tuple]]:
@@ -638,7 +638,7 @@ def stored_and_read(docs: DataFrame) -> DataFrame:
             kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names)
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
 
 
 def op3_flac(spark: SparkSession, sf_dir: str) -> DataFrame:

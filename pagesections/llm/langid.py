@@ -9,6 +9,7 @@ rows; only doc_id, text and (for training rows) lang are read.
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 
 import pyarrow as pa
 import regex
@@ -85,20 +86,19 @@ def predicted(docs: DataFrame, model: list[tuple[str, bytes]], min_margin: float
                 ["doc_id", "lang_pred", "score", "margin", "accepted"],
             )
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, lang_pred string, score double, margin double, accepted boolean")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, lang_pred string, score double, margin double, accepted boolean")
 
 
 def accepted(docs: DataFrame, model: list[tuple[str, bytes]], min_margin: float = MIN_MARGIN) -> DataFrame:
     """The rows of docs that are not rejected, all columns as they were."""
-    names, at = docs.columns, docs.columns.index("text")
-
-    def run(batches):
+    @F.arrow_udf("boolean")
+    def sure(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         s = Sizer(model)
-        for b in batches:
-            got = (s.judge(x.as_py()) for x in b.column(at))
-            yield b.filter(pa.array([g[0] != "und" and g[2] >= min_margin for g in got], pa.bool_()))
+        for t in texts:
+            got = (s.judge(x.as_py()) for x in t)
+            yield pa.array([g[0] != "und" and g[2] >= min_margin for g in got], pa.bool_())
 
-    return docs.mapInArrow(run, docs.schema).select(*names)
+    return docs.where(sure("text"))  # only texts go to the workers, and only verdicts come back
 
 
 def training_rows(docs: DataFrame) -> DataFrame:

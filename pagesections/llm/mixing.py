@@ -118,10 +118,10 @@ def _taken(sized: DataFrame, weights: list[float], share: float, max_epochs: flo
 def mix(docs: DataFrame, weights: list[float] = (3.0, 1.0, 2.0), share: float = 1.5, max_epochs: float = 2.0, seed: int = 7) -> DataFrame:
     """The mixed documents themselves: each row as often as the mix takes it."""
     reps = taken(docs, weights, share, max_epochs, seed).where("reps > 0").select(F.col("doc_id").alias("_d"), F.col("_crc").alias("_c"), F.col("source").alias("_s"), "reps").distinct()
-    named = docs.withColumn("_own", F.coalesce(F.crc32(F.col("text").cast("binary")), F.lit(-1)))
-    on = F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("_own") == F.col("_c")) & F.col("source").eqNullSafe(F.col("_s"))
-    out = named.join(reps, on)
-    return out.withColumn("_n", F.explode(F.sequence(F.lit(1), F.col("reps")))).select(*[out[c] for c in docs.columns])
+    row = docs.select(F.struct(*docs.columns).alias("row"))  # whole, whatever its columns are called
+    own = F.coalesce(F.crc32(F.col("row.text").cast("binary")), F.lit(-1))
+    on = F.col("row.doc_id").eqNullSafe(F.col("_d")) & (own == F.col("_c")) & F.col("row.source").eqNullSafe(F.col("_s"))
+    return row.join(reps, on).select("row", F.explode(F.sequence(F.lit(1), F.col("reps"))).alias("n")).select("row.*")
 
 
 def op1_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

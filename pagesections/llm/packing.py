@@ -14,7 +14,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from .common import table
 
@@ -113,7 +113,7 @@ def packed(docs: DataFrame, length: int = LENGTH, path: str | None = None, patte
                     held, size = [], 0
         yield from _rows(held, length, base, made)
 
-    return docs.select("doc_id", "text").mapInArrow(run, SCHEMA)
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, SCHEMA)
 
 
 def _rows(pieces: list, length: int, base: int, made: int, kind: str = "<u2"):

@@ -12,6 +12,7 @@ score is 0.5; repeated rows give equal rows; only doc_id, text and the training
 from __future__ import annotations
 
 import zlib
+from collections.abc import Iterator
 from operator import eq
 
 import numpy as np
@@ -123,7 +124,7 @@ def sample(labels: DataFrame, docs: DataFrame, max_rows: int = MAX_ROWS) -> list
     for y in (0, 1):
         part = labels.where(F.col("quality") == y).select("doc_id", "quality").orderBy(h, "doc_id").limit(max_rows)
         few = part if few is None else few.unionByName(part)
-    rows = docs.select("doc_id", "text").join(F.broadcast(few), "doc_id").orderBy(h, "doc_id", "quality").limit(4 * max_rows)
+    rows = docs.select(F.col("doc_id").cast("long"), "text").join(F.broadcast(few), "doc_id").orderBy(h, "doc_id", "quality").limit(4 * max_rows)
     return [(r["text"], int(r["quality"])) for r in rows.collect()]
 
 
@@ -135,19 +136,18 @@ def scored(docs: DataFrame, numbers: np.ndarray, bias: float) -> DataFrame:
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([s.score(x.as_py()) for x in b.column(1)], pa.float64())], ["doc_id", "score"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, score double")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, score double")
 
 
 def accepted(docs: DataFrame, numbers: np.ndarray, bias: float, least: float = 0.5) -> DataFrame:
     """The rows of docs with a score of ``least`` or more, all columns as they were."""
-    at = docs.columns.index("text")
-
-    def run(batches):
+    @F.arrow_udf("boolean")
+    def good(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         s = Scorer(numbers, bias)
-        for b in batches:
-            yield b.filter(pa.array([s.score(x.as_py()) >= least for x in b.column(at)], pa.bool_()))
+        for t in texts:
+            yield pa.array([s.score(x.as_py()) >= least for x in t], pa.bool_())
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.where(good("text"))  # only texts go to the workers, and only verdicts come back
 
 
 def fit(labels: DataFrame, docs: DataFrame) -> tuple[np.ndarray, float]:
