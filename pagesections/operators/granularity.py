@@ -93,7 +93,13 @@ def join_single_sections(page: Page, sections: list[Section], markers: set) -> l
 
 
 def _parent(page: Page, r: tuple) -> int:
-    return page.tree.parent[page.subtree(*r)]
+    """The node right above the largest subtree that holds the record's lines and no others."""
+    tree = page.tree
+    beside = [page.lines[n].leaves[k] for n, k in ((r[0] - 1, -1), (r[1] + 1, 0)) if 0 <= n < len(page.lines)]
+    up = tree.parent[page.subtree(*r)]
+    while up > 0 and not any(tree.depth[x] >= tree.depth[up] and tree.up(x, tree.depth[up]) == up for x in beside):
+        up = tree.parent[up]
+    return up
 
 
 def run(page: Page, sections: list[Section], markers: set) -> list[Section]:

@@ -39,10 +39,23 @@ def visual_distance(page: Page, a: tuple, b: tuple) -> float:
 
 
 def group_blocks(page: Page, blocks: list[tuple]) -> list[list[tuple]]:
-    """Runs of consecutive blocks that look alike, long enough to be sections."""
+    """Runs of consecutive blocks that look alike, long enough to be sections.
+
+    The first block of a run also holds what comes before the section, so it is cut to the length of the next one if
+    that makes the two alike."""
+    tau = page.config.group_tau
     out, run = [], [blocks[0]]
-    for a, b in zip(blocks, blocks[1:]):
-        if b[1] - b[0] <= 40 and visual_distance(page, a, b) <= page.config.group_tau:
+    for b in blocks[1:]:
+        a = run[-1]
+        if b[1] - b[0] > 40:
+            out.append(run)
+            run = [b]
+            continue
+        if len(run) == 1 and a[1] - a[0] > b[1] - b[0]:
+            short = (a[1] - (b[1] - b[0]), a[1])
+            if visual_distance(page, short, b) < visual_distance(page, a, b):
+                run[0] = a = short
+        if visual_distance(page, a, b) <= tau:
             run.append(b)
         else:
             out.append(run)

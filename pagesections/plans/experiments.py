@@ -12,7 +12,8 @@ from . import pipeline as P
 from . import workloads as W
 from .registry import query
 
-SPLIT = F.when(F.col("query") < W.SAMPLES, "sample").otherwise("test")
+def split_of():
+    return F.when(F.col("query") < W.SAMPLES, "sample").otherwise("test")
 
 
 def pages(spark: SparkSession, sf_dir: str, engines: int = W.ENGINES) -> DataFrame:
@@ -33,7 +34,7 @@ def judged(spark: SparkSession, sf_dir: str, c: Config = Config()) -> DataFrame:
 
 def sections_table(spark: SparkSession, sf_dir: str, c: Config = Config(), multi: bool = False) -> DataFrame:
     j = judged(spark, sf_dir, c)
-    return A.section_table(j.where(F.col("engine") < W.MULTI) if multi else j, SPLIT)
+    return A.section_table(j.where(F.col("engine") < W.MULTI) if multi else j, split_of())
 
 
 @query("wl_t1_all")
@@ -48,7 +49,7 @@ def wl_t2_multi(spark, sf_dir):
 
 @query("wl_t3_records")
 def wl_t3_records(spark, sf_dir):
-    return A.record_table(judged(spark, sf_dir), SPLIT)
+    return A.record_table(judged(spark, sf_dir), split_of())
 
 
 def _variant(name: str) -> None:
