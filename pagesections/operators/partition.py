@@ -67,3 +67,18 @@ def _alike_lines(page: Page, found: dict) -> str | None:
     """A separator whose records are all alike."""
     good = [s for s, r in found.items() if len(r) > 1 and page.inter(r) <= 1e-9]
     return max(good, key=lambda s: (len(found[s]), s)) if good else None
+
+
+def exhaustive(page: Page, lo: int, hi: int, most: int = 10) -> tuple[list[tuple], float] | None:
+    """The most cohesive of all partitions of a short section into runs of lines; none for longer sections."""
+    n = hi - lo + 1
+    if n > most:
+        return None
+    best, score = [(lo, hi)], page.cohesion([(lo, hi)])
+    for cuts in range(1, 1 << (n - 1)):
+        edges = [lo, *[lo + i + 1 for i in range(n - 1) if cuts >> i & 1], hi + 1]
+        records = [(a, b - 1) for a, b in zip(edges, edges[1:])]
+        got = page.cohesion(records)
+        if got > score + 1e-12:
+            best, score = records, got
+    return best, score

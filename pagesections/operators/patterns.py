@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from collections import defaultdict
 
+from pyspark.sql import DataFrame, Window as W, functions as F
+
 from ..functions import distances as D
 from .page import Page, Section
 from .partition import split
@@ -27,6 +29,19 @@ def repeated_patterns(page: Page) -> dict[tuple, list[int]]:
     return out
 
 
+def pattern_counts(lines: DataFrame, keys: list[str], order: str, code: str, min_repeats: int = 3, max_len: int = 8) -> DataFrame:
+    """keys, len, pattern, n: repeated sequences of codes (short strings) over DataFrames; occurrences may overlap.
+
+    Each length is a window over a page's lines and one count, pre-aggregated before its shuffle."""
+    w = W.partitionBy(*keys).orderBy(order)
+    out = None
+    for k in range(1, max_len + 1):
+        runs = lines.select(*keys, F.collect_list(code).over(w.rowsBetween(0, k - 1)).alias("p")).where(F.size("p") == k)
+        n = runs.groupBy(*keys, F.lit(k).alias("len"), F.array_join("p", ",").alias("pattern")).agg(F.count("*").alias("n")).where(F.col("n") >= min_repeats)
+        out = n if out is None else out.unionByName(n)
+    return out
+
+
 def partition_by(page: Page, pattern: tuple, ends: list[int]) -> list[tuple]:
     """Blocks with the pattern at their end; the first is as long as the second if it can be."""
     blocks = [(a + 1, b) for a, b in zip(ends, ends[1:])]

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import experiments, kernels, page_queries, pipeline, relational, workloads  # noqa: F401
+from . import experiments, kernels, more_queries, page_queries, pipeline, relational, workloads  # noqa: F401
 from ..streaming import queries as _streams  # noqa: F401
 from .registry import ORACLES, QUERIES
 

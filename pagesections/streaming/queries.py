@@ -90,3 +90,17 @@ def q_stream_samples(spark, sf_dir):
         return S.run_available(S.first_pages(S.stream_of(spark, at, spark.read.parquet(at).schema, 10)), "samples")
     finally:
         spark.conf.set(PROVIDER, before)
+
+
+@query("q_stream_late")
+def q_stream_late(spark, sf_dir):
+    """Hourly counts with a short watermark over files in reverse order of time: rows in, and rows dropped as late."""
+    e = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    at, state = new_path(spark, "late"), new_path(spark, "late-state")
+    e.where("event_type = 'purchase'").coalesce(1).write.parquet(at)
+    e.where("event_type = 'click'").coalesce(1).write.mode("append").parquet(at)
+    q = S.windowed_counts(S.stream_of(spark, at, e.schema, 1), "10 minutes").writeStream.format("noop").outputMode("append").option("checkpointLocation", state).trigger(availableNow=True).start()
+    q.awaitTermination()
+    seen = [p for p in q.recentProgress]
+    late = sum(o["numRowsDroppedByWatermark"] for p in seen for o in p["stateOperators"])
+    return spark.createDataFrame([(int(sum(p["numInputRows"] for p in seen)), int(late))], "rows_in long, dropped_groups long")
