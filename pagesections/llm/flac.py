@@ -103,13 +103,15 @@ def _header(number: int, n: int) -> bytes:
 
 def _predictors(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Quantised coefficients of LPC_ORDER (lanes x order), their shift, and which lanes have them."""
-    f = x.astype(np.float32)
-    r = np.stack([np.einsum("ij,ij->i", f[:, k:], f[:, : x.shape[1] - k]) for k in range(LPC_ORDER + 1)], 1).astype(np.float64)
+    f = x.astype(np.float64)  # sums of whole numbers, exact in whatever order
+    r = np.stack([np.einsum("ij,ij->i", f[:, k:], f[:, : x.shape[1] - k]) for k in range(LPC_ORDER + 1)], 1)
     ok = r[:, 0] > 0
     err = np.where(ok, r[:, 0], 1.0)
     a = np.zeros((len(x), LPC_ORDER))
     for i in range(LPC_ORDER):  # Levinson-Durbin, all lanes at once
-        acc = r[:, i + 1] - np.einsum("ij,ij->i", a[:, :i], r[:, i:0:-1]) if i else r[:, 1]
+        acc = r[:, i + 1].copy()
+        for j in range(i):
+            acc -= a[:, j] * r[:, i - j]
         k = np.where(err > 1e-9, acc / np.where(err > 1e-9, err, 1), 0)
         new = a.copy()
         new[:, i] = k
@@ -117,7 +119,7 @@ def _predictors(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
             new[:, :i] -= k[:, None] * a[:, i - 1 :: -1][:, :i]
         a, err = new, err * (1 - k * k)
     most = np.abs(a).max(1)
-    shift = np.clip(LPC_BITS - 2 - np.ceil(np.log2(np.maximum(most, 1e-6))).astype(int), 0, 14)
+    shift = np.clip(LPC_BITS - 2 - np.frexp(np.maximum(most, 1e-6))[1], 0, 14)
     q = np.clip(np.rint(a * (1 << shift)[:, None]), -(1 << (LPC_BITS - 1)), (1 << (LPC_BITS - 1)) - 1).astype(np.int32)
     return q, shift.astype(np.int32), ok
 
@@ -180,7 +182,7 @@ def _code_group(x: np.ndarray) -> dict:
     for kd, o, r, extra in plans:
         u = _zigzag(r)
         mean = u.mean(1) if u.shape[1] else np.zeros(m)
-        k = np.clip(np.floor(np.log2(np.maximum(mean, 1) * 0.72 + 0.3)), 0, 14).astype(np.int64)
+        k = np.clip(np.frexp(np.maximum(mean, 1) * 0.72 + 0.3)[1].astype(np.int64) - 1, 0, 14)
         cost = extra + 10 + u.shape[1] * (k + 1) + (u >> k[:, None].astype(np.uint32)).sum(1, dtype=np.int64)
         take = (cost < bits) & (kind != 0) & (ok if kd == 3 else True)
         kind[take], order[take], k_of[take], bits[take] = kd, o, k[take], cost[take]
