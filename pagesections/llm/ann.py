@@ -193,7 +193,10 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
     found = meet.select("_q", "_s", "ids", "codes", "norms", "qids", "qvecs").mapInArrow(scan, "q long, cls long, adc float")
     found = found.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= rerank).select("q", "cls")
     dot = F.aggregate(F.zip_with("a", "b", lambda x, y: x.cast("double") * y.cast("double")), F.lit(0.0).cast("double"), lambda s, x: s + x)
-    exact = found.join(entries.select("cls", F.col("embedding").alias("a")), "cls").join(q.select(F.col("cls").alias("q"), F.col("embedding").alias("b")), "q").select("q", "cls", dot.alias("score"))
+    # both vector sides have one row a key, so their partitions are even and are hashed instead of sorting the pairs
+    a = entries.select("cls", F.col("embedding").alias("a")).hint("shuffle_hash")
+    b = q.select(F.col("cls").alias("q"), F.col("embedding").alias("b")).hint("shuffle_hash")
+    exact = found.join(a, "cls").join(b, "q").select("q", "cls", dot.alias("score"))
     w = W.partitionBy("q").orderBy(F.desc("score"), "cls")
     exact = exact.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= top + 1).drop("_r")
     w = W.partitionBy("q").orderBy(F.desc("score"), "vec_id")
