@@ -173,8 +173,10 @@ def wl_benchmark_repeats(spark, sf_dir):
     b = b.withColumn("key", key)
     d = T.load(spark, sf_dir, "documents").where("text is not null").select("doc_id", "text")
     w = words(F.col("text"))
-    grams = F.transform(F.sequence(F.lit(1), F.size(w) - 2), lambda i: F.concat_ws(" ", F.slice(w, i, 3)))
-    keys = d.where(F.size(w) >= 3).select("doc_id", F.explode(F.array_distinct(grams)).alias("key"))
+    # three shifted copies of the words side by side, rather than a slice a position
+    two = F.zip_with(w, F.slice(w, 2, 1 << 30), lambda x, y: F.concat_ws(" ", x, y))
+    grams = F.slice(F.zip_with(two, F.slice(w, 3, 1 << 30), lambda x, y: F.concat_ws(" ", x, y)), 1, F.greatest(F.size(w) - 2, F.lit(0)))
+    keys = d.select("doc_id", F.explode(F.array_distinct(grams)).alias("key"))
     met = keys.join(b.where("key is not null").select("item_id", "key"), "key").select("doc_id", "item_id").distinct()
     met = met.join(d, "doc_id").join(b.select("item_id", "passage"), "item_id").where(F.contains("text", "passage"))
     short = b.where("key is null").join(d, F.contains("text", "passage")).select("item_id")  # passages of under five words
