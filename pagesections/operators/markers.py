@@ -40,11 +40,11 @@ def match_pairs(lines: DataFrame, c: Config = Config()) -> DataFrame:
     few = lines.where("clean <> ''").select(*key, "page_id", "line_no", "skips")
     w = W.partitionBy(*key, "page_id")
     few = few.withColumn("_n", F.count("*").over(w)).withColumn("_i", F.row_number().over(w.orderBy("line_no")))
-    few = few.withColumn("_at", F.when(F.col("_n") > c.hot_text, F.col("_i")).otherwise(0))
-    # where one page has a text often and the other not, the former's ordinals keep the pair linear as well
-    other = few.select(*key, F.col("page_id").alias("other"), F.col("line_no").alias("other_line"), F.col("skips").alias("_s"), F.col("_at").alias("_b"), F.col("_i").alias("_j"), F.col("_n").alias("_m"))
-    hot = (F.col("_n") > c.hot_text) | (F.col("_m") > c.hot_text)
-    pairs = few.join(other, key).where(F.col("page_id") < F.col("other")).where(~hot | (F.col("_i") == F.col("_j")))
+    other = few.select(*key, F.col("page_id").alias("other"), F.col("line_no").alias("other_line"), F.col("skips").alias("_s"), F.col("_i").alias("_j"), F.col("_n").alias("_m"))
+    rare = few.where(F.col("_n") <= c.hot_text).join(other.where(F.col("_m") <= c.hot_text), key)
+    hot = few.join(other.withColumn("_i", F.col("_j")), [*key, "_i"]).where((F.col("_n") > c.hot_text) | (F.col("_m") > c.hot_text))
+    cols = [*key, "page_id", "line_no", "skips", "other", "other_line", "_s"]
+    pairs = rare.select(*cols).unionByName(hot.select(*cols)).where(F.col("page_id") < F.col("other"))
     if c.exact_path:
         pairs = pairs.where(F.col("skips") == F.col("_s"))
     if c.pairing != "all":

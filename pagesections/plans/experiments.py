@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from ..config import VARIANTS, Config
 from ..operators import accuracy as A
+from ..sources.scratch import kept
 from . import pipeline as P
 from . import workloads as W
 from .registry import query
@@ -22,14 +23,14 @@ def pages(spark: SparkSession, sf_dir: str, engines: int = W.ENGINES) -> DataFra
 
 def extracted(spark: SparkSession, sf_dir: str, c: Config = Config(), engines: int = W.ENGINES) -> DataFrame:
     """engine, query, section_no, record_no, label, origin, title, content of all pages by models of the samples."""
-    p = pages(spark, sf_dir, engines)
-    r = P.extract(p, P.induce(p.where("split = 'sample'"), c), c)
+    p = kept(P.by_engine(pages(spark, sf_dir, engines)))
+    r = kept(P.extract(p, P.induce(p.where("split = 'sample'"), c), c))  # scorers read it more than once
     return r.withColumn("query", (F.col("page_id") % W.QUERIES).cast("int")).withColumn("engine", F.col("engine").cast("int"))
 
 
 def judged(spark: SparkSession, sf_dir: str, c: Config = Config()) -> DataFrame:
     """Every true and extracted section with its partner and verdict."""
-    return A.verdicts(A.align(extracted(spark, sf_dir, c), W.gold_records(spark, sf_dir)), c)
+    return A.verdicts(A.align(extracted(spark, sf_dir, c), kept(W.gold_records(spark, sf_dir))), c)
 
 
 def sections_table(spark: SparkSession, sf_dir: str, c: Config = Config(), multi: bool = False) -> DataFrame:
@@ -104,7 +105,7 @@ def wl_hidden(spark, sf_dir):
 def wl_error_causes(spark, sf_dir):
     """Extracted sections that are no true section: made of a true section's missing records, or of something else."""
     x = extracted(spark, sf_dir)
-    gold = W.gold_records(spark, sf_dir)
+    gold = kept(W.gold_records(spark, sf_dir))
     j = A.verdicts(A.align(x, gold))
     false = j.where("section_ix is null").select("engine", "query", "section_no")
     held = x.join(false, ["engine", "query", "section_no"]).join(gold.select("engine", "query", "content").distinct().withColumn("true", F.lit(1)), ["engine", "query", "content"], "left")
@@ -118,11 +119,12 @@ def wl_error_causes(spark, sf_dir):
 @query("wl_timing")
 def wl_timing(spark, sf_dir):
     """Seconds an engine to learn and a page to extract, one after another on this machine's cores."""
-    p = pages(spark, sf_dir)
+    p = kept(P.by_engine(pages(spark, sf_dir)))
     t0 = time.time()
-    engines = P.induce(p.where("split = 'sample'")).agg(F.sum("n_pages").alias("pages"), F.count("*").alias("engines")).first()
+    learnt = kept(P.induce(p.where("split = 'sample'")))
+    engines = learnt.agg(F.sum("n_pages").alias("pages"), F.count("*").alias("engines")).first()
     t1 = time.time()
-    n = P.extract(p, P.induce(p.where("split = 'sample'"))).count()
+    n = P.extract(p, learnt).count()
     t2 = time.time()
     rows = [("induce", int(engines["engines"]), (t1 - t0) / max(1, engines["engines"])), ("extract", W.ENGINES * W.QUERIES, (t2 - t1) / (W.ENGINES * W.QUERIES))]
     return spark.createDataFrame([(k, m, s, int(n)) for k, m, s in rows], "step string, items long, seconds_each double, records long")

@@ -136,7 +136,7 @@ def bl_brute_force(spark, sf_dir):
                     rows.append((pdf["engine"].iloc[0], p.id, s.lo, p.cohesion(partition.choose(p, s.lo, s.hi)[0]), best[1]))
         return pd.DataFrame(rows, columns=["engine", "page_id", "lo", "chosen", "best"])
 
-    r = X.pages(spark, sf_dir).where("split = 'sample'").select(*pipeline.PAGE).groupBy("engine").applyInPandas(run, "engine string, page_id long, lo int, chosen double, best double")
+    r = pipeline.by_engine(X.pages(spark, sf_dir).where("split = 'sample'")).groupBy("engine").applyInPandas(run, "engine string, page_id long, lo int, chosen double, best double")
     return r.agg(F.count("*").alias("sections"), F.sum((F.col("chosen") >= F.col("best") - 1e-9).cast("long")).alias("best_found"), F.round(F.avg(F.col("chosen") / F.greatest("best", F.lit(1e-12))), 6).alias("share_of_best"))
 
 
@@ -173,7 +173,8 @@ def wl_cost(spark, sf_dir):
     m = pipeline.induce(p).agg(F.sum("edges").alias("edges"), F.sum("cliques").alias("cliques"), F.sum("n_rules").alias("rules"), F.sum("n_families").alias("families"))
     a = pairs.agg(F.count("*").alias("candidate_pairs"))
     b = marks.agg(F.count("*").alias("marker_lines"), F.sum("votes").alias("votes"))
-    return a.join(b).join(m)  # one row each
+    rows = a.unionByName(b, allowMissingColumns=True).unionByName(m, allowMissingColumns=True)
+    return rows.agg(*[F.max(x).alias(x) for x in rows.columns])
 
 
 for _name, _same in {"wl_kernels_lineitem": "q_cohesion", "wl_conversations": "q_merge_k", "wl_embeddings": "q_embedding_inter"}.items():

@@ -18,11 +18,16 @@ from ..config import Config
 from ..operators import induce as I
 from ..operators import rules as R
 from ..operators.page import Page
+from ..sources.scratch import kept
 from ..sources.tables import sample_pages
 
 PAGE = ["engine", "page_id", "split", "query_terms", "html"]
 #: Pages rendered at a time by a worker.
 FEW = 64
+#: Pages of an engine that a model may be learnt from; the method compares all of them with each other.
+MOST_SAMPLES = 100
+#: Parts into which each engine's pages are dealt when models are too large to broadcast.
+PARTS = 32
 
 
 def _few(batches: Iterator[pa.RecordBatch]) -> Iterator[list[dict]]:
@@ -59,23 +64,44 @@ def render_lines(pages: DataFrame, c: Config = Config()) -> DataFrame:
     return pages.select(*PAGE).mapInArrow(run, model.LINES)
 
 
+def by_engine(pages: DataFrame) -> DataFrame:
+    """Pages dealt by engine over all shuffle partitions: few bytes but much work each, so they are not to be coalesced."""
+    return pages.select(*PAGE).repartition(int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions")), "engine")
+
+
 def induce(pages: DataFrame, c: Config = Config()) -> DataFrame:
-    """One model an engine from its sample pages; pass the samples only (see sample_pages)."""
+    """One model an engine from its sample pages; pass the samples only (see sample_pages), as they are held together."""
 
     def run(t: pa.Table) -> pa.Table:
-        rows = sorted(t.to_pylist(), key=lambda r: r["page_id"])[: 4 * c.samples]  # an engine's samples, by their bound
+        if t.num_rows > MOST_SAMPLES:
+            raise ValueError(f"{t.num_rows} pages of one engine; choose sample pages first")
+        rows = sorted(t.to_pylist(), key=lambda r: r["page_id"])
         made = I.induce_pages([Page(r["page_id"], r["html"], r["query_terms"], c) for r in rows], c)
         out = [(rows[0]["engine"], json.dumps(made["rules"]), json.dumps(made["families"]), json.dumps(made["stops"]), len(made["rules"]), len(made["families"]), len(rows), made["edges"], made["cliques"])]
         schema = arrow_schema(model.RULES)
         return pa.Table.from_arrays([pa.array(col, f.type) for col, f in zip(zip(*out), schema)], schema=schema)
 
-    return pages.select(*PAGE).groupBy("engine").applyInArrow(run, model.RULES)
+    return by_engine(pages).groupBy("engine").applyInArrow(run, model.RULES)
 
 
-def extract(pages: DataFrame, models: DataFrame, c: Config = Config(), broadcast: bool | None = None) -> DataFrame:
-    """Records of every page by its engine's model.  Models are broadcast only if said to fit; else the planner joins
-    by what it knows of their size."""
+def with_models(pages: DataFrame, models: DataFrame, c: Config = Config(), broadcast: bool | None = None) -> DataFrame:
+    """Pages with their engine's model.  Unless told, the models are written down and measured: up to
+    ``rule_broadcast_mb`` they are broadcast and no page moves; beyond, an engine's pages are dealt over PARTS parts,
+    so that a giant engine is no single task, and each part meets a copy of the model."""
     m = models.select("engine", "rules", "families", "stops")
+    p = pages.select(*PAGE)
+    if broadcast is None:
+        m = kept(m, "models")
+        size = m.agg(F.sum(F.length("rules") + F.length("families") + F.length("stops") + F.length("engine"))).first()[0] or 0
+        broadcast = size <= c.rule_broadcast_mb * 1_000_000
+    if broadcast:
+        return p.join(F.broadcast(m), "engine")
+    m = m.withColumn("_part", F.explode(F.sequence(F.lit(0), F.lit(PARTS - 1))))
+    return p.withColumn("_part", F.pmod(F.hash("page_id"), F.lit(PARTS))).join(m, ["engine", "_part"]).drop("_part")
+
+
+def extract(pages: DataFrame, models: DataFrame, c: Config = Config(), broadcast: bool | None = None) -> DataFrame:
+    """Records of every page by its engine's model (see with_models for how they meet)."""
     schema = arrow_schema(model.RECORDS)
 
     def run(batches):
@@ -95,8 +121,7 @@ def extract(pages: DataFrame, models: DataFrame, c: Config = Config(), broadcast
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(col, f.type) for col, f in zip(zip(*rows), schema)], schema=schema)
 
-    joined = pages.select(*PAGE).join(F.broadcast(m) if broadcast else m, "engine")
-    return joined.select(*PAGE, "rules", "families", "stops").mapInArrow(run, model.RECORDS)
+    return with_models(pages, models, c, broadcast).select(*PAGE, "rules", "families", "stops").mapInArrow(run, model.RECORDS)
 
 
 def stage_sections(pages: DataFrame, c: Config = Config(), stage: str = "final") -> DataFrame:
@@ -118,7 +143,7 @@ def stage_sections(pages: DataFrame, c: Config = Config(), stage: str = "final")
         rows = [(pdf["engine"].iloc[0], p.id, s.origin, i, k, a, b, ",".join(sorted(s.seps))) for p in ps for i, s in enumerate(found[p.id]) for k, (a, b) in enumerate(s.records or [(s.lo, s.hi)])]
         return pd.DataFrame(rows, columns=[x.split()[0] for x in cols.split(", ")])
 
-    return pages.select(*PAGE).groupBy("engine").applyInPandas(run, cols)
+    return by_engine(pages).groupBy("engine").applyInPandas(run, cols)
 
 
 class Model:
