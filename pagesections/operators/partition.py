@@ -26,7 +26,12 @@ def separators(page: Page, lo: int, hi: int) -> dict[str, list[tuple]]:
         child = page.starts_record(n, top)
         if child is not None:
             out.setdefault(page.sep_of(child), [])
-    return {s: r or split(page, lo, hi, s, top) for s, r in out.items()}
+    out = {s: r or split(page, lo, hi, s, top) for s, r in out.items()}
+    # where each subtree is a line or two, a record may be several of them
+    for s, r in list(out.items()):
+        if len(r) >= 4 and hi - lo + 1 <= 2 * len(r):
+            out |= {f"{s}*{k}": merged(r, k) for k in range(2, min(6, len(r) // 2) + 1)}
+    return out
 
 
 def merged(records, k: int) -> list[tuple]:
