@@ -142,26 +142,27 @@ def _run(page: Page, spans: list[tuple], sep: str, kids: list[int], firsts: list
     if any(k not in at for k in kids):
         return [], 1
     gaps = {at[b] - at[a] for a, b in zip(kids, kids[1:])}
-    if len(gaps) == 1:
-        step = gaps.pop()
+    step = gaps.pop() if len(gaps) == 1 else 0
+    if step:
         i = at[kids[0]] % step
         heads = [j for j in range(i, len(spans), step)]
     else:
         heads = [j for j, (k, _, _) in enumerate(spans) if page.sep_of(k) == sep]
-    records = []
+    records, shapes = [], []
     for n, j in enumerate(heads):
         stop = heads[n + 1] if n + 1 < len(heads) else min(len(spans), j + (heads[1] - heads[0] if len(heads) > 1 else 1))
         if spans[j][1] <= spans[stop - 1][2]:
             records.append((spans[j][1], spans[stop - 1][2]))
-    # the longest run around the seeds whose neighbours look alike
+            shapes.append([page.sep_of(k) for k, _, _ in spans[j:stop]] if step > 1 else [])
+    # the longest run around the seeds whose neighbours look alike and, if a record has several children, have the same ones
     seed = next((i for i, r in enumerate(records) if r[0] <= firsts[0] <= r[1]), None)
     if seed is None:
         return [], 1
     tau = page.config.group_tau
     a = b = seed
-    while b + 1 < len(records) and records[b + 1][0] == records[b][1] + 1 and visual_distance(page, records[b], records[b + 1]) <= tau:
+    while b + 1 < len(records) and shapes[b + 1] == shapes[seed] and records[b + 1][0] == records[b][1] + 1 and visual_distance(page, records[b], records[b + 1]) <= tau:
         b += 1
-    while a and records[a - 1][1] == records[a][0] - 1 and visual_distance(page, records[a], records[a - 1]) <= tau:
+    while a and shapes[a - 1] == shapes[seed] and records[a - 1][1] == records[a][0] - 1 and visual_distance(page, records[a], records[a - 1]) <= tau:
         a -= 1
     k = sum(page.sep_of(c) == sep for c, _, _ in spans[heads[seed] : heads[seed + 1]]) if seed + 1 < len(heads) else 1
     return records[a : b + 1], k
