@@ -101,7 +101,7 @@ def _gather(rules, key: Callable, make: Callable) -> tuple[list[dict], list[dict
         if not made:
             rest += rs
             continue
-        families.append(made | {"tags": list(_tags(rs[0])), "seps": rs[0]["seps"], "left_attrs": marks[0], "right_attrs": marks[1], "members": [r["left"] for r in rs], "order": min(r["order"] for r in rs)})
+        families.append(made | {"tags": list(_tags(rs[0])), "seps": rs[0]["seps"], "left_attrs": marks[0], "right_attrs": marks[1], "members": [r["left"] for r in rs], "rights": sorted({t for r in rs for t in r["right"]}), "order": min(r["order"] for r in rs)})
     return families, rest
 
 
@@ -160,7 +160,7 @@ def extract(page: Page, model: dict) -> list[Section]:
     """Sections of a page by an engine's rules and families, in page order."""
     rules, families, stops = model["rules"], model["families"], set(model["stops"])
     heads = {t for r in rules for t in r["left"]} | {t for f in families for m in f["members"] for t in m}
-    ends = stops | heads | {t for r in rules for t in r["right"]}
+    ends = stops | heads | {t for r in rules for t in r["right"]} | {t for f in families for t in f.get("rights", ())}
     family_marks = [(tuple(f["left_attrs"]), {tuple(a) for a in f["right_attrs"]}) for f in families]
     total, taken = len(page.lines), set()
     out: list[Section] = []
