@@ -142,7 +142,9 @@ def links(reps: DataFrame) -> DataFrame:
         F.struct(F.lit(k << 48).bitwiseOR(pack(keep)).alias("key"), pack(sorted({*range(8)} - {*keep})).cast("int").alias("rest"))
         for k, keep in enumerate(KEEP)
     ]
-    rows = reps.where("rep is not null").select("rep", F.explode(F.array(*postings)).alias("p")).select(F.col("p.key").alias("key"), F.col("p.rest").alias("rest"), "rep")
+    # few bytes but 28 postings a row, so they are dealt over all partitions first
+    dealt = reps.where("rep is not null").select("rep", "fp").repartition(int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions")), "rep")
+    rows = dealt.select("rep", F.explode(F.array(*postings)).alias("p")).select(F.col("p.key").alias("key"), F.col("p.rest").alias("rest"), "rep")
     return rows.repartition(F.col("key")).sortWithinPartitions("key").mapInArrow(_links, "a long, b long").distinct()
 
 
