@@ -27,10 +27,10 @@ class Config:
     pairing: str = "all"
     min_pairs: int = 1
     hot_text: int = 50  # a text on more lines than this of both pages is aligned in order
-    path_slack: float = 0.0
     singleton_diversity: float = 0.0
     dinr_floor: float = 0.0
-    large_ratio: float = 1.5
+    large_ratio: float = 1.5  # records with this times fewer lines than the largest are not looked into
+    attr_graded: bool = False  # line attributes of blocks substitute by how much they differ, not by whether
     match_weights: tuple = (1 / 3, 1 / 3, 1 / 3)
     match_threshold: float = 0.5
     clique_overlap: str = "greedy"

@@ -74,7 +74,7 @@ def block_distances(a, b, c: Config = Config(), graded: bool = False) -> tuple[f
 def record_distance(a, b, c: Config = Config()) -> float:
     """a, b: (forest, features)."""
     forest = forest_distance(a[0], b[0], c.tree) if c.v[0] else 0.0
-    rest = block_distances(a[1], b[1], c) if any(c.v[1:]) else (0, 0, 0, 0)
+    rest = block_distances(a[1], b[1], c, c.attr_graded) if any(c.v[1:]) else (0, 0, 0, 0)
     return c.v[0] * forest + sum(w * d for w, d in zip(c.v[1:], rest))
 
 

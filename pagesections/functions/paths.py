@@ -18,8 +18,9 @@ def format_path(nodes) -> str:
     return "".join(f"<{t}>{d}" for t, d in nodes)
 
 
-def compact(nodes) -> tuple:
-    """((tag, sibling steps before it), ...) of the nodes the path goes down from."""
+def compact(nodes, tail: bool = False) -> tuple:
+    """((tag, sibling steps before it), ...) of the nodes the path goes down from; steps after the last of these count
+    only with ``tail``, as those of a nameless node."""
     out, skip = [], 0
     for tag, way in nodes:
         if way == "S":
@@ -27,20 +28,18 @@ def compact(nodes) -> tuple:
         else:
             out.append((tag, skip))
             skip = 0
-    return tuple(out)
+    return (*out, ("", skip)) if tail else tuple(out)
 
 
 def compatible(a, b) -> bool:
     return [t for t, _ in a] == [t for t, _ in b]
 
 
-def path_distance(a, b, tail: bool = False) -> float | None:
+def path_distance(a, b) -> float | None:
     """Difference of sibling steps over the longer total; None for incompatible paths, 0 if neither has such steps."""
     if not compatible(a, b):
         return None
     x, y = [s for _, s in a], [s for _, s in b]
-    if not tail:  # steps before the first downward node lead nowhere
-        x, y = x[:], y[:]
     longer = max(sum(x), sum(y))
     return sum(abs(p - q) for p, q in zip(x, y)) / longer if longer else 0.0
 

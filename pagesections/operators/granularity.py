@@ -19,7 +19,7 @@ def check_oversized(page: Page, s: Section) -> list[Section]:
     order = sorted(s.records, key=lambda r: (-(r[1] - r[0]), r[0]))
     small: dict = {}
     for r in order:
-        if r[1] == r[0]:
+        if r[1] == r[0] or (r[1] - r[0] + 1) * page.config.large_ratio < order[0][1] - order[0][0] + 1:
             break
         parts, _ = choose(page, *r)
         if len(parts) == 1:

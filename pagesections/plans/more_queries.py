@@ -150,6 +150,7 @@ _variant("v_pairing_ring", pairing="ring")
 _variant("v_pairing_anchor", pairing="anchor")
 _variant("v_pattern_type_only", pattern_key="type")
 _variant("v_topdown_trees", tree="topdown")
+_variant("v_graded_attrs", attr_graded=True)
 _variant("v_keep_cliques", clique_overlap="keep")
 _variant("v_strict_partial", partial_rule="strict")
 

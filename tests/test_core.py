@@ -32,6 +32,12 @@ def test_path_distance():
     assert P.path_distance(path(0, 1, 2), (("a", 0), ("x", 1), ("c", 2))) is None
 
 
+def test_steps_after_the_last_downward_node():
+    a, b = (P.parse_path("<HTML>C<BODY>C" + "<BR>S" * n) for n in (1, 3))
+    assert P.path_distance(P.compact(a), P.compact(b)) == 0
+    assert P.path_distance(P.compact(a, tail=True), P.compact(b, tail=True)) == pytest.approx(2 / 3)
+
+
 def test_paths_as_columns(spark):
     df = spark.createDataFrame([(PATH, PATH.replace("<TD>S<TD>S<TD>S", "<TD>S")), (PATH, "<HTML>C<BODY>C")], "a string, b string")
     c = [P.compact_col(P.tag_path(F.col(x))) for x in "ab"]
