@@ -182,9 +182,11 @@ def q_merge_k(spark, sf_dir):
 with v as (select label, vec_id, embedding as e, row_number() over (partition by label order by vec_id) as n from embeddings where label is not null and embedding is not null)
 select a.label, round(avg(1 - list_dot_product(a.e::double[], b.e::double[])), 5) as inter_record from v a join v b on a.label = b.label and a.n < b.n and b.n <= 60 group by 1""")
 def q_embedding_inter(spark, sf_dir):
-    """The mean pair distance with vectors as records; of each label the 60 vectors with the least ids (a top-k)."""
-    w = W.partitionBy("label").orderBy("vec_id")
-    v = load(spark, sf_dir, "embeddings").where("label is not null and embedding is not null").withColumn("n", F.row_number().over(w)).where("n <= 60").select("label", "n", F.col("embedding").cast("array<double>").alias("e"))
-    a, b = v, v.select("label", F.col("n").alias("m"), F.col("e").alias("g"))
-    dot = F.aggregate(F.zip_with("e", "g", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    return a.join(b, "label").where("n < m").groupBy("label").agg(F.round(F.avg(1 - dot), 5).alias("inter_record"))
+    """The mean pair distance with vectors as records, over all pairs of a label without making them: the dot products
+    of all pairs add up to half of what the squared sum of the vectors has beyond the sum of their squares."""
+    v = load(spark, sf_dir, "embeddings").where("label is not null and embedding is not null")
+    x = v.select("label", F.posexplode(F.col("embedding").cast("array<double>")).alias("i", "x"))
+    d = x.groupBy("label", "i").agg(F.sum("x").alias("s"), F.sum(F.col("x") * F.col("x")).alias("q"))
+    d = d.groupBy("label").agg((F.sum(F.col("s") * F.col("s")) - F.sum("q")).alias("dots"))
+    n = v.groupBy("label").agg(F.count("*").alias("n")).where("n > 1")
+    return n.join(d, "label").select("label", F.round(1 - F.col("dots") / (F.col("n") * (F.col("n") - 1)), 5).alias("inter_record"))
