@@ -243,7 +243,8 @@ def q_cliques(spark, sf_dir):
 with e as (select a.s_nationkey as u, b.s_nationkey as v from (select distinct s_nationkey, s_suppkey % 10 as band from supplier where s_suppkey < 60) a join (select distinct s_nationkey, s_suppkey % 10 as band from supplier where s_suppkey < 60) b on a.band = b.band and a.s_nationkey < b.s_nationkey group by 1, 2)
 select x.u, x.v, y.v as w from e x join e y on x.v = y.u join e z on z.u = x.u and z.v = y.v""")
 def q_cliques_k3(spark, sf_dir):
-    s = load(spark, sf_dir, "supplier").where("s_suppkey < 60").select("s_nationkey", (F.col("s_suppkey") % 10).alias("band")).distinct()
+    """Triangles of nations with suppliers in a common band; edges are distinct nation pairs, few however many suppliers."""
+    s = load(spark, sf_dir, "supplier").select("s_nationkey", (F.col("s_suppkey") % 10).alias("band")).distinct()
     e = s.select("band", F.col("s_nationkey").alias("u")).join(s.select("band", F.col("s_nationkey").alias("v")), "band").where("u < v").select("u", "v").distinct()
     y, z = e.select(F.col("u").alias("v"), F.col("v").alias("w")), e.select("u", F.col("v").alias("w"))
     return e.join(y, "v").join(z, ["u", "w"]).select("u", "v", "w")

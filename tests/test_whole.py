@@ -20,3 +20,9 @@ def test_embedding_inter_takes_all_vectors(spark, tmp_path):
     w = v[:149].astype(np.float32).astype(float)
     want = np.mean([1 - w[i] @ w[j] for i, j in combinations(range(149), 2)])
     assert [(r.label, round(r.inter_record, 5)) for r in run(spark, "q_embedding_inter", tmp_path)] == [(0, round(float(want), 5))]
+
+
+def test_cliques_k3_take_all_suppliers(spark, tmp_path):
+    rows = [(i, (i // 10) % 9) for i in range(200)]  # nations 0 to 8 in every band, 6 to 8 by suppliers from 60 on alone
+    spark.createDataFrame(rows, "s_suppkey long, s_nationkey int").write.parquet(str(tmp_path / "supplier.parquet"))
+    assert sorted(map(tuple, run(spark, "q_cliques_k3", tmp_path))) == list(combinations(range(9), 3))
