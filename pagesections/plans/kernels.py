@@ -162,11 +162,11 @@ p as (select a.ck, a.k, avg((2 * levenshtein(a.ts, b.ts) / cast(greatest(a.n, b.
 c as (select r.ck, r.k, round(avg(coalesce(dv.d, 0.0)) / (1 + coalesce(max(p.d), 0.0)), 6) as cohesion from r left join dv using (ck, k, g) left join p on p.ck = r.ck and p.k = r.k group by 1, 2)
 select ck, cast(arg_min(k, (-cohesion, k)) as int) as k, max(cohesion) as cohesion from c group by ck""")
 def q_merge_k(spark, sf_dir):
-    """Which number of consecutive turns as one record makes a conversation most cohesive (of up to 24 turns)."""
+    """Which number of consecutive turns as one record makes a conversation most cohesive."""
     c = load(spark, sf_dir, "conversations").where("conv_id is not null")
     w = W.partitionBy("conv_id").orderBy("turn", "role", "text")
     line = F.struct(F.expr(CONV).alias("type"), F.expr(f"cast(10 * {CONV} as int)").alias("x"), F.array("role").alias("attrs"))
-    c = c.select(F.col("conv_id").alias("ck"), F.row_number().over(w).alias("i"), F.count("*").over(W.partitionBy("conv_id")).alias("n"), line.alias("line")).where("n <= 24")
+    c = c.select(F.col("conv_id").alias("ck"), F.row_number().over(w).alias("i"), line.alias("line"))
     s = c.groupBy("ck").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "line"))), lambda x: x["line"]).alias("ls"))
     n, k = F.size("ls"), F.col("k")
     s = s.withColumn("k", F.explode(F.sequence(F.lit(1), n)))

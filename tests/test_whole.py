@@ -26,3 +26,19 @@ def test_cliques_k3_take_all_suppliers(spark, tmp_path):
     rows = [(i, (i // 10) % 9) for i in range(200)]  # nations 0 to 8 in every band, 6 to 8 by suppliers from 60 on alone
     spark.createDataFrame(rows, "s_suppkey long, s_nationkey int").write.parquet(str(tmp_path / "supplier.parquet"))
     assert sorted(map(tuple, run(spark, "q_cliques_k3", tmp_path))) == list(combinations(range(9), 3))
+
+
+def test_merge_k_takes_long_conversations(spark, tmp_path):
+    import duckdb
+
+    roles = ["user", "assistant", "system", "tool", "assistant"]
+    rows = [(c, i, roles[(i * i + c) % 5], f"t{i}") for c, n in ((1, 25), (2, 31), (3, 5)) for i in range(n)]
+    spark.createDataFrame(rows, "conv_id long, turn int, role string, text string").coalesce(1).write.parquet(str(tmp_path / "conversations.parquet"))
+    d = duckdb.connect()
+    d.sql(f"create view conversations as select * from '{tmp_path}/conversations.parquet/*.parquet'")
+    sql = catalog.oracle_sql()["q_merge_k"]
+    assert "n <= 24" in sql  # the bound is lifted here, so that the formula covers all turns
+    want = sorted(d.sql(sql.replace("n <= 24", "true")).fetchall())
+    got = sorted((r.ck, r.k, r.cohesion) for r in run(spark, "q_merge_k", tmp_path))
+    assert len(got) == 3 and [g[:2] for g in got] == [w[:2] for w in want]
+    assert all(abs(g[2] - w[2]) < 2e-6 for g, w in zip(got, want))
