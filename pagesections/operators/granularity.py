@@ -62,10 +62,12 @@ def best_merge(page: Page, s: Section) -> Section:
     if n < 2:
         return s
     best, score = 1, page.cohesion(s.records)
-    limit = n if n <= 40 else 12  # longer merges of longer sections only lose diversity
-    for k in range(2, limit + 1):
-        got = page.cohesion(merged(s.records, k))
-        if k == n and not _one_record(page, s):
+    for k in range(2, n + 1):
+        records = merged(s.records, k)
+        if page.mean_diversity(records) <= score + 1e-9:
+            continue  # cohesion is at most that
+        got = page.cohesion(records)
+        if len(records) == 1 and not _one_record(page, s):
             continue
         if got > score + 1e-9:
             best, score = k, got

@@ -63,13 +63,14 @@ def stable_match(scores: dict, threshold: float) -> list[tuple]:
     return sorted((a, b) for b, (_, a) in held.items())
 
 
-def mutual_best(scores: DataFrame, threshold: float, keys: list[str], rounds: int = 50) -> DataFrame:
+def mutual_best(scores: DataFrame, threshold: float, keys: list[str]) -> DataFrame:
     """The stable matching of symmetric scores by rounds of mutual best pairs: keys, a, b, score.
 
-    Each round's rest is checkpointed; rounds are as many as the longest chain of broken wishes."""
-    rest = scores.where(F.col("score") >= threshold).select(*keys, "a", "b", "score")
+    Each round's rest is checkpointed; rounds are as many as the longest chain of broken wishes, and each takes at
+    least the best pair that is left, so they end.  Rows with a null key, a or b match nothing."""
+    rest = scores.where(F.col("score") >= threshold).groupBy(*keys, "a", "b").agg(F.max("score").alias("score")).dropna()
     out = None
-    for _ in range(rounds):
+    while True:
         wa = W.partitionBy(*keys, "a").orderBy(F.desc("score"), "b")
         wb = W.partitionBy(*keys, "b").orderBy(F.desc("score"), "a")
         best = rest.withColumn("_a", F.row_number().over(wa)).withColumn("_b", F.row_number().over(wb)).where("_a = 1 and _b = 1").drop("_a", "_b").checkpoint()

@@ -48,6 +48,8 @@ class Page:
         self._features: dict = {}
         self._near: dict = {}
         self._inter: dict = {}
+        self._looks: dict = {}
+        self._diversity: dict = {}
 
     def leaves(self, lo: int, hi: int) -> list[int]:
         return [leaf for x in self.lines[lo : hi + 1] for leaf in x.leaves]
@@ -87,6 +89,14 @@ class Page:
             self._features[block] = self.forest(*block), D.block_features(lines), D.diversity(lines, self.config)
         return self._features[block]
 
+    def mean_diversity(self, records) -> float:
+        """What the cohesion of the records is at most."""
+        known = self._diversity
+        for a, b in records:
+            if (a, b) not in known:
+                known[a, b] = D.diversity(self.key[a : b + 1], self.config)
+        return sum(known[r] for r in records) / len(records)
+
     def distance(self, a: tuple, b: tuple) -> float:
         key = (a, b) if a <= b else (b, a)
         if key not in self._near:
@@ -99,6 +109,10 @@ class Page:
             self._inter[key] = D.inter_record(key, self.distance)
         return self._inter[key]
 
+    def alike(self, records) -> bool:
+        """Whether no two records differ; one that differs from the first is enough to tell."""
+        return all(self.distance(records[0], r) <= 1e-9 for r in records[1:])
+
     def average(self, block: tuple, group) -> float:
         return sum(self.distance(block, g) for g in group) / len(group) if group else 0.0
 

@@ -30,7 +30,7 @@ def separators(page: Page, lo: int, hi: int) -> dict[str, list[tuple]]:
     # where each subtree is a line or two, a record may be several of them
     for s, r in list(out.items()):
         if len(r) >= 4 and hi - lo + 1 <= 2 * len(r):
-            out |= {f"{s}*{k}": merged(r, k) for k in range(2, min(6, len(r) // 2) + 1)}
+            out |= {f"{s}*{k}": merged(r, k) for k in range(2, len(r) // 2 + 1)}
     return out
 
 
@@ -52,9 +52,9 @@ def choose(page: Page, lo: int, hi: int) -> tuple[list[tuple], str]:
         best = max(found, key=lambda s: (len(found[s]), s))
         return found[best], best
     best, key = None, None
-    for sep, records in sorted(found.items()):
-        top = sum(page.features(r)[2] for r in records) / len(records)
-        if key is not None and top < key[0] - 1e-12:
+    for sep, records in sorted(found.items(), key=lambda x: _name(x[0])):
+        top = page.mean_diversity(records)
+        if key is not None and top < key[0] - 1e-9:
             continue  # the score is at most the mean diversity
         score = page.cohesion(records)
         alike = page.inter(records) == 0
@@ -68,10 +68,16 @@ def choose(page: Page, lo: int, hi: int) -> tuple[list[tuple], str]:
     return records, sep
 
 
+def _name(sep: str) -> tuple:
+    """Order of separators: by name, then by how many subtrees make a record."""
+    name, _, k = sep.partition("*")
+    return name, int(k or 1)
+
+
 def _alike_lines(page: Page, found: dict) -> str | None:
     """A separator whose records are all alike."""
-    good = [s for s, r in found.items() if len(r) > 1 and page.inter(r) <= 1e-9]
-    return max(good, key=lambda s: (len(found[s]), s)) if good else None
+    good = [s for s, r in found.items() if len(r) > 1 and page.alike(r)]
+    return max(good, key=lambda s: (len(found[s]), _name(s))) if good else None
 
 
 def exhaustive(page: Page, lo: int, hi: int, most: int = 10) -> tuple[list[tuple], float] | None:

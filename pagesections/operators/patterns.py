@@ -50,7 +50,15 @@ def partition_by(page: Page, pattern: tuple, ends: list[int]) -> list[tuple]:
 
 
 def visual_distance(page: Page, a: tuple, b: tuple) -> float:
-    return sum(D.block_distances(page.features(a)[1], page.features(b)[1], page.config)) / 4
+    if (a, b) not in page._looks:
+        page._looks[a, b] = sum(D.block_distances(page.features(a)[1], page.features(b)[1], page.config)) / 4
+    return page._looks[a, b]
+
+
+def _longer(a: tuple, b: tuple) -> float:
+    """What visual_distance is at least: three of its parts are edits over the longer block's lines."""
+    m, n = a[1] - a[0] + 1, b[1] - b[0] + 1
+    return 0.75 * abs(m - n) / max(m, n) - 1e-9
 
 
 def group_blocks(page: Page, blocks: list[tuple]) -> list[list[tuple]]:
@@ -62,15 +70,11 @@ def group_blocks(page: Page, blocks: list[tuple]) -> list[list[tuple]]:
     out, run = [], [blocks[0]]
     for b in blocks[1:]:
         a = run[-1]
-        if b[1] - b[0] > 40:
-            out.append(run)
-            run = [b]
-            continue
         if len(run) == 1 and a[1] - a[0] > b[1] - b[0]:
             short = (a[1] - (b[1] - b[0]), a[1])
             if visual_distance(page, short, b) < visual_distance(page, a, b):
                 run[0] = a = short
-        if visual_distance(page, a, b) <= tau:
+        if _longer(a, b) <= tau and visual_distance(page, a, b) <= tau:
             run.append(b)
         else:
             out.append(run)

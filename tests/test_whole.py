@@ -42,3 +42,51 @@ def test_merge_k_takes_long_conversations(spark, tmp_path):
     got = sorted((r.ck, r.k, r.cohesion) for r in run(spark, "q_merge_k", tmp_path))
     assert len(got) == 3 and [g[:2] for g in got] == [w[:2] for w in want]
     assert all(abs(g[2] - w[2]) < 2e-6 for g, w in zip(got, want))
+
+
+def _flat(kinds):
+    """A page with one line a paragraph; kind 1 is a link."""
+    from pagesections.operators.page import Page
+
+    return Page(1, "<html><body>" + "".join(f"<p><a href=/x>l{i}</a></p>" if k else f"<p>t{i}</p>" for i, k in enumerate(kinds)) + "</body></html>")
+
+
+TWENTY = [1, 0, 0, 1, 1, 1, 0, 1, 0, 0, 0, 0, 1, 0, 1, 1, 0, 1, 1, 0]
+
+
+def test_merges_of_long_sections_try_every_k():
+    from pagesections.operators import granularity
+    from pagesections.operators.page import Section
+    from pagesections.operators.partition import merged
+
+    p = _flat(TWENTY * 3)
+    pieces = [(i, i) for i in range(60)]
+    worth = {k: p.cohesion(merged(pieces, k)) for k in range(1, 61)}
+    assert max(worth, key=lambda k: (round(worth[k], 9), -k)) == 20
+    got = granularity.best_merge(p, Section(0, 59, list(pieces), seps=frozenset({"p"})))
+    assert got.records == [(0, 19), (20, 39), (40, 59)] and got.seps == {"p*20"}
+
+
+def test_records_of_more_than_six_subtrees():
+    from pagesections.operators.partition import choose
+
+    p = _flat([1, 0, 0, 0, 0, 0, 0, 0] * 3)
+    assert choose(p, 0, 23) == ([(0, 7), (8, 15), (16, 23)], "p*8")
+
+
+def test_patterns_of_records_longer_than_forty_lines():
+    from pagesections.operators import patterns
+    from pagesections.operators.page import Page
+
+    record = "<div class=r><h3>h</h3>" + "".join(f"<p>t{i}</p>" for i in range(49)) + "</div>"
+    p = Page(1, f"<html><body>{record * 4}</body></html>")
+    assert [s.records for s in patterns.mine(p)] == [[(0, 49), (50, 99), (100, 149), (150, 199)]]
+
+
+def test_mutual_best_goes_on_until_nothing_is_left(spark):
+    from pagesections.operators import matching
+
+    n = 53  # each pair frees the next one, one a round
+    rows = [("x", i, i, 1 - 0.01 * i) for i in range(n)] + [("x", i + 1, i, 0.995 - 0.01 * i) for i in range(n - 1)]
+    got = matching.mutual_best(spark.createDataFrame(rows, "k string, a int, b int, score double").coalesce(1), 0.1, ["k"])
+    assert sorted((r.a, r.b) for r in got.collect()) == [(i, i) for i in range(n)]
