@@ -89,7 +89,7 @@ def q_sample_by(spark, sf_dir):
 @query("q_sections_json")
 def q_sections_json(spark, sf_dir):
     """Each page's sections with their records as one JSON text."""
-    x = X.extracted(spark, sf_dir, engines=24)
+    x = X.extracted(spark, sf_dir)
     rec = F.struct("record_no", "title", "href")
     s = x.groupBy("engine", "query", "section_no", "label").agg(F.array_sort(F.collect_list(rec)).alias("records"))
     p = s.groupBy("engine", "query").agg(F.array_sort(F.collect_list(F.struct("section_no", "label", "records"))).alias("sections"))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
 
-from ..config import Config
+from ..config import VARIANTS, Config
 from ..operators import markers as M
 from ..operators import reconcile as RC
 from ..sources import tables as T
@@ -183,18 +183,25 @@ def wl_benchmark_repeats(spark, sf_dir):
     return met.select("item_id").unionAll(short).groupBy("item_id").agg(F.count("*").alias("n_docs"))
 
 
+def _every_page(pages, c, *aggs):
+    """engine, page_id and aggregates over the records of every page, by models of five sample pages an engine; pages
+    without a section keep their row."""
+    found = pipeline.Model.learn(pages, c).extract(pages, c).groupBy("engine", "page_id").agg(F.countDistinct("section_no").alias("n"), *aggs)
+    return pages.select("engine", "page_id").join(found, ["engine", "page_id"], "left").withColumn("n_sections", F.coalesce("n", F.lit(0))).drop("n")
+
+
 @query("wl_pages_templates")
 def wl_pages_templates(spark, sf_dir):
-    """Sections of sample pages, a template's pages as one engine: what lies between the ad and the footer."""
-    s = pipeline.stage_sections(T.sample_pages(T.pages(spark, sf_dir), 5), stage="final")
-    return s.groupBy("engine", "page_id").agg(F.countDistinct("section_no").alias("n_sections"), F.count("*").alias("n_records"), F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    """Sections of all pages, a template's pages as one engine: what lies between the ad and the footer."""
+    s = _every_page(T.pages(spark, sf_dir), Config(), F.count("*").alias("n_records"), F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    return s.select("engine", "page_id", "n_sections", F.coalesce("n_records", F.lit(0)).alias("n_records"), "lo", "hi")
 
 
 @query("wl_pages_hosts")
 def wl_pages_hosts(spark, sf_dir):
-    """Markers of sample pages by host, whose pages come from different templates."""
-    s = pipeline.stage_sections(T.sample_pages(T.pages(spark, sf_dir, "host"), 5), stage="markers")
-    return s.groupBy("engine", "page_id").agg(F.countDistinct("section_no").alias("n_sections"))
+    """Segments between markers of all pages by host, whose pages come from different templates."""
+    s = _every_page(T.pages(spark, sf_dir, "host"), Config().but(**VARIANTS["bl_markers_only"]))
+    return s.select("engine", "page_id", "n_sections")
 
 
 @query("wl_documents_lines", f"""

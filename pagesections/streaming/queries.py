@@ -54,7 +54,7 @@ def q_stream_sessions(spark, sf_dir):
 @query("wl_stream_pages")
 def wl_stream_pages(spark, sf_dir):
     """Pages of the generated corpus as they arrive, extracted by models of the samples."""
-    pages = X.pages(spark, sf_dir, 24)
+    pages = X.pages(spark, sf_dir)
     at = new_path(spark, "arriving")
     pages.where("split = 'test'").repartition(4, "page_id").write.parquet(at)
     arriving = S.stream_of(spark, at, spark.read.parquet(at).schema, 2)
@@ -83,7 +83,7 @@ def q_stream_drift(spark, sf_dir):
 def q_stream_samples(spark, sf_dir):
     """The first five pages of each engine, by state."""
     at = new_path(spark, "pages")
-    X.pages(spark, sf_dir, 24).select("engine", "page_id").repartition(2, "engine").write.parquet(at)
+    X.pages(spark, sf_dir).select("engine", "page_id").repartition(2, "engine").write.parquet(at)
     before = spark.conf.get(PROVIDER)
     spark.conf.set(PROVIDER, ROCKS)
     try:

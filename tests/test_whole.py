@@ -90,3 +90,13 @@ def test_mutual_best_goes_on_until_nothing_is_left(spark):
     rows = [("x", i, i, 1 - 0.01 * i) for i in range(n)] + [("x", i + 1, i, 0.995 - 0.01 * i) for i in range(n - 1)]
     got = matching.mutual_best(spark.createDataFrame(rows, "k string, a int, b int, score double").coalesce(1), 0.1, ["k"])
     assert sorted((r.a, r.b) for r in got.collect()) == [(i, i) for i in range(n)]
+
+
+def test_queries_cover_all_engines_and_pages(spark, small, sf):
+    q = catalog.queries()
+    for name in ("wl_stream_pages", "q_stream_samples", "q_sections_json"):
+        assert q[name](spark, small).select("engine").distinct().count() == 119, name
+    pages = {r.page_id for r in spark.read.parquet(f"{sf}/pages.parquet").select("page_id").collect()}
+    for name in ("wl_pages_templates", "wl_pages_hosts"):
+        rows = q[name](spark, sf).collect()
+        assert {r.page_id for r in rows} == pages and len(rows) == len(pages), name
