@@ -33,7 +33,7 @@ KEPT_WORDS = 300_000
 
 def features(word: bytes) -> list[int]:
     """Bucket of the word and of each of its n-grams, ends marked."""
-    w = b"<" + word[:64] + b">"
+    w = b"<" + word + b">"
     crc = zlib.crc32
     out = [crc(word, 1) & (BUCKETS - 1)]
     for n in GRAMS:
@@ -41,6 +41,21 @@ def features(word: bytes) -> list[int]:
     return out
 
 
+#: Words over so many bytes (text without blanks) are hashed in blocks of so many features.
+LONG, BLOCK = 256, 1 << 16
+
+
+def long_features(word: bytes) -> Iterator[np.ndarray]:
+    """The same as features(), in blocks."""
+    w = b"<" + word + b">"
+    crc = zlib.crc32
+    yield np.array([crc(word, 1) & (BUCKETS - 1)], np.int32)
+    for n in GRAMS:
+        for s in range(0, len(w) - n + 1, BLOCK):
+            e = min(s + BLOCK, len(w) - n + 1)
+            yield np.fromiter((crc(w[i : i + n], n) & (BUCKETS - 1) for i in range(s, e)), np.int32, e - s)
+
+
 #: Bucket of a word n-gram that says no more than: the same word again.
 AGAIN = zlib.crc32(b"again", 9) & (BUCKETS - 1)
 
@@ -61,7 +76,8 @@ def train(rows: list[tuple[str, int]], seed: int = 3) -> tuple[np.ndarray, float
         for w in words_of(text):
             f = known.get(w)
             if f is None:
-                f = known[w] = np.array(features(w), np.int32)
+                f = np.array(features(w), np.int32) if len(w) <= LONG else np.concatenate(list(long_features(w)))
+                known[w] = f
             ids.append(f)
         if ids:
             w = words_of(text)
@@ -104,12 +120,18 @@ class Scorer:
         if len(known) > KEPT_WORDS:
             known.clear()
         new = [w for w in dict.fromkeys(words) if w not in known]
+        long = [w for w in new if len(w) > LONG]
+        for w in long:
+            known[w] = sum(complex(self.numbers[f].sum(dtype=np.float64), len(f)) for f in long_features(w))
+        new = [w for w in new if len(w) <= LONG] if long else new
         if new:
             each = [features(w) for w in new]
             sizes = np.fromiter(map(len, each), np.int64, len(each))
             sums = np.add.reduceat(self.numbers[np.concatenate([np.array(e, np.int64) for e in each])].astype(np.float64), np.concatenate(([0], np.cumsum(sizes)[:-1])))
             known.update(zip(new, (sums + 1j * sizes).tolist()))
         total = sum(map(known.__getitem__, words))
+        for w in long:
+            del known[w]  # not worth their memory
         again = sum(map(eq, words, words[1:]))
         return self.bias + (total.real + again * float(self.numbers[AGAIN])) / (total.imag + again)
 

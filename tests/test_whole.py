@@ -100,3 +100,16 @@ def test_queries_cover_all_engines_and_pages(spark, small, sf):
     for name in ("wl_pages_templates", "wl_pages_hosts"):
         rows = q[name](spark, sf).collect()
         assert {r.page_id for r in rows} == pages and len(rows) == len(pages), name
+
+
+def test_quality_reads_words_of_any_length():
+    from pagesections.llm import quality
+
+    ends = ("海" * 40 + "天地玄黃" * 30, "海" * 40 + "junkjunk" * 30)  # the first 64 bytes are the same
+    numbers, bias = quality.train([(ends[0] + str(i), 1) for i in range(20)] + [(ends[1] + str(i), 0) for i in range(20)])
+    s = quality.Scorer(numbers, bias)
+    assert s.score(ends[0] + "new") > 0.9 and s.score(ends[1] + "new") < 0.1
+    word = ("ab海" * 70_000).encode()  # several blocks
+    assert np.concatenate(list(quality.long_features(word))).tolist() == quality.features(word)
+    f = quality.features(word)
+    assert abs(s.log_odds(word.decode()) - bias - float(numbers[f].astype(np.float64).mean())) < 1e-9 and not s.known
