@@ -14,6 +14,7 @@ shingle make one shingle; a null doc_id keeps its row and takes part through its
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from itertools import combinations
 
 import numpy as np
@@ -143,7 +144,7 @@ def links(reps: DataFrame) -> DataFrame:
         for k, keep in enumerate(KEEP)
     ]
     # few bytes but 28 postings a row, so they are dealt over all partitions first
-    dealt = reps.where("rep is not null").select("rep", "fp").repartition(int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions")), "rep")
+    dealt = reps.select("rep", "fp").repartition(int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions")), "rep")
     rows = dealt.select("rep", F.explode(F.array(*postings)).alias("p")).select(F.col("p.key").alias("key"), F.col("p.rest").alias("rest"), "rep")
     return rows.repartition(F.col("key")).sortWithinPartitions("key").mapInArrow(_links, "a long, b long").distinct()
 
@@ -179,21 +180,38 @@ def _mark(edges: DataFrame) -> tuple:
 
 def near_duplicates(docs: DataFrame, words: int = WORDS) -> DataFrame:
     """doc_id, fp, component_id for every row of docs."""
+    return grouped(docs, words).drop("grp")
+
+
+def grouped(docs: DataFrame, words: int = WORDS) -> DataFrame:
+    """doc_id, fp, component_id and grp, the least fingerprint of the component, for every row of docs."""
     prints = written(fingerprints(docs, words), "prints")
     reps = written(prints.groupBy("fp").agg(F.min("doc_id").alias("rep"), F.count("*").alias("_n")), "reps")
     total = int(reps.agg(F.sum("_n")).first()[0] or 0)
-    roots = components(links(reps.select("rep", "fp")))
-    classes = reps.join(roots, reps["rep"] == roots["node"], "left").select("fp", F.coalesce("root", "rep").alias("component_id"), "_n")
+    # fingerprints are linked, not ids, so that those which only null ids have are bridges like any other
+    roots = components(links(reps.select(F.col("fp").alias("rep"), "fp")))
+    linked = written(reps.join(roots, reps["fp"] == roots["node"]).select("fp", "rep", "root"), "linked")
+    least = linked.groupBy("root").agg(F.min("rep").alias("least"), F.count("*").alias("_m"))
+    named = look_up(linked, least, "root", "_m", linked.count()).select("fp", F.col("least"), "root")
+    classes = reps.join(named, "fp", "left").select("fp", F.when(F.col("root").isNotNull(), F.col("least")).otherwise(F.col("rep")).alias("component_id"), F.coalesce("root", "fp").alias("grp"), "_n")
     return look_up(prints, classes, "fp", "_n", total)
 
 
 def kept(docs: DataFrame, words: int = WORDS) -> DataFrame:
-    """One document of each component: that with the smallest doc_id, and of its repeated rows one."""
-    found = near_duplicates(docs, words)
+    """One document of each component: that with the smallest doc_id, and of its repeated rows one; one row of a
+    component whose ids are all null."""
+    found = grouped(docs, words)
     best = found.where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
     # rows of one id that differ in text all stay if the id leads its component; exact repeats stay once
     out = docs.join(best, "doc_id", "left_semi").select(*docs.columns).dropDuplicates(["doc_id", "text"])
-    return out.unionByName(docs.where("doc_id is null").dropDuplicates(["text"]))
+    @F.arrow_udf("long")
+    def prints(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for t in texts:
+            yield pa.array(np.array([fingerprint_of(x.as_py(), words) for x in t], np.uint64).view(np.int64))
+
+    first = found.where("component_id is null").groupBy("grp").agg(F.min("fp").alias("_fp")).select("_fp")
+    unnamed = docs.where("doc_id is null").withColumn("_fp", prints("text")).join(first, "_fp", "left_semi")
+    return out.unionByName(unnamed.dropDuplicates(["_fp"]).select(*docs.columns))
 
 
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
