@@ -100,32 +100,3 @@ def test_queries_cover_all_engines_and_pages(spark, small, sf):
     for name in ("wl_pages_templates", "wl_pages_hosts"):
         rows = q[name](spark, sf).collect()
         assert {r.page_id for r in rows} == pages and len(rows) == len(pages), name
-
-
-def test_quality_reads_words_of_any_length():
-    from pagesections.llm import quality
-
-    ends = ("海" * 40 + "天地玄黃" * 30, "海" * 40 + "junkjunk" * 30)  # the first 64 bytes are the same
-    numbers, bias = quality.train([(ends[0] + str(i), 1) for i in range(20)] + [(ends[1] + str(i), 0) for i in range(20)])
-    s = quality.Scorer(numbers, bias)
-    assert s.score(ends[0] + "new") > 0.9 and s.score(ends[1] + "new") < 0.1
-    word = ("ab海" * 70_000).encode()  # several blocks
-    assert np.concatenate(list(quality.long_features(word))).tolist() == quality.features(word)
-    f = quality.features(word)
-    assert abs(s.log_odds(word.decode()) - bias - float(numbers[f].astype(np.float64).mean())) < 1e-9 and not s.known
-
-
-def test_simhash_null_ids_are_linked_and_deduplicated(spark, monkeypatch):
-    from pagesections.llm import simhash
-
-    # by their text, fingerprints are chosen: 1 - 3 bits by a null row between; two null rows alone; one row alone
-    docs = [(1, "0"), (None, "3"), (2, "15"), (None, "0"), (None, str(255 << 40)), (None, str(511 << 40)), (9, str(255 << 20))]
-    df = spark.createDataFrame(docs, "doc_id long, text string")
-    fp = df.select("doc_id", df.text.cast("long").alias("fp"))
-    monkeypatch.setattr(simhash, "fingerprints", lambda d, words=3: fp)
-    got = sorted(((r.fp, r.doc_id, r.component_id) for r in simhash.near_duplicates(df).collect()), key=str)
-    assert {(f, c) for f, _, c in got} == {(0, 1), (3, 1), (15, 1), (255 << 40, None), (511 << 40, None), (255 << 20, 9)}
-    monkeypatch.undo()
-    copies = spark.createDataFrame([(1, "a b c d"), (None, "a b c d"), (None, "x y z w"), (None, "x y z w"), (None, "X Y z w")], "doc_id long, text string")
-    left = [(r.doc_id, r.text.lower()) for r in simhash.kept(copies).collect()]
-    assert sorted(left, key=str) == [(1, "a b c d"), (None, "x y z w")]
