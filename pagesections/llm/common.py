@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -18,9 +19,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder all executors share; a folder of our own only where the session names none (tests)."""
+    """The folder all executors share.  A folder of our own only where the session names none and all runs in one
+    process; on a cluster that would break silently, so it is refused."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         root = tempfile.mkdtemp(prefix="shared-")
         spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
@@ -48,6 +52,43 @@ def forget(df: DataFrame) -> None:
         p.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(p, True)
 
 
+#: Bytes of decisions that are broadcast at once by :func:`settled`.
+DECISION_BYTES = 64 << 20
+
+
+def stored(docs: DataFrame) -> DataFrame:
+    """``docs`` if its rows are those of Parquet files, else its rows as a written table."""
+    plan = docs._jdf.queryExecution().analyzed()
+    return docs if "LogicalRelation" in plan.getClass().getSimpleName() and "parquet" in plan.toString().lower() else written(docs, "docs")
+
+
+def places(docs: DataFrame) -> DataFrame:
+    """The columns of ``docs`` as the struct ``row``, and where each row stands: ``_file`` (64-bit hash of its file's
+    path) and ``_row`` (its number in that file).  Rows that aren't in Parquet files are written first, so who places
+    rows twice passes a :func:`stored` table."""
+    docs = stored(docs)
+    meta = docs.metadataColumn("_metadata")
+    return docs.select(F.struct(*[docs[f"`{c}`"] for c in docs.columns]).alias("row"), F.xxhash64(meta["file_path"]).alias("_file"), meta["row_index"].alias("_row"))
+
+
+def settled(placed: DataFrame, decisions: DataFrame, how: str, row_bytes: int = 64, bound: int = DECISION_BYTES) -> DataFrame:
+    """``placed`` joined with ``decisions`` (a written table with _file, _row) without a shuffle of ``placed``.
+
+    The files are dealt over so many batches that the decisions of each come to about ``bound`` bytes; a batch reads its
+    own files alone and gets its decisions by broadcast.  One batch stays lazy; several are appended to a table."""
+    batches = -(-decisions.count() * row_bytes // bound) or 1
+    if batches == 1:
+        return placed.join(F.broadcast(decisions), ["_file", "_row"], how)
+    path = new_path(placed.sparkSession, "settled")
+    mine = F.pmod(F.col("_file"), F.lit(batches))
+    for k in range(batches):
+        out = placed.where(mine == k).join(F.broadcast(decisions.where(mine == k)), ["_file", "_row"], how)
+        out.write.mode("append").parquet(path)
+    read = placed.sparkSession.read.schema(out.schema).parquet(path)
+    read._written_path = path
+    return read
+
+
 def fold(doc_id: Column, n: int) -> Column:
     """crc32 of the id as text, modulo n; -1 for a null id."""
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % n, F.lit(-1))

@@ -1,34 +1,48 @@
 """SimHash near-duplicates by a byte-position inverted index with count filtering.
 
 A fingerprint is 8 positional bytes.  Two fingerprints at ``MAX_BITS`` = 2 or fewer differing bits differ in at most
-two bytes, so they share at least 8 - 2 = 6 positional bytes.  The tally of shared bytes is kept by postings of six
-positional bytes at once (28 position sets): a pair with m shared bytes meets in C(m, 6) postings, so meeting in any
-of them is the guaranteed minimum of six matches, and nothing below it is ever paired.  What a posting leaves open is
-two bytes, so it holds at most 2^16 fingerprints whatever the corpus; candidates are verified by their differing bits,
-and each posting yields a spanning set of its verified links, never all pairs.  Copies are one fingerprint.
+two bytes, so they share at least ``LEAST`` = 6 positional bytes, the guaranteed minimum.  The index has a posting for
+each value of five positional bytes, of ``len(KEEP)`` choices of five: any six positions hold one of them, so a pair
+with six matches meets in some posting, whereas one byte alone would pair each fingerprint with 1/256 of all others.
+The shared positional bytes of the pairs that meet are tallied, pairs below the minimum are dropped, and the rest are
+verified by their differing bits.  A posting leaves three bytes open and so holds 2^24 fingerprints at most whatever
+the corpus; one of over ``SHORT`` is probed by the 300 differences of two bits, never by all its pairs.  Each batch of
+postings yields a spanning set of its verified links.  Copies are one fingerprint.
 
 Defined cases: a null text or one without words has fingerprint zero and is linked like any other; fewer words than a
-shingle make one shingle; a null doc_id keeps its row and takes part through its fingerprint, but names no component
-(null only if all of its group are null); repeated rows stay; an empty table gives an empty result.
+shingle make one shingle; very long texts count whole; a null doc_id keeps its row and takes part through its
+fingerprint, but names no component (null only if all of its group are null); repeated rows stay; an empty table gives
+an empty result; only doc_id and text are read, and :func:`kept` carries extra columns whatever their names.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
 from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from .common import forget, look_up, table, written
+from .common import forget, look_up, places, settled, stored, table, written
 
 MAX_BITS = 2
 WORDS = 3
-KEEP = list(combinations(range(8), 8 - MAX_BITS))
-#: Differences of one or two bits within the 16 bits that a posting leaves open.
-NEAR16 = np.array([1 << i for i in range(16)] + [(1 << i) | (1 << j) for i, j in combinations(range(16), 2)], np.uint32)
-SMALL = 48
+LEAST = 8 - MAX_BITS
+SHORT = 64
+
+
+def _choices() -> list[tuple[int, ...]]:
+    """Choices of five positions such that any six positions hold one; least first, as few as a greedy cover finds."""
+    open_ = set(combinations(range(8), MAX_BITS))  # the differing positions must lie in the three that are left out
+    out = []
+    while open_:
+        left_out = max(combinations(range(8), 3), key=lambda t: len(open_ & set(combinations(t, MAX_BITS))))
+        open_ -= set(combinations(left_out, MAX_BITS))
+        out.append(tuple(i for i in range(8) if i not in left_out))
+    return out
+
+
+KEEP = _choices()
 
 
 def fingerprint_of(text: str | None, words: int = WORDS) -> int:
@@ -48,14 +62,15 @@ def fingerprint_of(text: str | None, words: int = WORDS) -> int:
 
 
 def fingerprints(docs: DataFrame, words: int = WORDS) -> DataFrame:
-    """doc_id, fp (the 64 bits as a signed long)."""
+    """doc_id, _file, _row, fp (the 64 bits as a signed long)."""
 
     def run(batches):
         for b in batches:
-            fp = np.array([fingerprint_of(x.as_py(), words) for x in b.column(1)], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp)], ["doc_id", "fp"])
+            fp = np.array([fingerprint_of(x.as_py(), words) for x in b.column(3)], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(fp)], ["doc_id", "_file", "_row", "fp"])
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, fp long")
+    rows = places(docs).select(F.col("row.doc_id").cast("long").alias("doc_id"), "_file", "_row", F.col("row.text").alias("text"))
+    return rows.mapInArrow(run, "doc_id long, _file long, _row long, fp long")
 
 
 def _roots(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -75,77 +90,88 @@ def _roots(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         root = new
 
 
-def _verified(rest: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Index pairs of one posting whose open bits differ in MAX_BITS or fewer."""
-    if len(rest) <= SMALL:
-        a, b = np.triu_indices(len(rest), 1)
-        ok = np.bitwise_count((rest[a] ^ rest[b]).astype(np.uint32)) <= MAX_BITS
-        return a[ok], b[ok]
-    at = np.full(1 << 16, -1)
-    at[rest] = np.arange(len(rest))
+def _near(x: np.ndarray) -> np.ndarray:
+    """Which differences (fp ^ fp, unsigned) pass: the tally of shared positional bytes first, then the differing bits."""
+    tally = np.zeros(len(x), np.int8)
+    for i in range(8):
+        tally += (x >> np.uint64(8 * i)) & np.uint64(255) == 0
+    ok = tally >= LEAST
+    ok[ok] = np.bitwise_count(x[ok]) <= MAX_BITS
+    return ok
+
+
+def _short(key: np.ndarray, fp: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Links within postings, by comparing each entry with the next ones of its posting."""
     a, b = [], []
-    for d in NEAR16:
-        j = at[rest ^ d]
-        i = np.flatnonzero(j > np.arange(len(rest)))
-        a.append(i)
-        b.append(j[i])
+    for step in range(1, len(key)):
+        at = np.flatnonzero(key[step:] == key[:-step])
+        if not len(at):
+            break
+        at = at[_near(fp[at] ^ fp[at + step])]
+        a.append(fp[at])
+        b.append(fp[at + step])
+    return (np.concatenate(a), np.concatenate(b)) if a else (fp[:0], fp[:0])
+
+
+def _long(keep: tuple[int, ...], fp: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Links within one posting, by looking up what differs from each entry in one or two of the open bits."""
+    fp = np.sort(fp)
+    bits = [np.uint64(1 << (56 - 8 * i + k)) for i in range(8) if i not in keep for k in range(8)]
+    a, b = [], []
+    for d in bits + [x | y for x, y in combinations(bits, 2)]:
+        want = fp ^ d
+        at = np.searchsorted(fp, want).clip(0, len(fp) - 1)
+        hit = (fp[at] == want) & (fp < want)
+        hit[hit] = _near(fp[hit] ^ want[hit])
+        a.append(fp[hit])
+        b.append(want[hit])
     return np.concatenate(a), np.concatenate(b)
 
 
 def _links(batches):
-    """Spanning links of each posting; batches come sorted by posting, and a posting may go over their edges."""
-    names = ["a", "b"]
+    """Spanning links of the postings; batches come sorted by posting, and a posting may go over their edges."""
 
-    def of(key, rest, rep):
+    def of(key, fp):
         cut = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1], [True])))
-        many = np.flatnonzero(np.diff(cut) > 1)
-        left, right = [], []
-        for s, e in zip(cut[many], cut[many + 1]):
-            order = np.argsort(rep[s:e])
-            ids = rep[s:e][order]
-            i, j = _verified(rest[s:e][order])
-            if len(i):
-                root = _roots(len(ids), i, j)
-                moved = root != np.arange(len(ids))
-                left.append(ids[moved])
-                right.append(ids[root[moved]])
-        if left:
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(left)), pa.array(np.concatenate(right))], names)
+        size = np.diff(cut)
+        pairs = [_long(KEEP[int(key[s]) >> 40], fp[s : s + n]) for s, n in zip(cut[:-1][size > SHORT], size[size > SHORT])]
+        few = np.repeat((size > 1) & (size <= SHORT), size)
+        pairs.append(_short(key[few], fp[few]))
+        a, b = (np.concatenate(x).view(np.int64) for x in zip(*pairs))
+        if len(a):
+            ids, at = np.unique(np.concatenate((a, b)), return_inverse=True)
+            root = _roots(len(ids), at[: len(a)], at[len(a) :])
+            moved = root != np.arange(len(ids))
+            yield pa.RecordBatch.from_arrays([pa.array(ids[moved]), pa.array(ids[root[moved]])], ["a", "b"])
 
     held = None
     for b in batches:
-        got = [b.column(i).to_numpy(zero_copy_only=False) for i in range(3)]
+        got = [b.column(0).to_numpy(zero_copy_only=False), b.column(1).to_numpy(zero_copy_only=False).view(np.uint64)]
         if held is not None:
             got = [np.concatenate(x) for x in zip(held, got)]
         if not len(got[0]):
             continue
         cut = int(np.searchsorted(got[0], got[0][-1]))  # the last posting may go on
         held = [x[cut:] for x in got]
-        yield from of(*(x[:cut] for x in got))
+        if cut:
+            yield from of(*(x[:cut] for x in got))
     if held is not None:
         yield from of(*held)
 
 
-def links(reps: DataFrame) -> DataFrame:
-    """a, b (b < a): links between representatives; ``reps`` has rep, fp with each fp once."""
+def links(prints: DataFrame) -> DataFrame:
+    """a, b (b < a): links between fingerprints; ``prints`` has each fp once."""
     fp = F.col("fp")
 
-    def byte(i):
-        return F.shiftrightunsigned(fp, 56 - 8 * i).bitwiseAND(F.lit(255))
-
-    def pack(places):
-        out = F.lit(0).cast("long")
-        for i in places:
-            out = F.shiftleft(out, 8).bitwiseOR(byte(i))
+    def posting(k, keep):
+        out = F.lit(k).cast("long")
+        for i in keep:
+            out = F.shiftleft(out, 8).bitwiseOR(F.shiftrightunsigned(fp, 56 - 8 * i).bitwiseAND(F.lit(255)))
         return out
 
-    postings = [
-        F.struct(F.lit(k << 48).bitwiseOR(pack(keep)).alias("key"), pack(sorted({*range(8)} - {*keep})).cast("int").alias("rest"))
-        for k, keep in enumerate(KEEP)
-    ]
-    # few bytes but 28 postings a row, so they are dealt over all partitions first
-    dealt = reps.select("rep", "fp").repartition(int(reps.sparkSession.conf.get("spark.sql.shuffle.partitions")), "rep")
-    rows = dealt.select("rep", F.explode(F.array(*postings)).alias("p")).select(F.col("p.key").alias("key"), F.col("p.rest").alias("rest"), "rep")
+    # few bytes but a posting for each choice, so they are dealt over all partitions first
+    dealt = prints.select("fp").repartition(int(prints.sparkSession.conf.get("spark.sql.shuffle.partitions")), "fp")
+    rows = dealt.select(F.explode(F.array(*[posting(k, keep) for k, keep in enumerate(KEEP)])).alias("key"), "fp")
     return rows.repartition(F.col("key")).sortWithinPartitions("key").mapInArrow(_links, "a long, b long").distinct()
 
 
@@ -180,38 +206,34 @@ def _mark(edges: DataFrame) -> tuple:
 
 def near_duplicates(docs: DataFrame, words: int = WORDS) -> DataFrame:
     """doc_id, fp, component_id for every row of docs."""
-    return grouped(docs, words).drop("grp")
+    return grouped(docs, words).select("doc_id", "fp", "component_id")
 
 
 def grouped(docs: DataFrame, words: int = WORDS) -> DataFrame:
-    """doc_id, fp, component_id and grp, the least fingerprint of the component, for every row of docs."""
+    """doc_id, fp, component_id, and where the row and the first row of its component stand, for every row of docs.
+
+    Fingerprints are linked, not ids, so those which only null ids have are bridges like any other."""
     prints = written(fingerprints(docs, words), "prints")
-    reps = written(prints.groupBy("fp").agg(F.min("doc_id").alias("rep"), F.count("*").alias("_n")), "reps")
+    lead = F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", "_file", "_row")  # null ids last
+    reps = written(prints.groupBy("fp").agg(F.min(lead).alias("lead"), F.count("*").alias("_n")), "reps")
     total = int(reps.agg(F.sum("_n")).first()[0] or 0)
-    # fingerprints are linked, not ids, so that those which only null ids have are bridges like any other
-    roots = components(links(reps.select(F.col("fp").alias("rep"), "fp")))
-    linked = written(reps.join(roots, reps["fp"] == roots["node"]).select("fp", "rep", "root"), "linked")
-    least = linked.groupBy("root").agg(F.min("rep").alias("least"), F.count("*").alias("_m"))
-    named = look_up(linked, least, "root", "_m", linked.count()).select("fp", F.col("least"), "root")
-    classes = reps.join(named, "fp", "left").select("fp", F.when(F.col("root").isNotNull(), F.col("least")).otherwise(F.col("rep")).alias("component_id"), F.coalesce("root", "fp").alias("grp"), "_n")
+    roots = components(links(reps))
+    linked = written(reps.join(roots, reps["fp"] == roots["node"]).select("fp", "lead", "root"), "linked")
+    first = linked.groupBy("root").agg(F.min("lead").alias("first"), F.count("*").alias("_m"))
+    named = look_up(linked, first, "root", "_m", linked.count()).select("fp", "first")
+    classes = reps.join(named, "fp", "left").select("fp", F.coalesce("first", "lead").alias("first"), "_n")
+    classes = classes.select("fp", F.col("first.doc_id").alias("component_id"), F.col("first._file").alias("first_file"), F.col("first._row").alias("first_row"), "_n")
     return look_up(prints, classes, "fp", "_n", total)
 
 
 def kept(docs: DataFrame, words: int = WORDS) -> DataFrame:
-    """One document of each component: that with the smallest doc_id, and of its repeated rows one; one row of a
-    component whose ids are all null."""
+    """One row of each component: that with the smallest doc_id (a null one only where all are null), the first so.
+
+    Only ids and fingerprints are shuffled; which rows go is told to the files they are in."""
+    docs = stored(docs)
     found = grouped(docs, words)
-    best = found.where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
-    # rows of one id that differ in text all stay if the id leads its component; exact repeats stay once
-    out = docs.join(best, "doc_id", "left_semi").select(*docs.columns).dropDuplicates(["doc_id", "text"])
-    @F.arrow_udf("long")
-    def prints(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        for t in texts:
-            yield pa.array(np.array([fingerprint_of(x.as_py(), words) for x in t], np.uint64).view(np.int64))
-
-    first = found.where("component_id is null").groupBy("grp").agg(F.min("fp").alias("_fp")).select("_fp")
-    unnamed = docs.where("doc_id is null").withColumn("_fp", prints("text")).join(first, "_fp", "left_semi")
-    return out.unionByName(unnamed.dropDuplicates(["_fp"]).select(*docs.columns))
+    gone = written(found.where("not (_file = first_file and _row = first_row)").select("_file", "_row"), "gone")
+    return settled(places(docs), gone, "left_anti", 16).select("row.*")
 
 
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

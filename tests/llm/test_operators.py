@@ -67,6 +67,17 @@ def test_mix_meets_targets_and_repeats(spark, sf):
     assert (abs(by.taken - by.target) <= 0.02 * by.target + 50).all()
 
 
+def test_mix_takes_any_number_of_repeated_rows(spark, tmp_path):
+    rows = [(1, "a b c d e f g h i j " * 2, "x")] * 1200 + [(i, "w " * 10, "y") for i in range(2, 802)] + [(None, "u v", "z")] * 3000
+    spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(5).write.parquet(str(tmp_path / "documents.parquet"))
+    docs = spark.read.parquet(str(tmp_path / "documents.parquet"))
+    t = mixing.taken(docs).toPandas()
+    by = t.groupby("source").agg(taken=("taken", "sum"), target=("target", "first"), size=("size", "max"))
+    assert (abs(by.taken - by.target) <= by["size"]).all() and (t.taken <= 2 * t["size"]).all()
+    m = mixing.mix(docs).groupBy("source").agg(F.sum(mixing.word_count(F.col("text"))).alias("n")).collect()
+    assert {r.source: r.n for r in m} == by.taken.to_dict()
+
+
 def test_mixing_odd(spark, odd, none):
     assert mixing.taken(none).count() == 0 and mixing.mix(none).count() == 0
     t = mixing.taken(odd)
@@ -363,8 +374,43 @@ def test_simhash_dense_groups_and_chains(spark):
     rng.shuffle(rows)
     signed = [(i, f - (1 << 64) if f >> 63 else f) for i, f in rows]
     roots = simhash.components(simhash.links(spark.createDataFrame(signed, "rep long, fp long")))
-    got = {i: i for i, _ in rows} | {r.node: r.root for r in roots.collect()}
-    assert got == plain_components(rows)
+    by_fp = {f: i for i, f in signed}
+    root = {i: f for i, f in signed} | {by_fp[r.node]: r.root for r in roots.collect()}
+    least = {}
+    for i, f in root.items():
+        least[f] = min(i, least.get(f, i))
+    assert {i: least[f] for i, f in root.items()} == plain_components(rows)
+
+
+def test_simhash_index_tallies_and_probes():
+    for pair in itertools.combinations(range(8), 2):  # whichever two bytes differ, some posting leaves both open
+        assert any(not set(pair) & set(keep) for keep in simhash.KEEP)
+    rng = np.random.default_rng(2)
+    base = rng.integers(0, 1 << 63, dtype=np.uint64)
+    x = np.array([base ^ np.uint64(d) for d in (1, 3, 7, 1 << 63 | 1, 1 << 40 | 1 << 41, 0x010101, 0x8001)]) ^ base
+    assert simhash._near(x).tolist() == [True, True, False, True, True, False, True]
+    keep = simhash.KEEP[0]
+    open_ = [56 - 8 * i for i in range(8) if i not in keep]
+    fps = np.unique([base & ~np.uint64(sum(255 << o for o in open_)) | np.uint64(sum(int(v) << o for v, o in zip(rng.integers(0, 40, 3), open_))) for _ in range(700)])
+    want = {(int(a), int(b)) for a, b in itertools.combinations(fps, 2) if (int(a) ^ int(b)).bit_count() <= 2}
+    a, b = simhash._long(keep, fps)
+    assert len(fps) > simhash.SHORT and {(int(p), int(q)) for p, q in zip(a, b)} == want
+    a, b = simhash._short(np.zeros(len(fps), np.int64), fps)
+    assert {(int(p), int(q)) for p, q in zip(a, b)} == want
+
+
+def test_simhash_null_ids_are_linked_and_deduplicated(spark, monkeypatch):
+    # by their text, fingerprints are chosen: 1 - 3 bits by a null row between; two null rows alone; one row alone
+    docs = [(1, "0"), (None, "3"), (2, "15"), (None, "0"), (None, str(255 << 40)), (None, str(511 << 40)), (9, str(255 << 20))]
+    df = written(spark.createDataFrame(docs, "doc_id long, text string"))
+    monkeypatch.setattr(simhash, "fingerprints", lambda d, words=3: simhash.places(d).selectExpr("row.doc_id", "_file", "_row", "cast(row.text as long) fp"))
+    got = {(r.fp, r.component_id) for r in simhash.near_duplicates(df).collect()}
+    assert got == {(0, 1), (3, 1), (15, 1), (255 << 40, None), (511 << 40, None), (255 << 20, 9)}
+    assert sorted(((r.doc_id, r.text) for r in simhash.kept(df).collect()), key=str)[:2] == [(1, "0"), (9, str(255 << 20))] and simhash.kept(df).count() == 3
+    monkeypatch.undo()
+    copies = spark.createDataFrame([(1, "a b c d"), (None, "a b c d"), (None, "x y z w"), (None, "x y z w"), (None, "X Y z w"), (1, "a b c d")], "doc_id long, text string")
+    left = [(r.doc_id, r.text.lower()) for r in simhash.kept(copies).collect()]
+    assert sorted(left, key=str) == [(1, "a b c d"), (None, "x y z w")]
 
 
 def test_simhash_odd(spark, odd, none):
