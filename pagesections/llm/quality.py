@@ -1,19 +1,22 @@
 """Quality classifier: supervised subword embeddings.
 
-Words, their character n-grams and the repeat of a word are hashed to learned vectors; a document is the mean of its vectors, a softmax over
-the two labels judges it, and numpy stochastic gradient descent trains both.  As the output is linear in the mean, a
-trained model folds into one number a feature, so scoring is a mean of numbers over the words, each word's sum kept.
-
-Defined cases: null or empty texts have no features and score by the bias alone; texts are scored whole; null labels
-and labels without a document are not learned; with several labels a document all count; without any training row every
-score is 0.5; repeated rows give equal rows; only doc_id, text and the training rows' labels are read.
+Words, pairs of adjoining words and character n-grams (ends of words marked) are hashed to learned vectors; a document
+is the mean of its vectors, a softmax over the two labels judges it, and numpy stochastic gradient descent trains both.
+As the output is linear in the mean, a trained model folds into one number a feature, so scoring is a mean of numbers.
+A pair of equal words has one bucket of its own whatever the word: repetition is seen in words that training has not.
+
+Defined cases: null or empty texts have no features and score by the bias alone; texts are scored whole, words of any
+length included; null labels and labels without a document are not learned; with several labels a document all count;
+without any training row every score is 0.5; a null doc_id is scored and never learned; ties at 0.5 are label 1; repeated
+rows give equal rows; an empty table gives no rows; only doc_id, text and the training rows' labels are read, and
+:func:`accepted` carries extra columns whatever their names.
 """
 
 from __future__ import annotations
 
+import re
 import zlib
 from collections.abc import Iterator
-from operator import eq
 
 import numpy as np
 import pyarrow as pa
@@ -23,45 +26,64 @@ from .common import fold, table
 
 #: Bound of the training sample: labelled rows a class, those with the least hash of doc_id.
 MAX_ROWS = 1500
-BUCKETS = 1 << 17
+BITS = 17
+BUCKETS = 1 << BITS
 DIM = 16
 GRAMS = (2, 3, 4)
 EPOCHS = 6
 RATE = 0.4
-KEPT_WORDS = 300_000
-
-
-def features(word: bytes) -> list[int]:
-    """Bucket of the word and of each of its n-grams, ends marked."""
-    w = b"<" + word + b">"
-    crc = zlib.crc32
-    out = [crc(word, 1) & (BUCKETS - 1)]
-    for n in GRAMS:
-        out += [crc(w[i : i + n], n) & (BUCKETS - 1) for i in range(len(w) - n + 1)]
-    return out
+#: A text goes through in pieces of about so many bytes, cut at blanks, and their characters in blocks of BLOCK.
+PIECE, BLOCK = 1 << 20, 1 << 18
+#: Multipliers of the hashes: odd 64-bit numbers.
+SPREAD, SHIFT = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
+_blank = re.compile(rb"[ \t-\r]")
 
 
-#: Words over so many bytes (text without blanks) are hashed in blocks of so many features.
-LONG, BLOCK = 256, 1 << 16
+def _bucket(h: np.ndarray, kind: int) -> np.ndarray:
+    h = (h + np.uint64(kind)) * SPREAD
+    return (((h ^ (h >> np.uint64(29))) * SHIFT) >> np.uint64(64 - BITS)).astype(np.int32)
 
 
-def long_features(word: bytes) -> Iterator[np.ndarray]:
-    """The same as features(), in blocks."""
-    w = b"<" + word + b">"
-    crc = zlib.crc32
-    yield np.array([crc(word, 1) & (BUCKETS - 1)], np.int32)
-    for n in GRAMS:
-        for s in range(0, len(w) - n + 1, BLOCK):
-            e = min(s + BLOCK, len(w) - n + 1)
-            yield np.fromiter((crc(w[i : i + n], n) & (BUCKETS - 1) for i in range(s, e)), np.int32, e - s)
+#: Bucket of the pair that says: the same word again.
+AGAIN = int(_bucket(np.zeros(1, np.uint64), 9)[0])
 
 
-#: Bucket of a word n-gram that says no more than: the same word again.
-AGAIN = zlib.crc32(b"again", 9) & (BUCKETS - 1)
+def pieces(data: bytes) -> Iterator[bytes]:
+    at = 0
+    while at < len(data):
+        cut = _blank.search(data, at + PIECE)
+        end = cut.start() if cut else len(data)
+        yield data[at:end]
+        at = end
 
 
-def words_of(text: str | None) -> list[bytes]:
-    return (text or "").encode("utf-8", "replace").split()
+def features(text: str | None) -> Iterator[np.ndarray]:
+    """Buckets of a text's words, pairs and character n-grams, in blocks."""
+    last = None
+    for piece in pieces((text or "").encode("utf-8", "replace")):
+        words = piece.split()
+        if not words:
+            continue
+        crc = np.fromiter(map(zlib.crc32, words), np.uint64, len(words))
+        yield _bucket(crc, 1)
+        before = crc[:-1] if last is None else np.concatenate((last, crc[:-1]))
+        after = crc[len(crc) - len(before) :]
+        last = crc[-1:]
+        yield np.where(before == after, AGAIN, _bucket(before * SHIFT + after, 8))
+        c = np.frombuffer((" " + b" ".join(words).decode("utf-8", "replace") + " ").encode("utf-32-le"), "<u4")
+        for s in range(0, len(c), BLOCK):
+            h = part = c[s : s + BLOCK + GRAMS[-1] - 1].astype(np.uint64)
+            inner = part != 32
+            clear = None  # no blank inside
+            for n in range(2, GRAMS[-1] + 1):
+                if len(part) < n:
+                    break
+                h = h[:-1] * SHIFT + part[n - 1 :]
+                if n > 2:
+                    clear = inner[1:-1] if n == 3 else clear[:-1] & inner[n - 2 : -1]
+                if n in GRAMS:
+                    mine = h[:BLOCK]
+                    yield _bucket(mine if clear is None else mine[clear[:BLOCK]], n)
 
 
 def train(rows: list[tuple[str, int]], seed: int = 3) -> tuple[np.ndarray, float]:
@@ -69,21 +91,14 @@ def train(rows: list[tuple[str, int]], seed: int = 3) -> tuple[np.ndarray, float
     if not rows:
         return np.zeros(BUCKETS, np.float32), 0.0
     rng = np.random.default_rng(seed)
-    known: dict[bytes, np.ndarray] = {}
     docs = []
     for text, y in rows:
-        ids = []
-        for w in words_of(text):
-            f = known.get(w)
-            if f is None:
-                f = np.array(features(w), np.int32) if len(w) <= LONG else np.concatenate(list(long_features(w)))
-                known[w] = f
-            ids.append(f)
-        if ids:
-            w = words_of(text)
-            ids.append(np.full(sum(map(eq, w, w[1:])), AGAIN, np.int32))
-            u, n = np.unique(np.concatenate(ids), return_counts=True)
-            docs.append((u, (n / n.sum()).astype(np.float32), y))
+        n = np.zeros(BUCKETS, np.int64)
+        for f in features(text):
+            n += np.bincount(f, minlength=BUCKETS)
+        u = np.flatnonzero(n)
+        if len(u):
+            docs.append((u.astype(np.int32), (n[u] / n.sum()).astype(np.float32), y))
     vec = rng.uniform(-1 / DIM, 1 / DIM, (BUCKETS, DIM)).astype(np.float32)
     out = np.zeros((2, DIM), np.float32)
     bias = np.zeros(2, np.float32)
@@ -110,30 +125,14 @@ def train(rows: list[tuple[str, int]], seed: int = 3) -> tuple[np.ndarray, float
 
 class Scorer:
     def __init__(self, numbers: np.ndarray, bias: float):
-        self.numbers, self.bias, self.known = numbers, bias, {}
+        self.numbers, self.bias = numbers.astype(np.float64), bias
 
     def log_odds(self, text: str | None) -> float:
-        words = words_of(text)
-        if not words:
-            return self.bias
-        known = self.known
-        if len(known) > KEPT_WORDS:
-            known.clear()
-        new = [w for w in dict.fromkeys(words) if w not in known]
-        long = [w for w in new if len(w) > LONG]
-        for w in long:
-            known[w] = sum(complex(self.numbers[f].sum(dtype=np.float64), len(f)) for f in long_features(w))
-        new = [w for w in new if len(w) <= LONG] if long else new
-        if new:
-            each = [features(w) for w in new]
-            sizes = np.fromiter(map(len, each), np.int64, len(each))
-            sums = np.add.reduceat(self.numbers[np.concatenate([np.array(e, np.int64) for e in each])].astype(np.float64), np.concatenate(([0], np.cumsum(sizes)[:-1])))
-            known.update(zip(new, (sums + 1j * sizes).tolist()))
-        total = sum(map(known.__getitem__, words))
-        for w in long:
-            del known[w]  # not worth their memory
-        again = sum(map(eq, words, words[1:]))
-        return self.bias + (total.real + again * float(self.numbers[AGAIN])) / (total.imag + again)
+        total, n = 0.0, 0
+        for f in features(text):
+            total += float(self.numbers[f].sum())
+            n += len(f)
+        return self.bias + total / max(n, 1)
 
     def score(self, text: str | None) -> float:
         return float(1 / (1 + np.exp(-np.clip(self.log_odds(text), -40, 40))))
@@ -144,7 +143,7 @@ def sample(labels: DataFrame, docs: DataFrame, max_rows: int = MAX_ROWS) -> list
     h = F.xxhash64(F.lit(5), "doc_id")
     few = None
     for y in (0, 1):
-        part = labels.where(F.col("quality") == y).select("doc_id", "quality").orderBy(h, "doc_id").limit(max_rows)
+        part = labels.where((F.col("quality") == y) & F.col("doc_id").isNotNull()).select("doc_id", "quality").orderBy(h, "doc_id").limit(max_rows)
         few = part if few is None else few.unionByName(part)
     rows = docs.select(F.col("doc_id").cast("long"), "text").join(F.broadcast(few), "doc_id").orderBy(h, "doc_id", "quality").limit(4 * max_rows)
     return [(r["text"], int(r["quality"])) for r in rows.collect()]

@@ -254,6 +254,47 @@ def test_langid_held_out(spark, sf):
     assert (got.lang == got.lang_pred).mean() > 0.95 and got.accepted.mean() > 0.97 and got.score.between(0, 1).all()
 
 
+def test_langid_learns_short_texts_within_its_bound(spark):
+    rng = random.Random(3)
+    words = {"en": ["the", "house", "stands", "near", "water", "and", "wind"], "fr": ["la", "maison", "est", "près", "de", "l'eau", "et", "vent"]}
+    rows = [(None, " ".join(rng.choice(words[x]) for _ in range(n)), x) for x, n in (("en", 300), ("fr", 12)) for _ in range(300)]
+    rows += [(None, "copy of one text " * 400, "en")] * 4000 + [(None, "à " * 5, "und"), (1, None, "fr")]
+    model = dict(langid.train(spark.createDataFrame(rows, "doc_id long, text string, lang string")))
+    assert set(model) == {"en", "fr"} and all(0 < len(x) <= langid.DICT_BYTES for x in model.values())
+    assert model["en"].count(b"copy of one text copy of one text " * 40) <= 2  # 4,000 rows, one text
+    z = langid.Sizer(list(model.items()))
+    assert z.judge("la maison et l'eau")[0] == "fr" and z.judge("the house and wind")[0] == "en"
+
+
+def test_langid_margin_does_not_shrink_with_length(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    z = langid.Sizer(langid.train(langid.training_rows(docs)))
+    words = " ".join(r.text for r in docs.where("lang = 'en' and n_chars > 500").limit(200).collect() if r.text).split()
+    rng = random.Random(4)
+    rng.shuffle(words)
+    short, long = " ".join(words[:3000]), " ".join(rng.choices(words, k=1_200_000))
+    (a, _, m), (b, _, n) = z.judge(short), z.judge(long)
+    assert a == b == "en" and n > 5 * langid.MIN_MARGIN and n > m / 4
+
+
+def test_langid_query_against_plain_compression(spark, small):
+    import zstandard
+
+    docs = spark.read.parquet(f"{small}/documents.parquet")
+    model = langid.train(langid.training_rows(docs))
+    got = {r.doc_id: r for r in langid.op5_langid(spark, small).collect()}
+    assert len(got) == docs.count()
+    for r in docs.collect():
+        raw, sizes = (r.text or "").lower().encode(), []
+        for _, content in model:
+            d = zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+            z = zstandard.ZstdCompressor(level=langid.LEVEL, dict_data=d, write_content_size=False, write_checksum=False, write_dict_id=False)
+            sizes.append(sum(len(z.compress(raw[i : i + langid.BLOCK])) for i in range(0, len(raw), langid.BLOCK)))
+        letters = any(c.isalpha() for c in r.text or "")
+        assert got[r.doc_id].lang_pred == (model[sizes.index(min(sizes))][0] if letters else "und")
+        assert got[r.doc_id].held_out == (zlib.crc32(str(r.doc_id).encode()) % 4 == 2) and 0 <= got[r.doc_id].score <= 1
+
+
 def test_langid_odd(spark, odd, none):
     model = langid.train(langid.training_rows(none))
     assert model == [] and langid.predicted(odd, model).where("lang_pred <> 'und'").count() == 0
@@ -272,6 +313,46 @@ def test_quality_held_out(spark, sf):
     assert np.mean([(a > b) + (a == b) / 2 for a in good for b in bad]) > 0.9
 
 
+def plain_buckets(text):
+    """Every feature one by one, in plain integers."""
+    full = (1 << 64) - 1
+
+    def bucket(h, kind):
+        h = (h + kind) * int(quality.SPREAD) & full
+        return ((h ^ (h >> 29)) * int(quality.SHIFT) & full) >> (64 - quality.BITS)
+
+    words = [w.decode() for w in (text or "").encode().split()]
+    crc = [zlib.crc32(w.encode()) for w in words]
+    out = [bucket(c, 1) for c in crc]
+    out += [quality.AGAIN if a == b else bucket((a * int(quality.SHIFT) + b) & full, 8) for a, b in zip(crc, crc[1:])]
+    for w in words:
+        for n in quality.GRAMS:
+            for i in range(len(w) + 3 - n):
+                h = 0
+                for c in f" {w} "[i : i + n]:
+                    h = (h * int(quality.SHIFT) + ord(c)) & full
+                out.append(bucket(h, n))
+    return sorted(out)
+
+
+def test_quality_features_of_whole_texts(monkeypatch):
+    texts = ["", None, "a", " a  b\tb\n日本語のとても長い言葉 x", "ab海" * 50, "one two two three " * 30, "é" * 100 + " z " + "y" * 40]
+    want = [plain_buckets(t) for t in texts]
+    for piece, block in ((1 << 20, 1 << 18), (7, 5), (1, 4), (64, 1000)):
+        monkeypatch.setattr(quality, "PIECE", piece)
+        monkeypatch.setattr(quality, "BLOCK", block)
+        for t, w in zip(texts, want):
+            assert sorted(int(x) for f in quality.features(t) for x in f) == w, (piece, block, t)
+    s = quality.Scorer(np.arange(quality.BUCKETS, dtype=np.float32), 0.5)
+    assert s.log_odds(texts[3]) == pytest.approx(0.5 + np.mean(want[3])) and s.log_odds("") == 0.5
+
+
+def test_quality_reads_words_of_any_length():
+    ends = ("海" * 40 + "天地玄黃" * 30, "海" * 40 + "junkjunk" * 30)  # the first 64 bytes are the same
+    s = quality.Scorer(*quality.train([(ends[0] + str(i), 1) for i in range(20)] + [(ends[1] + str(i), 0) for i in range(20)]))
+    assert s.score(ends[0] + "new") > 0.9 and s.score(ends[1] + "new") < 0.1
+
+
 def test_quality_odd(spark, odd, none):
     numbers, bias = quality.train([])
     assert set(r.score for r in quality.scored(odd, numbers, bias).collect()) == {0.5}
@@ -280,9 +361,20 @@ def test_quality_odd(spark, odd, none):
     numbers, bias = quality.fit(labels, odd)
     assert quality.accepted(odd, numbers, bias).columns == odd.columns and quality.accepted(none, numbers, bias).count() == 0
     s = quality.Scorer(numbers, bias)
-    w = quality.words_of("word word two")
-    f = [x for v in w for x in quality.features(v)] + [quality.AGAIN]
-    assert s.log_odds("word word two") == pytest.approx(bias + np.mean([numbers[i] for i in f]), abs=1e-5)
+    f = plain_buckets("word word two")
+    assert quality.AGAIN in f and s.log_odds("word word two") == pytest.approx(bias + np.mean([numbers[i] for i in f]), abs=1e-5)
+
+
+def test_quality_query_against_plain_scores(spark, small):
+    docs = spark.read.parquet(f"{small}/documents.parquet")
+    numbers, bias = quality.fit(spark.read.parquet(f"{small}/labels.parquet"), docs)
+    got = {r.doc_id: r for r in quality.op6_quality(spark, small).collect()}
+    assert len(got) == docs.count()
+    for r in docs.collect():
+        odds = bias + float(np.mean([numbers[i] for i in plain_buckets(r.text)] or [0], dtype=np.float64))
+        row = got[r.doc_id]
+        assert row.score == pytest.approx(1 / (1 + np.exp(-odds)), abs=1e-5) and row.predicted == int(row.score >= 0.5)
+        assert row.held_out == (zlib.crc32(str(r.doc_id).encode()) % 3 == 1)
 
 
 # -- nearest neighbours -----------------------------------------------------------------------------------------------
