@@ -583,6 +583,43 @@ def test_warc_odd_pages(spark):
     assert warc.read_archives(spark, warc.write_archives(pages.limit(0))).count() == 0
     plain = warc.write_archives(pages, compression="none")
     assert warc.read_archives(spark, plain).where("intact").count() == len(rows)
+    with pytest.raises(ValueError):
+        warc.write_archives(pages, compression="lz4")
+
+
+def test_warc_records_can_be_sought(spark, monkeypatch):
+    import gzip
+
+    monkeypatch.setattr(warc, "FILE_BYTES", 20_000)
+    rows = [(i, f"http://h/{i}", f"<p>{'text %d ' % (i % 40) * 60}</p>") for i in range(300)]
+    path = warc.write_archives(spark.createDataFrame(rows, "page_id long, url string, html string"), date="2020-02-03T04:05:06Z")
+    files = {r.path: bytes(r.content) for r in spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).collect()}
+    assert len(files) > 8  # archives are bounded
+    for data in files.values():
+        all_ = list(warc.parse(warc.opened(data)))
+        assert b"".join(c for _, c in warc.opened(data)) == gzip.decompress(data) and all_[0][0]["warc-type"] == "warcinfo"
+        assert {h["warc-date"] for h, _, _ in all_} == {"2020-02-03T04:05:06Z"}
+        for h, block, at in all_:
+            assert warc.record_at(data, at) == (h, block) and h["warc-block-digest"] == "sha256:" + hashlib.sha256(block).hexdigest()
+    found = warc.read_archives(spark, path).collect()
+    assert len(found) == 300 and all(r.intact and warc.record_at(files[r.file], r.position)[0]["x-page-id"] == str(r.page_id) for r in found)
+    assert sum(r.record_type == "response" for r in found) == 40
+    broken = bytearray(next(iter(files.values())))
+    broken[len(broken) // 2] ^= 1
+    with pytest.raises((zlib.error, ValueError)):
+        list(warc.parse(warc.opened(bytes(broken))))
+
+
+def test_warc_large_records_and_foreign_archives():
+    import gzip
+
+    html = random.Random(1).randbytes(20 << 20)
+    data = warc.members(warc.page_record(1, None, html, None, "d")) + warc.members(warc.page_record(2, "u", b"", 1, "d"))
+    assert data.endswith(b"\0") and gzip.decompress(data).count(b"WARC/1.1\r\n") >= 2
+    (h, block, at), (g, _, next_) = warc.parse(warc.opened(data))
+    assert at == 0 and block.endswith(html) and h["warc-target-uri"] == "urn:page:1" and warc.record_at(data, next_)[0] == g
+    one = gzip.compress(gzip.decompress(data))  # all records in one member
+    assert [x[0]["x-page-id"] for x in warc.parse(warc.opened(one))] == ["1", "2"]
 
 
 def test_look_up_hot_and_cold(spark):
