@@ -3,9 +3,11 @@
 Reading decodes Rice residuals and linear predictors, verifies the checksum of every frame header and frame and the
 MD5 of the samples, and gives PCM blocks with sample offsets.  Many frames are coded and decoded side by side, one
 sample of each at a time; :func:`decode_frame` reads one frame of any mono stream of up to 16 bits, bit by bit.
+:func:`store` writes the media column to a table, :func:`read_back` reads it through its PCM blocks.
 
 Defined cases: a null text is an empty payload (64 zero bytes once padded); texts are stored whole whatever their
-length; equal texts give equal bytes; an empty table gives an empty result; only doc_id and text are read.
+length; equal texts give equal bytes, so ties and repeated rows equal rows; a null doc_id stays null; a null stream gives
+no blocks; an empty table gives an empty result; only doc_id and text are read.
 """
 
 from __future__ import annotations
@@ -19,14 +21,13 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from .common import table
+from .common import new_path, table
 
-BLOCK = 1024
+BLOCK = 2048
 RATE = 8000
 PAD = 64
 LPC_ORDER = 4
 LPC_BITS = 9  # of a coefficient, sign included
-SEEK_EVERY = 8  # frames
 #: Payload bytes that are coded side by side.
 LANE_BYTES = 4 << 20
 
@@ -598,17 +599,36 @@ def chunks(batches) -> Iterator[list[tuple]]:
         yield some
 
 
+def blocks_of(streams: list[bytes], block: int = BLOCK) -> Iterator[Iterator[tuple[int, bytes]]]:
+    """The PCM blocks of each stream: sample offset and signed 8-bit samples."""
+    for p in decode_many(streams):
+        pcm = (np.frombuffer(p, np.uint8) ^ 0x80).tobytes()
+        yield ((at, pcm[at : at + block]) for at in range(0, len(pcm), block))
+
+
+def _streams(batches, at: int) -> Iterator[list[tuple]]:
+    """Rows of the batches, whose stream is column ``at``, in lists of about LANE_BYTES."""
+    some, size = [], 0
+    for b in batches:
+        for r in zip(*b.columns):
+            if r[at].is_valid:
+                some.append([x.as_py() for x in r])
+                size += len(some[-1][at])
+            if size >= LANE_BYTES:
+                yield some
+                some, size = [], 0
+    if some:
+        yield some
+
+
 def pcm_blocks(media: DataFrame, block: int = BLOCK) -> DataFrame:
     """doc_id, sample_offset, samples, pcm: blocks of a stream, each found by its sample offset; from doc_id, flac."""
 
     def run(batches):
-        for b in batches:
-            for d, s in zip(b.column(0), b.column(1)):
-                if not s.is_valid:
-                    continue
-                p = decode_many([s.as_py()])[0]
-                at = list(range(0, len(p), block))
-                yield pa.RecordBatch.from_arrays([pa.array([d.as_py()] * len(at), pa.int64()), pa.array(at, pa.int64()), pa.array([min(block, len(p) - a) for a in at], pa.int32()), pa.array([(np.frombuffer(p[a : a + block], np.uint8) ^ 0x80).tobytes() for a in at], pa.binary())], ["doc_id", "sample_offset", "samples", "pcm"])
+        for some in _streams(batches, 1):
+            for (d, _), blocks in zip(some, blocks_of([s for _, s in some], block)):
+                at, pcm = zip(*blocks) if (blocks := list(blocks)) else ((), ())
+                yield pa.RecordBatch.from_arrays([pa.array([d] * len(at), pa.int64()), pa.array(at, pa.int64()), pa.array(map(len, pcm), pa.int32()), pa.array(pcm, pa.binary())], ["doc_id", "sample_offset", "samples", "pcm"])
 
     return media.select("doc_id", "flac").mapInArrow(run, "doc_id long, sample_offset long, samples int, pcm binary")
 
@@ -627,21 +647,35 @@ def read_at(stream: bytes, sample: int, count: int) -> np.ndarray:
     return s[sample - first : sample - first + count]
 
 
-def stored_and_read(docs: DataFrame) -> DataFrame:
-    """What is stored of each text, read back: sizes, digests, checksum of the tail and features."""
-    names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
+def store(docs: DataFrame, path: str | None = None) -> str:
+    """Writes doc_id, n_bytes, flac of every row as a table and returns its folder."""
+    path = path or new_path(docs.sparkSession, "flac")
+    encoded(docs).write.option("compression", "zstd").option("parquet.compression.codec.zstd.level", "6").parquet(path)
+    return path
 
-    def run(batches):
-        for some in chunks(batches):
-            made = encode_many([p for _, p, _ in some])
-            back = decode_many(made)
-            hexed = lambda x: hashlib.sha256(x).hexdigest()
-            cols = [[d for d, _, _ in some], [n for _, _, n in some], [len(p) for p in back], [hexed(p) for p in back], [zlib.crc32(p[-PAD:]) for p in back], [len(m) for m in made], [hexed(m) for m in made], [feature_of(p) for p in back]]
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names)
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+def read_back(media: DataFrame) -> DataFrame:
+    """What is stored of each text: sizes, digests, checksum of the tail and features, from its PCM blocks."""
+    names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "pcm_blocks"]
+    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int32()]
+
+    def run(batches):
+        for some in _streams(batches, 2):
+            rows = []
+            for (d, n, made), blocks in zip(some, blocks_of([m for _, _, m in some])):
+                pcm, count = bytearray(), 0
+                for at, b in blocks:
+                    if at != len(pcm):
+                        raise BadStream("block offset")
+                    pcm += b
+                    count += 1
+                p = (np.frombuffer(pcm, np.uint8) ^ 0x80).tobytes()
+                rows.append((d, n, len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-PAD:]), len(made), hashlib.sha256(made).hexdigest(), feature_of(p), count))
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names)
+
+    schema = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, pcm_blocks int"
+    return media.select("doc_id", "n_bytes", "flac").mapInArrow(run, schema)
 
 
 def op3_flac(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return stored_and_read(table(spark, sf_dir, "documents"))
+    return read_back(spark.read.schema("doc_id long, n_bytes long, flac binary").parquet(store(table(spark, sf_dir, "documents"))))

@@ -1,8 +1,9 @@
 """Token ids packed into rows of fixed length, best fit decreasing.
 
-Documents are tokenised and packed where they are read, in groups of about GROUP_TOKENS tokens, so nothing is shuffled
-and no group grows with the data.  A document longer than a row is cut into pieces that keep its id and the place of
-their first token, so that it can be put together again.
+Documents are tokenised where they are read.  One longer than a row is cut into pieces that keep its id, where they
+start and where the document stands, so that it can be put together again.  Pieces are dealt into groups of about
+GROUP_BYTES of text by a hash of where they stand and packed group by group: the number of groups follows from the
+table, so rows are the same however many tasks read it, no group grows with the data, and copies don't meet in one.
 
 Defined cases: null and empty texts have no tokens and take no place; very long texts are cut, never shortened;
 repeated rows are packed as often as they come; a null doc_id stays null; an empty table gives no rows; only doc_id and
@@ -13,13 +14,12 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from .common import table
+from .common import new_path, places, stored, table
 
 LENGTH = 2048
-GROUP_TOKENS = 1 << 22
+GROUP_BYTES = 4 << 20
 PAD = 0
 _encodings: dict = {}
 
@@ -74,8 +74,8 @@ def best_fit_decreasing(lengths: list[int], length: int = LENGTH) -> list[list[i
     return out
 
 
-def tokens(path: str | None = None, pattern: str | None = None):
-    """text -> array of ids, of the ranks in path."""
+def tokens(path: str | None = None, pattern: str | None = None, vocabulary: bool = False):
+    """text -> array of ids, of the ranks in path; or how many ids there are."""
     import base64
 
     from pagesections import _tokenizer_assets
@@ -87,54 +87,94 @@ def tokens(path: str | None = None, pattern: str | None = None):
             ranks = {base64.b64decode(a): int(b) for a, b in (line.split() for line in f if line.strip())}
         _encodings[key] = tiktoken.Encoding("own", pat_str=key[1], mergeable_ranks=ranks, special_tokens={})
     e = _encodings[key]
+    if vocabulary:
+        return e.max_token_value + 1
     return lambda text: np.asarray(e.encode_to_numpy(text, disallowed_special=()), np.uint32)
 
 
-SCHEMA = "pack_id long, n_tokens int, input_ids binary, position_ids binary, cu_seqlens array<int>, doc_ids array<long>, piece_starts array<int>"
+SCHEMA = "pack_id long, n_tokens int, input_ids binary, position_ids binary, cu_seqlens array<int>, doc_ids array<long>, piece_files array<long>, piece_rows array<long>, piece_starts array<long>, id_width int, position_width int"
+PIECES = "grp long, _file long, _row long, doc_id long, start long, ids binary"
 
 
-def packed(docs: DataFrame, length: int = LENGTH, path: str | None = None, pattern: str | None = None, group_tokens: int = GROUP_TOKENS) -> DataFrame:
-    """One row a packed row: ids and positions as little-endian 16-bit (32-bit where a value needs it) integers padded
-    to ``length``, cumulative lengths of its segments, and of each segment its document and first token there."""
+def width(count: int) -> int:
+    """Bytes of an unsigned integer that can be any of 0 to count - 1: 2 or 4."""
+    return 2 if count <= 1 << 16 else 4
 
-    def run(batches):
+
+def packed(docs: DataFrame, length: int = LENGTH, path: str | None = None, pattern: str | None = None, group_bytes: int = GROUP_BYTES) -> DataFrame:
+    """One row a packed row: ids and positions as little-endian unsigned integers of id_width and position_width bytes
+    padded to ``length``, cumulative lengths of its segments, and of each segment its document, the place of that
+    (file, row) and its first token there.  Widths hold for the whole call: they follow from vocabulary and length."""
+    docs = stored(docs)
+    total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    groups = max(1, -(-total // group_bytes))
+
+    def cut(batches):
         encode = tokens(path, pattern)
-        base, made = TaskContext.get().partitionId() << 32, 0
-        held, size = [], 0
+        kind = f"<u{width(tokens(path, pattern, vocabulary=True))}"
         for b in batches:
-            for d, t in zip(b.column(0), b.column(1)):
-                ids = encode(t.as_py() or "")
-                held += [(d.as_py(), s, ids[s : s + length]) for s in range(0, len(ids), length)]
-                size += len(ids)
-                if size >= group_tokens:
-                    for out in _rows(held, length, base, made):
-                        made += len(out)
-                        yield out
-                    held, size = [], 0
-        yield from _rows(held, length, base, made)
-
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, SCHEMA)
-
-
-def _rows(pieces: list, length: int, base: int, made: int, kind: str = "<u2"):
-    if any(len(x) and x.max() > 0xFFFF for _, _, x in pieces):
-        kind = "<u4"
-    count = np.arange(length, dtype=kind)
-    rows = best_fit_decreasing([len(x) for _, _, x in pieces], length)
+            out = [[] for _ in range(5)]
+            for *place, text in zip(*b.columns):
+                ids = encode(text.as_py() or "").astype(kind)
+                file, row, doc = (x.as_py() for x in place)
+                for s in range(0, len(ids), length):
+                    for c, v in zip(out, (file, row, doc, s, ids[s : s + length].tobytes())):
+                        c.append(v)
+            kinds = [pa.int64()] * 4 + [pa.binary()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds)], ["_file", "_row", "doc_id", "start", "ids"])
+
+    def pack(batches):
+        id_width, position_width = width(tokens(path, pattern, vocabulary=True)), width(length)
+        held, at = [], None
+        for b in batches:  # sorted by group: one is held at a time
+            for grp, file, row, doc, start, ids in zip(*(c.to_pylist() for c in b.columns)):
+                if grp != at:
+                    yield from _rows(held, length, at, id_width, position_width)
+                    held, at = [], grp
+                held.append((doc, file, row, start, np.frombuffer(ids, f"<u{id_width}")))
+        yield from _rows(held, length, at, id_width, position_width)
+
+    rows = places(docs).select("_file", "_row", F.col("row.doc_id").cast("long").alias("doc_id"), F.col("row.text").alias("text"))
+    pieces = rows.mapInArrow(cut, PIECES.partition(", ")[2])
+    pieces = pieces.select(F.pmod(F.xxhash64("_file", "_row", "start"), F.lit(groups)).alias("grp"), "*")
+    return pieces.repartition(F.col("grp")).sortWithinPartitions("grp", "_file", "_row", "start").mapInArrow(pack, SCHEMA)
+
+
+def _rows(pieces: list, length: int, group: int, id_width: int, position_width: int):
+    """Batches of the packed rows of one group; their pack_id is the group and a number in it."""
+    count = np.arange(length, dtype=f"<u{position_width}")
+    rows = best_fit_decreasing([len(x[-1]) for x in pieces], length)
+    names = [x.split()[0] for x in SCHEMA.split(", ")]
+    long, int_ = pa.int64(), pa.int32()
+    kinds = [long, int_, pa.binary(), pa.binary(), pa.list_(int_), *[pa.list_(long)] * 4, int_, int_]
     for s in range(0, len(rows), 512):
-        cols = [[] for _ in range(7)]
-        for n, row in enumerate(rows[s : s + 512]):
-            ids, pos, cu = np.full(length, PAD, kind), np.zeros(length, kind), [0]
+        cols = [[] for _ in names]
+        for n, row in enumerate(rows[s : s + 512], s):
+            ids, pos, cu = np.full(length, PAD, f"<u{id_width}"), np.zeros(length, f"<u{position_width}"), [0]
             for i in row:
-                x = pieces[i][2]
+                x = pieces[i][-1]
                 ids[cu[-1] : cu[-1] + len(x)] = x
                 pos[cu[-1] : cu[-1] + len(x)] = count[: len(x)]
                 cu.append(cu[-1] + len(x))
-            for c, v in zip(cols, (base + made + s + n, cu[-1], ids.tobytes(), pos.tobytes(), cu, [pieces[i][0] for i in row], [pieces[i][1] for i in row])):
+            places_ = [[pieces[i][k] for i in row] for k in range(4)]
+            for c, v in zip(cols, ((group << 32) + n, cu[-1], ids.tobytes(), pos.tobytes(), cu, *places_, id_width, position_width)):
                 c.append(v)
-        kinds = (pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.list_(pa.int32()), pa.list_(pa.int64()), pa.list_(pa.int32()))
-        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["pack_id", "n_tokens", "input_ids", "position_ids", "cu_seqlens", "doc_ids", "piece_starts"])
+        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names)
+
+
+def write_packed(docs: DataFrame, out: str | None = None, **options) -> str:
+    """Writes the packed rows as a Parquet table of id matrices, positions and cumulative lengths; returns its folder."""
+    out = out or new_path(docs.sparkSession, "packed")
+    packed(docs, **options).write.option("compression", "zstd").parquet(out)
+    return out
+
+
+def read_packed(spark: SparkSession, path: str) -> DataFrame:
+    """The rows of such a table; one whose parts don't agree in length is an error."""
+    rows = spark.read.schema(SCHEMA).parquet(path)
+    whole = (F.octet_length("input_ids") * F.col("position_width") == F.octet_length("position_ids") * F.col("id_width")) & (F.element_at("cu_seqlens", -1) == F.col("n_tokens"))
+    return rows.where(F.when(whole, True).otherwise(F.raise_error(F.lit("packed row is damaged")).isNull()))
 
 
 def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packed(table(spark, sf_dir, "documents"))
+    return read_packed(spark, write_packed(table(spark, sf_dir, "documents")))

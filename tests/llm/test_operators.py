@@ -197,13 +197,17 @@ def test_flac_general_frames():
 
 
 def test_flac_odd(spark, odd, none):
-    assert flac.stored_and_read(none).count() == 0
-    got = flac.stored_and_read(odd).collect()
+    read = lambda docs: flac.read_back(spark.read.parquet(flac.store(docs)))
+    assert read(none).count() == 0
+    got = read(odd).collect()
     want = sorted((hashlib.sha256(p).hexdigest(), n, zlib.crc32(p[-64:])) for p, n in (flac.payload_of(r.text) for r in odd.collect()))
     assert sorted((r.payload_sha256, r.n_bytes, r.tail_crc32) for r in got) == want
     assert len({r.media_sha256 for r in got if r.doc_id in (5, 6)}) == 1
     blocks = flac.pcm_blocks(flac.encoded(odd)).groupBy("doc_id").agg(F.sum("samples").alias("n"))
     assert {r.doc_id: r.n for r in blocks.collect()}[4] == 300_032
+    assert {r.doc_id: r.pcm_blocks for r in got}[4] == -(-300_032 // flac.BLOCK)
+    pcm = flac.pcm_blocks(flac.encoded(odd).where("doc_id = 4"), 1000).where("sample_offset = 5000").first().pcm
+    assert bytes(x ^ 0x80 for x in pcm) == ("word " * 200).encode()
 
 
 # -- packing ----------------------------------------------------------------------------------------------------------
@@ -234,7 +238,7 @@ def test_packing_is_lossless(spark, odd, none):
     encode = packing.tokens()
     docs = odd.where("doc_id is not null").dropDuplicates(["doc_id"])
     pieces = {}
-    rows = packing.packed(docs, 64, group_tokens=500).collect()
+    rows = packing.packed(docs, 64, group_bytes=2000).collect()
     for r in rows:
         ids, pos = np.frombuffer(r.input_ids, "<u2"), np.frombuffer(r.position_ids, "<u2")
         assert len(ids) == 64 and r.cu_seqlens[0] == 0 and r.cu_seqlens[-1] == r.n_tokens
@@ -245,6 +249,44 @@ def test_packing_is_lossless(spark, odd, none):
         assert [x for _, p in sorted(pieces.get(r.doc_id, [])) for x in p] == encode(r.text or "").tolist()
 
 
+def test_packing_rows_do_not_depend_on_splits(spark, sf, tmp_path):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    docs.unionByName(docs.limit(50)).write.parquet(str(tmp_path / "d"))
+    docs = spark.read.parquet(str(tmp_path / "d"))
+    one = packing.read_packed(spark, packing.write_packed(docs, group_bytes=200_000)).orderBy("pack_id").collect()
+    old = {k: spark.conf.get(k) for k in ("spark.sql.files.maxPartitionBytes", "spark.sql.shuffle.partitions")}
+    spark.conf.set("spark.sql.files.maxPartitionBytes", "50k")
+    spark.conf.set("spark.sql.shuffle.partitions", "7")
+    try:
+        assert packing.packed(docs, group_bytes=200_000).orderBy("pack_id").collect() == one
+    finally:
+        for k, v in old.items():
+            spark.conf.set(k, v)
+    assert sum(r.n_tokens for r in one) > 0.9 * packing.LENGTH * len(one) and len({r.pack_id for r in one}) == len(one)
+    encode = packing.tokens()
+    parts = {}
+    for r in one:
+        ids = np.frombuffer(r.input_ids, f"<u{r.id_width}")
+        for *place, s, a, b in zip(r.piece_files, r.piece_rows, r.piece_starts, r.cu_seqlens, r.cu_seqlens[1:]):
+            parts.setdefault(tuple(place), []).append((s, ids[a:b].tolist()))
+    got = sorted([x for _, p in sorted(v) for x in p] for v in parts.values())
+    assert got == sorted(e for r in docs.collect() if (e := encode(r.text or "").tolist()))  # repeated rows each by itself
+
+
+def test_packing_widths(spark):
+    docs = spark.createDataFrame([(1, " a" * 90_000), (2, " b c" * 20_000)], "doc_id long, text string")
+    rows = packing.packed(docs, 100_000).collect()
+    assert sum(r.n_tokens for r in rows) == 130_000
+    for r in rows:
+        assert (r.id_width, r.position_width) == (2, 4)
+        pos = np.frombuffer(r.position_ids, "<u4")
+        assert all(pos[a:b].tolist() == list(range(b - a)) for a, b in zip(r.cu_seqlens, r.cu_seqlens[1:]))
+    assert packing.width(1 << 16) == 2 and packing.width((1 << 16) + 1) == 4
+    wide = np.array([65_535, 65_536, 1 << 20], "<u4")
+    (b,) = packing._rows([(9, 1, 2, 0, wide)], 4, 3, 4, 2)
+    assert np.frombuffer(b.column(2)[0].as_py(), "<u4").tolist() == [*wide.tolist(), 0] and b.column(0)[0].as_py() == 3 << 32
+
+
 # -- classifiers ------------------------------------------------------------------------------------------------------
 
 
