@@ -595,6 +595,7 @@ def test_reshard_laws(spark, sf):
 
 def test_reshard_odd_and_rewrite(spark, odd, none):
     assert reshard.placement(none).count() == 0
+    odd = written(odd)
     p = written(reshard.placement(odd, 3, 2))
     assert p.count() == odd.count()
     for s in {r.shard for r in p.collect()}:
@@ -604,6 +605,23 @@ def test_reshard_odd_and_rewrite(spark, odd, none):
     back = spark.read.parquet(path)
     touched = {x for r in p.collect() if r.shard != r.old_shard for x in (r.shard, r.old_shard)}
     assert {(r.shard, r.slot) for r in back.collect()} == {(r.shard, r.slot) for r in p.collect() if r.shard in touched}
+    text = {(r.shard, r.slot): (r.doc_id, zlib.crc32((r.text or "").encode())) for r in back.collect()}
+    assert all(text[r.shard, r.slot] == (r.doc_id, r.text_crc32) for r in p.collect() if r.shard in touched)
+    assert back.columns == [f"{c}_before" if c in ("shard", "slot") else c for c in odd.columns] + ["slot", "shard"]
+    with pytest.raises(ValueError):
+        reshard.rewrite(odd.limit(3), p)
+
+
+def test_reshard_spreads_rows_alike(spark, monkeypatch):
+    monkeypatch.setattr(reshard, "BLOCK_ROWS", 20)
+    blocks = []
+    moved = reshard._moved
+    monkeypatch.setattr(reshard, "_moved", lambda rows, *a: blocks.append(rows.groupBy(*reshard.BLOCK).count().agg(F.max("count")).first()[0]) or moved(rows, *a))
+    docs = spark.createDataFrame([(None, "same")] * 2000 + [(i, "x" * i) for i in range(200)], "doc_id long, text string")
+    p = reshard.placement(docs, 5, 4).toPandas()
+    assert max(blocks) < 300 and len(p) == 2200
+    sizes = p.groupby("shard")["size"].sum()
+    assert sizes.max() - sizes.min() < 0.02 * sizes.mean()
 
 
 # -- WARC -------------------------------------------------------------------------------------------------------------
