@@ -123,7 +123,6 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
     sample = entries.orderBy(F.xxhash64(F.lit(3), "cls")).limit(train_rows).collect()
     books = train_books(np.array([r["embedding"] for r in sample]))
     dim = books.shape[2]
-    shared = spark.sparkContext.broadcast(books)  # BOOKS x WORDS codewords
 
     def matrix(b, at):
         return b.column(at).flatten().to_numpy(zero_copy_only=False).reshape(-1, dim)
@@ -134,7 +133,7 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
         def block():
             ids, x = (np.concatenate(c) for c in zip(*held))
             held.clear()
-            codes, norms = encode(x, shared.value)
+            codes, norms = encode(x, books)
             return pa.RecordBatch.from_arrays([pa.array([c.tobytes()], pa.binary()) for c in (ids, codes, norms)], ["ids", "codes", "norms"])
 
         for b in batches:
@@ -180,7 +179,7 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
                     at, held, qids = key, None, np.frombuffer(asks.as_py(), np.int64)
                     x = np.frombuffer(vecs.as_py(), np.float32).reshape(len(qids), -1)
                 ids = np.frombuffer(ids.as_py(), np.int64)
-                got = best(x, shared.value, ids, np.frombuffer(codes.as_py(), np.uint8).reshape(len(ids), -1), np.frombuffer(norms.as_py(), np.float32), rerank)
+                got = best(x, books, ids, np.frombuffer(codes.as_py(), np.uint8).reshape(len(ids), -1), np.frombuffer(norms.as_py(), np.float32), rerank)
                 if held is not None:
                     i, sc = (np.concatenate(c, 1) for c in zip(held, got))
                     top_ = np.argpartition(-sc, min(rerank, sc.shape[1]) - 1, axis=1)[:, :rerank]

@@ -42,6 +42,34 @@ def test_run_and_names(spark, small):
     assert empty.count() == 0
 
 
+def test_stages_on_awkward_rows(spark, small):
+    text = "Some plain words that stand for a document of the kind we keep, told at length and with care."
+    texts = [(1, text), (1, text), (2, text + " and"), (None, text), (3, None), (4, ""), (5, "7 8 9"), (None, None), (6, text * 2000)]
+    rows = [(i, t, "en", s, 1, "a", 2, "b") for (i, t), s in zip(texts, ["x", "x", None, "y", "x", "y", None, None, "x"])]
+    docs = written(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long, `row.no` string, _row int, _file string"))
+    for name, stage in P.STAGES[:4]:
+        out = stage(spark, docs, small)
+        assert out.columns == docs.columns, name
+        out = written(out)
+        assert {r.doc_id for r in out.collect()} <= {r.doc_id for r in docs.collect()}, name
+    one = [r.doc_id for r in P.near_duplicate_stage(spark, docs, small).collect()]
+    assert len(one) == len(set(one)) and {1, 3, 5, 6} <= set(one) <= {1, 2, 3, 5, 6}
+    left = P.language_stage(spark, docs, small).collect()
+    assert all(r.text and any(c.isalpha() for c in r.text) for r in left)
+    assert P.encoding_stage(spark, docs, small).count() == docs.count()
+
+
+def test_run_deletes_what_stages_wrote(spark, small):
+    import os
+
+    from pagesections.llm.common import shared_root
+
+    root = shared_root(spark).removeprefix("file://")
+    before = {x for x in os.listdir(root) if x.startswith("stage-")}
+    P.run(spark, small).count()
+    assert len({x for x in os.listdir(root) if x.startswith("stage-")} - before) == 1  # the last one's input
+
+
 def test_warc_sql(spark, sf):
     import duckdb
 
