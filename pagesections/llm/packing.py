@@ -74,8 +74,16 @@ def best_fit_decreasing(lengths: list[int], length: int = LENGTH) -> list[list[i
     return out
 
 
-def tokens(path: str | None = None, pattern: str | None = None, vocabulary: bool = False):
-    """text -> array of ids, of the ranks in path; or how many ids there are."""
+def vocabulary(path: str | None = None) -> int:
+    """One more than the greatest rank in path."""
+    from pagesections import _tokenizer_assets
+
+    with open(path or _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), "rb") as f:
+        return 1 + max(int(line.split()[1]) for line in f if line.strip())
+
+
+def tokens(path: str | None = None, pattern: str | None = None):
+    """text -> array of ids, of the ranks in path."""
     import base64
 
     from pagesections import _tokenizer_assets
@@ -87,8 +95,6 @@ def tokens(path: str | None = None, pattern: str | None = None, vocabulary: bool
             ranks = {base64.b64decode(a): int(b) for a, b in (line.split() for line in f if line.strip())}
         _encodings[key] = tiktoken.Encoding("own", pat_str=key[1], mergeable_ranks=ranks, special_tokens={})
     e = _encodings[key]
-    if vocabulary:
-        return e.max_token_value + 1
     return lambda text: np.asarray(e.encode_to_numpy(text, disallowed_special=()), np.uint32)
 
 
@@ -109,35 +115,38 @@ def packed(docs: DataFrame, length: int = LENGTH, path: str | None = None, patte
     total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     groups = max(1, -(-total // group_bytes))
 
+    id_width, position_width = width(vocabulary(path)), width(length)
+
     def cut(batches):
         encode = tokens(path, pattern)
-        kind = f"<u{width(tokens(path, pattern, vocabulary=True))}"
+
+        def made():
+            kinds = [pa.int64()] * 4 + [pa.binary()]
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds)], ["_file", "_row", "doc_id", "start", "ids"])
+
         for b in batches:
-            out = [[] for _ in range(5)]
+            out, size = [[] for _ in range(5)], 0
             for *place, text in zip(*b.columns):
-                ids = encode(text.as_py() or "").astype(kind)
+                ids = encode(text.as_py() or "").astype(f"<u{id_width}")
                 file, row, doc = (x.as_py() for x in place)
                 for s in range(0, len(ids), length):
                     for c, v in zip(out, (file, row, doc, s, ids[s : s + length].tobytes())):
                         c.append(v)
-            kinds = [pa.int64()] * 4 + [pa.binary()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds)], ["_file", "_row", "doc_id", "start", "ids"])
-
-    def pack(batches):
-        id_width, position_width = width(tokens(path, pattern, vocabulary=True)), width(length)
-        held, at = [], None
-        for b in batches:  # sorted by group: one is held at a time
-            for grp, file, row, doc, start, ids in zip(*(c.to_pylist() for c in b.columns)):
-                if grp != at:
-                    yield from _rows(held, length, at, id_width, position_width)
-                    held, at = [], grp
-                held.append((doc, file, row, start, np.frombuffer(ids, f"<u{id_width}")))
-        yield from _rows(held, length, at, id_width, position_width)
+                size += ids.nbytes
+                if size >= group_bytes:
+                    yield made()
+                    out, size = [[] for _ in range(5)], 0
+            yield made()
+
+    def pack(t: pa.Table) -> pa.Table:  # one group
+        rows = sorted(zip(*(t[c].to_pylist() for c in ("_file", "_row", "start", "doc_id", "ids"))), key=lambda r: r[:3])
+        pieces = [(doc, file, row, start, np.frombuffer(ids, f"<u{id_width}")) for file, row, start, doc, ids in rows]
+        return pa.Table.from_batches(_rows(pieces, length, t["grp"][0].as_py(), id_width, position_width))
 
     rows = places(docs).select("_file", "_row", F.col("row.doc_id").cast("long").alias("doc_id"), F.col("row.text").alias("text"))
     pieces = rows.mapInArrow(cut, PIECES.partition(", ")[2])
     pieces = pieces.select(F.pmod(F.xxhash64("_file", "_row", "start"), F.lit(groups)).alias("grp"), "*")
-    return pieces.repartition(F.col("grp")).sortWithinPartitions("grp", "_file", "_row", "start").mapInArrow(pack, SCHEMA)
+    return pieces.groupBy("grp").applyInArrow(pack, SCHEMA)
 
 
 def _rows(pieces: list, length: int, group: int, id_width: int, position_width: int):
