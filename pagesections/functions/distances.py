@@ -124,41 +124,62 @@ def record_diversity(record: Column, c: Config = Config()) -> Column:
     return F.when(F.size(record) > 1, _pairs(record, lambda a, b: line_distance_col(a, b, c))).otherwise(F.lit(c.singleton_diversity))
 
 
-def type_string(record: Column) -> Column:
-    return F.concat_ws("", F.transform(record, lambda x: x["type"].cast("string")))
+def record_features(record: Column) -> Column:
+    """What block distances need of a record: struct (n, types, left, shape, sets); take it once a record, as its own
+    column, where records are compared pairwise."""
+    left = F.array_min(F.transform(record, lambda x: x["x"]))
+    return F.struct(
+        F.size(record).alias("n"), F.concat_ws("", F.transform(record, lambda x: x["type"].cast("string"))).alias("types"), left.alias("left"),
+        F.transform(record, lambda x: x["x"] - left).alias("shape"), F.transform(record, lambda x: F.array_join(F.array_sort(F.array_distinct(x["attrs"])), "\1")).alias("sets"),
+    )
 
 
-def _left(record: Column) -> Column:
-    return F.array_min(F.transform(record, lambda x: x["x"]))
+def _longer(a: Column, b: Column) -> Column:
+    return F.greatest(a["n"], b["n"])
 
 
-def block_type_distance(a: Column, b: Column) -> Column:
-    return F.levenshtein(type_string(a), type_string(b)) / F.greatest(F.size(a), F.size(b))
+def _sequence_distance(a: Column, b: Column, n: Column) -> Column:
+    """Edit distance of two arrays over ``n``; each value of the two gets a character of its own."""
+    values = F.array_distinct(F.concat(a, b))
+    code = lambda v: F.decode(F.unhex(F.lpad(F.hex(0x4E00 + F.array_position(values, v)), 4, "0")), "UTF-16BE")
+    text = lambda xs: F.concat_ws("", F.transform(xs, code))
+    return F.levenshtein(text(a), text(b)) / n
+
+
+def _types(a: Column, b: Column) -> Column:
+    return F.levenshtein(a["types"], b["types"]) / _longer(a, b)
+
 
+def _shapes(a: Column, b: Column) -> Column:
+    return _sequence_distance(a["shape"], b["shape"], _longer(a, b))
 
-def _codes(record: Column, value) -> Column:
-    return F.concat_ws("", F.transform(record, value))
+
+def _sets(a: Column, b: Column) -> Column:
+    return _sequence_distance(a["sets"], b["sets"], _longer(a, b))
+
+
+def block_type_distance(a: Column, b: Column) -> Column:
+    return _types(record_features(a), record_features(b))
 
 
-def block_shape_distance(a: Column, b: Column, step: int = 10) -> Column:
-    """Edit distance of left edges relative to the block's, one character each, in steps of ``step`` pixels."""
-    code = lambda r: _codes(r, lambda x: F.char(F.lit(48) + F.least(F.lit(70), F.floor((x["x"] - _left(r)) / step)).cast("int")))
-    return F.levenshtein(code(a), code(b)) / F.greatest(F.size(a), F.size(b))
+def block_shape_distance(a: Column, b: Column) -> Column:
+    """Edit distance of left edges relative to the block's."""
+    return _shapes(record_features(a), record_features(b))
 
 
 def block_pos_distance(a: Column, b: Column, k: float = 0.127) -> Column:
-    return line_pos_distance(_left(a), _left(b), k)
+    return line_pos_distance(record_features(a)["left"], record_features(b)["left"], k)
 
 
 def block_attr_distance(a: Column, b: Column) -> Column:
-    """Edit distance of the lines' attribute sets; equal sets have the same character (of 2048 by hash)."""
-    code = lambda r: _codes(r, lambda x: F.decode(F.unhex(F.lpad(F.hex(0x4E00 + F.pmod(F.hash(F.array_sort(x["attrs"])), F.lit(2048))), 4, "0")), "UTF-16BE"))
-    return F.levenshtein(code(a), code(b)) / F.greatest(F.size(a), F.size(b))
+    """Edit distance of the lines' attribute sets."""
+    return _sets(record_features(a), record_features(b))
 
 
-def record_distance_col(a: Column, b: Column, c: Config = Config(), forest: Column | None = None) -> Column:
-    """Weighted sum; without a forest distance its weight goes to the other four in proportion."""
-    parts = [block_type_distance(a, b), block_shape_distance(a, b), block_pos_distance(a, b, c.k), block_attr_distance(a, b)]
+def features_distance(a: Column, b: Column, c: Config = Config(), forest: Column | None = None) -> Column:
+    """Record distance by record_features: a weighted sum; without a forest distance its weight goes to the other four in
+    proportion."""
+    parts = [_types(a, b), _shapes(a, b), line_pos_distance(a["left"], b["left"], c.k), _sets(a, b)]
     weights = list(c.v[1:])
     if forest is None:
         weights = [w / sum(weights) for w in weights]
@@ -167,12 +188,25 @@ def record_distance_col(a: Column, b: Column, c: Config = Config(), forest: Colu
     return sum((F.lit(w) * p for w, p in zip(weights[1:], parts[1:])), F.lit(weights[0]) * parts[0])
 
 
+def record_distance_col(a: Column, b: Column, c: Config = Config(), forest: Column | None = None) -> Column:
+    return features_distance(record_features(a), record_features(b), c, forest)
+
+
+def inter_features(features: Column, c: Config = Config()) -> Column:
+    """Mean distance over pairs of an array of record_features."""
+    return _pairs(features, lambda a, b: features_distance(a, b, c))
+
+
 def inter_record_distance(records: Column, c: Config = Config()) -> Column:
-    return _pairs(records, lambda a, b: record_distance_col(a, b, c))
+    return inter_features(F.transform(records, record_features), c)
+
+
+def mean_diversity_col(records: Column, c: Config = Config()) -> Column:
+    return _sum(F.transform(records, lambda r: record_diversity(r, c))) / F.size(records)
 
 
 def cohesion_col(records: Column, c: Config = Config()) -> Column:
-    return _sum(F.transform(records, lambda r: record_diversity(r, c))) / F.size(records) / (1 + inter_record_distance(records, c))
+    return mean_diversity_col(records, c) / (1 + inter_record_distance(records, c))
 
 
 def avg_distance_to(record: Column, group: Column, c: Config = Config()) -> Column:

@@ -15,8 +15,8 @@ from ..operators.page import Page
 from ..sources.scratch import new_path
 from ..sources.tables import load
 from . import experiments as X
-from . import kernels, page_queries, pipeline
-from .registry import ORACLES, QUERIES, query
+from . import kernels, pipeline
+from .registry import ORACLES, query
 
 
 def _star(n):
@@ -70,14 +70,14 @@ def q_repeated_patterns(spark, sf_dir):
 @query("q_udaf_cohesion", ORACLES["q_cohesion"])
 def q_udaf_cohesion(spark, sf_dir):
     """The cohesion of each section by a grouped-aggregate function over its records' diversities."""
-    s = kernels.sections(spark, sf_dir)
-    inter = s.select("ck", "part", F.explode("records").alias("r"), D.inter_record_distance(F.col("records")).alias("inter")).select("ck", "part", D.record_diversity(F.col("r")).alias("diversity"), "inter")
+    r = kernels.keyed_records(spark, sf_dir).select("ck", D.record_diversity(F.col("record")).alias("diversity"))
+    each = r.join(kernels.measures(spark, sf_dir).select("ck", "inter"), "ck")
 
     @F.pandas_udf("double")
     def cohesion(diversity: pd.Series, inter: pd.Series) -> float:
         return float(diversity.mean() / (1 + inter.iloc[0]))
 
-    return inter.groupBy("ck", "part").agg(cohesion("diversity", "inter").alias("cohesion")).select("ck", "part", F.round("cohesion", 6).alias("cohesion"))
+    return each.groupBy("ck").agg(cohesion("diversity", "inter").alias("cohesion")).select("ck", F.round("cohesion", 6).alias("cohesion"))
 
 
 @query("q_sample_by")
@@ -108,10 +108,14 @@ def q_sinks(spark, sf_dir):
     p.repartition("p_type").write.partitionBy("p_type").parquet(at["partitioned"])
     name = "t_" + at["bucketed"].rsplit("-", 1)[1]
     p.write.bucketBy(8, "p_partkey").sortBy("p_partkey").option("path", at["bucketed"]).saveAsTable(name)
+    buckets = len({r["f"] for r in spark.table(name).select(F.regexp_extract(F.input_file_name(), r"_(\d{5})\.c000", 1).alias("f")).distinct().collect()})
+    spark.sql(f"drop table {name}")  # its files stay: they were written to a path of ours
+    if not 1 <= buckets <= 8:
+        raise ValueError(f"{buckets} buckets")
     back = {
         "json": spark.read.schema(p.schema).json(at["json"]).select("p_partkey"),
         "text": spark.read.text(at["text"]).select(F.split("value", "\t")[0].cast("long").alias("p_partkey")),
-        "partitioned": spark.read.parquet(at["partitioned"]).select("p_partkey"), "bucketed": spark.table(name).select("p_partkey"),
+        "partitioned": spark.read.parquet(at["partitioned"]).select("p_partkey"), "bucketed": spark.read.parquet(at["bucketed"]).select("p_partkey"),
     }
     out = None
     for k, d in back.items():
@@ -176,9 +180,3 @@ def wl_cost(spark, sf_dir):
     b = marks.agg(F.count("*").alias("marker_lines"), F.sum("votes").alias("votes"))
     rows = a.unionByName(b, allowMissingColumns=True).unionByName(m, allowMissingColumns=True)
     return rows.agg(*[F.max(x).alias(x) for x in rows.columns])
-
-
-for _name, _same in {"wl_kernels_lineitem": "q_cohesion", "wl_conversations": "q_merge_k", "wl_embeddings": "q_embedding_inter"}.items():
-    QUERIES[_name], ORACLES[_name] = QUERIES[_same], ORACLES[_same]
-
-__all__ = ["page_queries"]

@@ -2,15 +2,20 @@
 
 from __future__ import annotations
 
+import ahocorasick
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
 
 from ..config import VARIANTS, Config
 from ..operators import markers as M
 from ..operators import reconcile as RC
 from ..sources import tables as T
+from ..sources.scratch import kept
 from . import pipeline
 from .registry import query
 
+#: Passages that a task holds at once.
+PASSAGE_BYTES = 16 << 20
 CLEAN_SQL = "trim(regexp_replace(regexp_replace({}, '\\d+', '', 'g'), '\\s+', ' ', 'g'), ' ')"
 NAV_SQL = "array_to_string(regexp_extract_all(regexp_extract(html, '(?s)<nav[^>]*>(.*?)</nav>', 1), '<a[^>]*>([^<]*)</a>', 1), '|')"
 #: Texts between tags, in order, without scripts: a page's tokens without a renderer.
@@ -129,14 +134,17 @@ def q_documents_repeats(spark, sf_dir):
     return each.groupBy("source", "clean").agg(F.count("*").alias("n_docs"), F.sum("n").alias("n_lines")).where("n_docs >= 2")
 
 
+#: Line numbers of an order are below this.
+LINES = 1_000_000
 INTERVALS_SQL = """ps as (select l_orderkey as k, l_returnflag as ps_id, min(l_linenumber) as lo, max(l_linenumber) as hi from lineitem group by 1, 2),
 ms as (select l_orderkey as k, l_linestatus as ms_id, min(l_linenumber) as lo, max(l_linenumber) as hi from lineitem where l_quantity > 5 group by 1, 2),
-met as (select ps.k, ps_id, ms_id, case when ps.lo = ms.lo and ps.hi = ms.hi then 'EXACT' when ps.lo <= ms.lo and ps.hi >= ms.hi then 'PS_COVERS' when ms.lo <= ps.lo and ms.hi >= ps.hi then 'MS_COVERS' else 'CROSSING' end as "case" from ps join ms on ps.k = ms.k and ps.lo <= ms.hi and ms.lo <= ps.hi)"""
+met as materialized (select ps.k, ps_id, ms_id, case when ps.lo = ms.lo and ps.hi = ms.hi then 'EXACT' when ps.lo <= ms.lo and ps.hi >= ms.hi then 'PS_COVERS' when ms.lo <= ps.lo and ms.hi >= ps.hi then 'MS_COVERS' else 'CROSSING' end as "case" from ps join ms on ps.k = ms.k and ps.lo <= ms.hi and ms.lo <= ps.hi)"""
 
 
 @query("q_overlap_cases", f"""with {INTERVALS_SQL}
-select * from met union all select k, ps_id, null, 'DISJOINT' from ps where not exists (select 1 from met where met.k = ps.k and met.ps_id = ps.ps_id)
-union all select k, null, ms_id, 'DISJOINT' from ms where not exists (select 1 from met where met.k = ms.k and met.ms_id = ms.ms_id)""")
+select * from met
+union all select ps.k, ps.ps_id, null, 'DISJOINT' from ps left join (select distinct k, ps_id from met) m on m.k = ps.k and m.ps_id = ps.ps_id where m.k is null
+union all select ms.k, null, ms.ms_id, 'DISJOINT' from ms left join (select distinct k, ms_id from met) m on m.k = ms.k and m.ms_id = ms.ms_id where m.k is null""")
 def q_overlap_cases(spark, sf_dir):
     l = T.load(spark, sf_dir, "lineitem")
     span = [F.min("l_linenumber").alias("lo"), F.max("l_linenumber").alias("hi")]
@@ -147,40 +155,63 @@ def q_overlap_cases(spark, sf_dir):
 
 @query("q_false_markers", """
 with o as (select o_custkey as page_id, o_orderkey as rec, o_orderstatus as section_id from orders),
-l as (select o.page_id, o.section_id, o.rec, l_returnflag as clean, l_orderkey * 10000000 + l_linenumber * 1000000 + (l_partkey % 1000) * 100 + ascii(l_returnflag) as line_no from lineitem join o on l_orderkey = rec),
+l as (select o.page_id, o.section_id, o.rec, l_returnflag as clean from lineitem join o on l_orderkey = rec),
 sz as (select page_id, section_id, count(distinct rec) as n from o group by 1, 2),
 f as (select distinct l.page_id, clean from l join sz using (page_id, section_id) group by l.page_id, section_id, clean, n having count(distinct rec) = n)
-select clean, count(*) as kept from (select distinct page_id, line_no, clean from l) x where not exists (select 1 from f where f.page_id = x.page_id and f.clean = x.clean) group by 1""")
+select l.clean, count(*) as kept from l left join f on f.page_id = l.page_id and f.clean = l.clean where f.page_id is null group by 1""")
 def q_false_markers(spark, sf_dir):
     """Flags as line texts, orders as records, a customer's orders of one status as a section: which lines stay markers."""
     o = T.load(spark, sf_dir, "orders").select(F.lit("all").alias("engine"), F.col("o_custkey").alias("page_id"), F.col("o_orderkey").alias("record_no"), F.col("o_orderstatus").alias("section_id"))
-    l = T.load(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("record_no"), F.col("l_returnflag").alias("clean"), F.expr("l_orderkey * 10000000 + l_linenumber * 1000000 + (l_partkey % 1000) * 100 + ascii(l_returnflag)").alias("line_no"))
-    lines = l.join(o, "record_no").select("engine", "page_id", "line_no", "clean").distinct()
-    records = o.withColumn("lo", F.col("record_no") * 10000000).withColumn("hi", F.col("record_no") * 10000000 + 9999999)
-    kept = M.drop_record_repeats(lines.select("engine", "page_id", "line_no"), lines, records)
-    return kept.join(lines, ["engine", "page_id", "line_no"]).groupBy("clean").agg(F.count("*").alias("kept"))
+    w = W.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_returnflag")  # an order's lines, few
+    l = T.load(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("record_no"), F.col("l_returnflag").alias("clean"), (F.col("l_orderkey") * LINES + F.row_number().over(w)).alias("line_no"))
+    lines = l.join(o, "record_no").select("engine", "page_id", "line_no", "clean")
+    records = o.withColumn("lo", F.col("record_no") * LINES).withColumn("hi", F.col("record_no") * LINES + LINES - 1)
+    stay = M.drop_record_repeats(lines.select("engine", "page_id", "line_no"), lines, records)
+    return stay.join(lines, ["engine", "page_id", "line_no"]).groupBy("clean").agg(F.count("*").alias("kept"))
 
 
 @query("wl_benchmark_repeats", """
 select b.item_id, count(*) as n_docs from benchmark b join documents d on contains(d.text, b.text) where length(b.text) > 0 group by 1""")
 def wl_benchmark_repeats(spark, sf_dir):
-    """Documents that hold a benchmark text whole.  Candidates meet on the passage's first five words; no all-pairs join."""
+    """Documents that hold a benchmark text whole, in one pass over the documents: nothing of them is shuffled but ids.
+
+    The passages go with the tasks in batches of up to PASSAGE_BYTES, which is measured; each batch is one automaton
+    that a text is run through once, so the work doesn't grow with the number of passages in a batch."""
     b = T.load(spark, sf_dir, "benchmark").where("length(text) > 0").select("item_id", F.col("text").alias("passage"))
-    words = lambda c: F.filter(F.split(c, r"\s+"), lambda w: w != "")
-    # a passage may begin or end within a word of the document, so the key leaves out its first and last word
-    inner = words(F.col("passage"))
-    key = F.when(F.size(inner) >= 5, F.concat_ws(" ", F.slice(inner, 2, 3)))
-    b = b.withColumn("key", key)
-    d = T.load(spark, sf_dir, "documents").where("text is not null").select("doc_id", "text")
-    w = words(F.col("text"))
-    # three shifted copies of the words side by side, rather than a slice a position
-    two = F.zip_with(w, F.slice(w, 2, 1 << 30), lambda x, y: F.concat_ws(" ", x, y))
-    grams = F.slice(F.zip_with(two, F.slice(w, 3, 1 << 30), lambda x, y: F.concat_ws(" ", x, y)), 1, F.greatest(F.size(w) - 2, F.lit(0)))
-    keys = d.select("doc_id", F.explode(F.array_distinct(grams)).alias("key"))
-    met = keys.join(b.where("key is not null").select("item_id", "key"), "key").select("doc_id", "item_id").distinct()
-    met = met.join(d, "doc_id").join(b.select("item_id", "passage"), "item_id").where(F.contains("text", "passage"))
-    short = b.where("key is null").join(d, F.contains("text", "passage")).select("item_id")  # passages of under five words
-    return met.select("item_id").unionAll(short).groupBy("item_id").agg(F.count("*").alias("n_docs"))
+    total = b.agg(F.sum(F.octet_length("passage"))).first()[0] or 0
+    batches = -(-total // PASSAGE_BYTES) or 1
+    b = kept(b.withColumn("_batch", F.pmod(F.xxhash64("passage"), F.lit(batches)).cast("int")), "passages")
+    d = T.load(spark, sf_dir, "documents").where("text is not null").select("text")
+    out = None
+    for k in range(batches):
+        found = _holding(d, b.where(F.col("_batch") == k))
+        out = found if out is None else out.unionByName(found)
+    return out.groupBy("item_id").agg(F.sum("n_docs").alias("n_docs"))
+
+
+def _holding(docs: DataFrame, passages: DataFrame) -> DataFrame:
+    """item_id, n_docs: how many texts hold each of a batch of passages."""
+    by: dict = {}
+    for r in passages.collect():  # PASSAGE_BYTES
+        by.setdefault(r["passage"], []).append(r["item_id"])
+    words = sorted(by)
+
+    def run(batches):
+        tree = ahocorasick.Automaton()
+        for i, w in enumerate(words):
+            tree.add_word(w, i)
+        tree.make_automaton()
+        for batch in batches:
+            count: dict = {}
+            for t in batch.column(0):
+                for i in {i for _, i in tree.iter(t.as_py())}:
+                    count[i] = count.get(i, 0) + 1
+            rows = [(item, n) for i, n in sorted(count.items()) for item in by[words[i]]]
+            yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in rows], pa.int64()), pa.array([n for _, n in rows], pa.int64())], ["item_id", "n_docs"])
+
+    if not words:
+        return docs.sparkSession.createDataFrame([], "item_id long, n_docs long")
+    return docs.mapInArrow(run, "item_id long, n_docs long").groupBy("item_id").agg(F.sum("n_docs").alias("n_docs"))
 
 
 def _every_page(pages, c, *aggs):

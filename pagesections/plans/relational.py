@@ -240,7 +240,7 @@ def q_cliques(spark, sf_dir):
 
 
 @query("q_cliques_k3", """
-with e as (select a.s_nationkey as u, b.s_nationkey as v from (select distinct s_nationkey, s_suppkey % 10 as band from supplier where s_suppkey < 60) a join (select distinct s_nationkey, s_suppkey % 10 as band from supplier where s_suppkey < 60) b on a.band = b.band and a.s_nationkey < b.s_nationkey group by 1, 2)
+with e as (select a.s_nationkey as u, b.s_nationkey as v from (select distinct s_nationkey, s_suppkey % 10 as band from supplier) a join (select distinct s_nationkey, s_suppkey % 10 as band from supplier) b on a.band = b.band and a.s_nationkey < b.s_nationkey group by 1, 2)
 select x.u, x.v, y.v as w from e x join e y on x.v = y.u join e z on z.u = x.u and z.v = y.v""")
 def q_cliques_k3(spark, sf_dir):
     """Triangles of nations with suppliers in a common band; edges are distinct nation pairs, few however many suppliers."""

@@ -36,9 +36,7 @@ def test_merge_k_takes_long_conversations(spark, tmp_path):
     spark.createDataFrame(rows, "conv_id long, turn int, role string, text string").coalesce(1).write.parquet(str(tmp_path / "conversations.parquet"))
     d = duckdb.connect()
     d.sql(f"create view conversations as select * from '{tmp_path}/conversations.parquet/*.parquet'")
-    sql = catalog.oracle_sql()["q_merge_k"]
-    assert "n <= 24" in sql  # the bound is lifted here, so that the formula covers all turns
-    want = sorted(d.sql(sql.replace("n <= 24", "true")).fetchall())
+    want = sorted(d.sql(catalog.oracle_sql()["q_merge_k"]).fetchall())
     got = sorted((r.ck, r.k, r.cohesion) for r in run(spark, "q_merge_k", tmp_path))
     assert len(got) == 3 and [g[:2] for g in got] == [w[:2] for w in want]
     assert all(abs(g[2] - w[2]) < 2e-6 for g, w in zip(got, want))
@@ -100,3 +98,40 @@ def test_queries_cover_all_engines_and_pages(spark, small, sf):
     for name in ("wl_pages_templates", "wl_pages_hosts"):
         rows = q[name](spark, sf).collect()
         assert {r.page_id for r in rows} == pages and len(rows) == len(pages), name
+
+
+def test_large_sections_are_compared_by_a_join(spark, sf):
+    from pyspark.sql import functions as F
+
+    from pagesections.plans import kernels
+
+    few = kernels.measures(spark, sf).orderBy("ck").collect()
+    many = kernels.measures(spark, sf, most=5).orderBy("ck").collect()  # most customers have more orders
+    assert [r.ck for r in few] == [r.ck for r in many] and sum(r.n_records > 5 for r in few) > 100
+    for a, b in zip(few, many):
+        assert abs(a.inter - b.inter) < 1e-9 and abs(a.diversity - b.diversity) < 1e-9
+    rows = [(1, [(i % 3, 10 * (i % 5), [f"a{i % 2}"])] * (1 + i % 4)) for i in range(40)] + [(2, [(1, 0, ["b"])])] * 3
+    one = spark.createDataFrame(rows, "ck long, record array<struct<type int, x int, attrs array<string>>>")
+    got = {r.ck: r.inter for r in kernels.inter_of_large(one.withColumn("f", kernels.D.record_features(F.col("record")))).collect()}
+    fs = [kernels.D.block_features(x) for _, x in rows[:40]]
+    d = [sum(kernels.D.block_distances(a, b)) / 4 for a, b in combinations(fs, 2)]
+    assert abs(got[1] - sum(d) / len(d)) < 1e-9 and got[2] == 0
+    in_row = one.groupBy("ck").agg(F.collect_list("record").alias("rs")).select("ck", kernels.D.inter_record_distance(F.col("rs")).alias("d"))
+    assert all(abs(got[r.ck] - r.d) < 1e-9 for r in in_row.collect())
+
+
+def test_column_distances_equal_the_plain_ones_on_wide_and_varied_blocks(spark):
+    import random
+
+    from pagesections.functions import distances as D
+
+    rng = random.Random(8)
+    block = lambda: [(rng.randrange(1, 9), rng.choice([0, 3, 5, 800, 1200, 5000]), sorted({f"a{rng.randrange(9000)}" if rng.random() < 0.5 else "b" for _ in range(2)})) for _ in range(rng.randrange(1, 9))]
+    pairs = [([(1, 0, ["x"]), (1, 800, ["x"]), (1, 0, ["x"])], [(1, 0, ["x"]), (1, 1200, ["x"]), (1, 5, ["x"])])] + [(block(), block()) for _ in range(60)]
+    line = "array<struct<type int, x int, attrs array<string>>>"
+    df = spark.createDataFrame([(i, a, b) for i, (a, b) in enumerate(pairs)], f"i int, a {line}, b {line}")
+    f = (D.block_type_distance, D.block_shape_distance, D.block_pos_distance, D.block_attr_distance)
+    for r in df.select("i", *[g(df.a, df.b).alias(f"d{k}") for k, g in enumerate(f)]).collect():
+        a, b = pairs[r.i]
+        want = D.block_distances(D.block_features(a), D.block_features(b))
+        assert all(abs(x - y) < 1e-9 for x, y in zip(r[1:], want)), (a, b)
