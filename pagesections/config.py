@@ -19,16 +19,16 @@ class Config:
     u: tuple = (1 / 3, 1 / 3, 1 / 3)
     v: tuple = (0.2, 0.2, 0.2, 0.2, 0.2)
     # choices where the method leaves one
-    max_pattern: int = 8
     pattern_key: str = "type_pos"
     group_tau: float = 0.35
     overlap: float = 0.5
     tau_floor: float = 0.1
     pairing: str = "all"
     min_pairs: int = 1
-    hot_text: int = 50  # a text on more lines than this of both pages is aligned in order
     singleton_diversity: float = 0.0
     dinr_floor: float = 0.0
+    join_across_markers: bool = False  # one-record sections under one subtree join although marker lines part them
+    family_rights: str = "any"  # right markers of a family: "any" that no record has, or all "shared" by its members
     large_ratio: float = 1.5  # records with this times fewer lines than the largest are not looked into
     attr_graded: bool = False  # line attributes of blocks substitute by how much they differ, not by whether
     match_weights: tuple = (1 / 3, 1 / 3, 1 / 3)

@@ -83,11 +83,13 @@ def _one_record(page: Page, s: Section) -> bool:
 
 
 def join_single_sections(page: Page, sections: list[Section], markers: set) -> list[Section]:
-    """Runs of neighbouring one-record sections under one subtree, with no marker between, as one section."""
+    """Runs of consecutive one-record sections under one subtree as one section.  Lines between them part them, but for
+    markers where ``join_across_markers`` says so: a header over each may as well mean true sections of one record."""
     out: list[Section] = []
     for s in sections:
         last = out[-1] if out else None
-        if last and len(s.records) == 1 and last.hi + 1 == s.lo and (len(last.records) == 1 or last.origin == "joined") and _parent(page, last.records[-1]) == _parent(page, s.records[0]):
+        between = set(range(last.hi + 1, s.lo)) if last else set()
+        if last and len(s.records) == 1 and (not between or page.config.join_across_markers and between <= markers) and (len(last.records) == 1 or last.origin == "joined") and _parent(page, last.records[-1]) == _parent(page, s.records[0]):
             out[-1] = Section(last.lo, s.hi, last.records + s.records, "joined", last.left, s.right, last.seps | s.seps)
         else:
             out.append(s)

@@ -52,7 +52,7 @@ def induce_pages(pages: list[Page], c: Config = Config()) -> dict:
     made = groups(cliques, edges, c.clique_overlap)
     inner = {by[p].clean[n] for p in sections for s in sections[p] if len(s.records) > 1 for n in range(s.lo, s.hi + 1)}
     rules = [r for g in made if (r := R.build([(by[p], sections[p][i]) for p, i in g], inner))]
-    families, rest = R.build_families(rules) if c.use_families else ([], rules)
+    families, rest = R.build_families(rules, c) if c.use_families else ([], rules)
     texts = Counter(t for p in pages for t in {p.clean[n] for n in marks[p.id]} if t)
     stops = sorted(t for t, n in texts.items() if n >= 2 and t not in inner)
     return {"rules": rest, "families": families, "stops": stops, "edges": len(edges), "cliques": len(cliques)}
@@ -66,5 +66,5 @@ def as_rows(page: Page, sections: list[Section]) -> list[tuple]:
         for k, (a, b) in enumerate(s.records):
             lines = page.lines[a : b + 1]
             link = next((x for x in lines if x.href), None)
-            out.append((i, label, k, a, b, link.text if link else lines[0].text, link.href if link else "", " ".join(x.text for x in lines if x is not link)[:500]))
+            out.append((i, label, k, a, b, link.text if link else lines[0].text, link.href if link else "", " ".join(x.text for x in lines if x is not link)))
     return out

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from bisect import bisect_left
 from itertools import combinations
 
 from pyspark.sql import Column, DataFrame, Window as W, functions as F
@@ -35,21 +36,22 @@ def match_pairs(lines: DataFrame, c: Config = Config()) -> DataFrame:
     """engine, page_id, line_no, other, other_line, distance: lines of two pages with equal cleaned text and compatible
     paths; lines has engine, page_id, line_no, clean, c_sig, skips.
 
-    A text that is on many lines of both pages is aligned in order instead of paired all with all."""
+    Lines of a page that are alike in text and path meet another page's as one entry; of the pairs that two entries
+    make, each line's nearest partner is given, which is all that the best match can be.  So a text on n lines of both
+    pages gives 2 n pairs, not n times n."""
     key = ["engine", "clean", "c_sig"]
-    few = lines.where("clean <> ''").select(*key, "page_id", "line_no", "skips")
-    w = W.partitionBy(*key, "page_id")
-    few = few.withColumn("_n", F.count("*").over(w)).withColumn("_i", F.row_number().over(w.orderBy("line_no")))
-    other = few.select(*key, F.col("page_id").alias("other"), F.col("line_no").alias("other_line"), F.col("skips").alias("_s"), F.col("_i").alias("_j"), F.col("_n").alias("_m"))
-    rare = few.where(F.col("_n") <= c.hot_text).join(other.where(F.col("_m") <= c.hot_text), key)
-    hot = few.join(other.withColumn("_i", F.col("_j")), [*key, "_i"]).where((F.col("_n") > c.hot_text) | (F.col("_m") > c.hot_text))
-    cols = [*key, "page_id", "line_no", "skips", "other", "other_line", "_s"]
-    pairs = rare.select(*cols).unionByName(hot.select(*cols)).where(F.col("page_id") < F.col("other"))
+    few = lines.where("clean <> ''").groupBy(*key, "page_id", "skips").agg(F.sort_array(F.collect_list("line_no")).alias("nos"))  # lines of a page
+    other = few.select(*key, F.col("page_id").alias("other"), F.col("skips").alias("_s"), F.col("nos").alias("_nos"))
+    met = few.join(other, key).where(F.col("page_id") < F.col("other"))
     if c.exact_path:
-        pairs = pairs.where(F.col("skips") == F.col("_s"))
+        met = met.where(F.col("skips") == F.col("_s"))
     if c.pairing != "all":
-        pairs = pairs.join(page_pairs(lines, c.pairing), ["engine", "page_id", "other"], "left_semi")
-    return pairs.select("engine", "page_id", "line_no", "other", "other_line", skip_distance(F.col("skips"), F.col("_s")).alias("distance"))
+        met = met.join(page_pairs(lines, c.pairing), ["engine", "page_id", "other"], "left_semi")
+    nearest = lambda n, ms: F.array_min(F.transform(ms, lambda m: F.struct(F.abs(n - m).alias("off"), m.alias("no"))))["no"]
+    there = F.transform("nos", lambda n: F.struct(n.alias("line_no"), nearest(n, F.col("_nos")).alias("other_line")))
+    here = F.transform("_nos", lambda m: F.struct(nearest(m, F.col("nos")).alias("line_no"), m.alias("other_line")))
+    pairs = met.select("engine", "page_id", "other", skip_distance(F.col("skips"), F.col("_s")).alias("distance"), F.explode(F.array_union(there, here)).alias("p"))
+    return pairs.select("engine", "page_id", "p.line_no", "other", "p.other_line", "distance")
 
 
 def tentative_markers(pairs: DataFrame, c: Config = Config()) -> DataFrame:
@@ -95,6 +97,25 @@ def _pairs(pages: list[Page], pairing: str):
     return [(pages[0], p) for p in pages[1:]] if pairing == "anchor" else list(combinations(pages, 2))
 
 
+def _best(a: Page, xs: list[int], b: Page, ys: list[int]) -> dict[int, int]:
+    """Line of a -> its most compatible line of b: nearest by path, then by line number, then the first."""
+    by: dict = {}
+    for m in ys:
+        by.setdefault(tuple(b.lines[m].path), []).append(m)
+    order: dict = {}  # path of a -> lines of b at the least path distance
+    out = {}
+    for n in xs:
+        path = tuple(a.lines[n].path)
+        if path not in order:
+            far = {p: path_distance(path, p) for p in by}
+            least = min(far.values())
+            order[path] = sorted(m for p, ms in by.items() if far[p] == least for m in ms)
+        ms = order[path]
+        i = bisect_left(ms, n)
+        out[n] = min(ms[max(0, i - 1) : i + 1], key=lambda m: (abs(n - m), m))
+    return out
+
+
 def marker_lines(pages: list[Page], c: Config = Config()) -> dict:
     """page id -> set of tentative marker lines."""
     votes: dict = {p.id: {} for p in pages}
@@ -110,18 +131,11 @@ def marker_lines(pages: list[Page], c: Config = Config()) -> dict:
             ys = index[b.id].get(key)
             if not ys:
                 continue
-            if max(len(xs), len(ys)) > c.hot_text:
-                agreed = list(zip(xs, ys))
-            else:
-                def rank(n, m):
-                    return path_distance(a.lines[n].path, b.lines[m].path), abs(n - m)
-
-                to = {n: min(ys, key=lambda m: (*rank(n, m), m)) for n in xs}
-                back = {m: min(xs, key=lambda n: (*rank(n, m), n)) for m in ys}
-                agreed = [(n, m) for n, m in to.items() if c.one_way or back[m] == n]
-            for n, m in agreed:
-                votes[a.id][n] = votes[a.id].get(n, 0) + 1
-                votes[b.id][m] = votes[b.id].get(m, 0) + 1
+            to, back = _best(a, xs, b, ys), _best(b, ys, a, xs)
+            for n, m in to.items():
+                if c.one_way or back[m] == n:
+                    votes[a.id][n] = votes[a.id].get(n, 0) + 1
+                    votes[b.id][m] = votes[b.id].get(m, 0) + 1
     return {p.id: {n for n, v in votes[p.id].items() if v >= c.min_pairs} for p in pages}
 
 

@@ -30,11 +30,16 @@ def _marker_similarity(p: Page, n: int | None, q: Page, m: int | None) -> float:
     return 1.0 if p.clean[n] == q.clean[m] else 0.25 if p.lines[n].attrs == q.lines[m].attrs and p.lines[n].type == q.lines[m].type else 0.0
 
 
+def _forests(page: Page, s: Section) -> set:
+    """The different forests of a section's records."""
+    return {page.features(r)[0] for r in s.records}
+
+
 def score(p: Page, s: Section, q: Page, t: Section, c: Config = Config()) -> float:
     """Likeness of two sections on two pages, 0 to 1: paths, markers and forests."""
     path = path_similarity(p.tree.path(p.subtree(s.lo, s.hi)), q.tree.path(q.subtree(t.lo, t.hi)))
     left, right = _marker_similarity(p, s.left, q, t.left), _marker_similarity(p, s.right, q, t.right)
-    forest = 1 - min(forest_distance(p.features(a)[0], q.features(b)[0], c.tree) for a in s.records[:2] for b in t.records[:2])
+    forest = 1 - min(forest_distance(a, b, c.tree) for a in _forests(p, s) for b in _forests(q, t))
     # the left marker names a section; the one on the right is often missing
     return c.match_weights[0] * path + c.match_weights[1] * (0.75 * left + 0.25 * right) + c.match_weights[2] * forest
 

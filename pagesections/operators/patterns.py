@@ -12,17 +12,23 @@ from .partition import split
 
 
 def repeated_patterns(page: Page) -> dict[tuple, list[int]]:
-    """Pattern of line types and positions -> lines where it ends, of patterns met often enough."""
+    """Pattern of line types and positions -> lines where it ends, of patterns met often enough, however long.
+
+    A pattern of k lines goes by the number of its first k - 1 and its last line, so a page costs its lines for each
+    length up to the longest that repeats."""
     c = page.config
     code = [(x.type, x.x) if c.pattern_key == "type_pos" else x.type for x in page.lines]
     out = {}
-    for k in range(1, c.max_pattern + 1):
+    prefix = [0] * len(code)
+    for k in range(1, len(code) + 1):
+        ids: dict = {}
+        prefix = [ids.setdefault((prefix[i], code[i + k - 1]), len(ids)) for i in range(len(code) - k + 1)]
         at = defaultdict(list)
-        for i in range(len(code) - k + 1):
-            got = at[tuple(code[i : i + k])]
+        for i, p in enumerate(prefix):
+            got = at[p]
             if not got or i + k - 1 >= got[-1] + k:
                 got.append(i + k - 1)
-        more = {p: ends for p, ends in at.items() if len(ends) >= c.min_repeats}
+        more = {tuple(code[ends[0] - k + 1 : ends[0] + 1]): ends for ends in at.values() if len(ends) >= c.min_repeats}
         if not more:
             break
         out |= more
@@ -189,7 +195,9 @@ def verified(page: Page, s: Section) -> bool:
 
 
 def best_per_area(page: Page, found: list[Section]) -> list[Section]:
-    """Of sections that overlap much, the best; in reading order.  Better: more cohesion, more lines, more records."""
+    """Of sections that overlap considerably (by more than ``overlap`` of the shorter one), the best; in reading order.
+    One that overlaps a better section less keeps the records outside it, if they are enough for a section.  Better:
+    more cohesion, more lines, more records."""
 
     def worth(s: Section):
         return (-round(page.cohesion(s.records), 9), -(s.hi - s.lo), -len(s.records), s.lo)
@@ -199,8 +207,14 @@ def best_per_area(page: Page, found: list[Section]) -> list[Section]:
         found = sorted(found, key=lambda s: (-(s.hi - s.lo + 1) * (0.2 + page.cohesion(s.records)), s.lo))[:1]
     out: list[Section] = []
     for s in found:
-        if all(min(s.hi, o.hi) < max(s.lo, o.lo) for o in out):
+        shared = [(o, min(s.hi, o.hi) - max(s.lo, o.lo) + 1) for o in out]
+        if any(n > page.config.overlap * min(s.hi - s.lo + 1, o.hi - o.lo + 1) for o, n in shared):
+            continue
+        free = [r for r in s.records if all(r[1] < o.lo or o.hi < r[0] for o, n in shared if n > 0)]
+        if len(free) == len(s.records):
             out.append(s)
+        elif len(free) >= page.config.min_repeats:
+            out.append(Section(free[0][0], free[-1][1], free, s.origin, s.left, s.right, s.seps))
     return sorted(out, key=lambda s: s.lo)
 
 

@@ -75,12 +75,8 @@ def trim_excess(page: Page, ps: Section, markers: set) -> set:
 def absorb_leftover(page: Page, lo: int, hi: int, overlap: list, side: int) -> tuple[list, tuple | None]:
     """Records that the lines lo to hi add to the overlap, taken from the end next to it; and what is left."""
     added, limit = [], page.limit(overlap)
-    longest = 3 * max(b - a + 1 for a, b in overlap)
     while lo <= hi:
-        if side > 0:
-            tries = [(lo, e) for e in range(lo, min(hi, lo + longest - 1) + 1)]
-        else:
-            tries = [(s, hi) for s in range(hi, max(lo, hi - longest + 1) - 1, -1)]
+        tries = [(lo, e) for e in range(lo, hi + 1)] if side > 0 else [(s, hi) for s in range(hi, lo - 1, -1)]
         best = min(tries, key=lambda r: (page.average(r, overlap), r[1] - r[0]))
         if page.average(best, overlap) > limit + 1e-12:
             return added, (lo, hi)

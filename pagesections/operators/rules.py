@@ -56,13 +56,16 @@ def build(group: list[tuple[Page, Section]], inner_texts=frozenset()) -> dict |
 # -- families ---------------------------------------------------------------------------------------------------------
 
 
-def _marks(rules: list[dict]) -> tuple[list, list] | None:
-    """Attributes that all left markers share and no record line has, and those of right markers that no record has."""
+def _marks(rules: list[dict], shared_rights: bool = False) -> tuple[list, list] | None:
+    """Attributes that all left markers share and no record line has, and those of right markers that no record has; by
+    ``shared_rights`` right markers, where there are any, must share theirs as well."""
     lefts = {tuple(a) for r in rules for a in r["left_attrs"]}
     inner = {tuple(a) for r in rules for a in r["record_attrs"]}
     rights = {tuple(a) for r in rules for a in r["right_attrs"]}
     if len(lefts) != 1 or lefts & inner or not next(iter(lefts)):
         return None
+    if shared_rights and rights and (len(rights) != 1 or rights & inner):
+        return None
     return list(next(iter(lefts))), [list(a) for a in sorted(rights - inner)]
 
 
@@ -70,13 +73,14 @@ def _tags(r: dict) -> tuple:
     return tuple(t for t, _, _ in r["pref"])
 
 
-def build_type1(rules: list[dict]) -> tuple[list[dict], list[dict]]:
+def build_type1(rules: list[dict], c: Config = Config()) -> tuple[list[dict], list[dict]]:
     """Families of rules with one prefix path and one separator set; and the rules that are in none."""
-    return _gather(rules, lambda r: (repr(r["pref"]), tuple(sorted(r["seps"]))), lambda rs: {"kind": 1, "pref": rs[0]["pref"], "spref": None})
+    return _gather(rules, c, lambda r: (repr(r["pref"]), tuple(sorted(r["seps"]))), lambda rs: {"kind": 1, "pref": rs[0]["pref"], "spref": None})
 
 
-def build_type2(rules: list[dict]) -> tuple[list[dict], list[dict]]:
-    """Families of rules whose prefix paths begin alike and end alike, with one separator set."""
+def build_type2(rules: list[dict], c: Config = Config()) -> tuple[list[dict], list[dict]]:
+    """Families of rules whose prefix paths begin alike and end alike, with one separator set; between the two the
+    paths differ, in the numbers of skipped siblings or in their tags."""
 
     def make(rs):
         paths = [[tuple(x) for x in r["pref"]] for r in rs]
@@ -87,21 +91,25 @@ def build_type2(rules: list[dict]) -> tuple[list[dict], list[dict]]:
             return None
         return {"kind": 2, "pref": [list(x) for x in paths[0][:a]], "spref": [list(x) for x in paths[0][len(paths[0]) - z :]] if z else []}
 
-    return _gather(rules, lambda r: (_tags(r), tuple(sorted(r["seps"]))), make)
+    families, rest = _gather(rules, c, lambda r: (_tags(r), tuple(sorted(r["seps"]))), make)
+    # what is left differs in its tags: members must begin alike beyond the body and end alike
+    ends = lambda r: (tuple(map(tuple, r["pref"][:3])), tuple(map(tuple, r["pref"][-1:])))
+    more, rest = _gather(rest, c, lambda r: (ends(r) if len(r["pref"]) > 3 else repr(r), tuple(sorted(r["seps"]))), lambda rs: make(rs) if len({_tags(r) for r in rs}) > 1 else None)
+    return families + more, rest
 
 
-def _gather(rules, key: Callable, make: Callable) -> tuple[list[dict], list[dict]]:
+def _gather(rules, c: Config, key: Callable, make: Callable) -> tuple[list[dict], list[dict]]:
     by: dict = {}
     for r in rules:
         by.setdefault(key(r), []).append(r)
     families, rest = [], []
     for _, rs in sorted(by.items(), key=lambda x: repr(x[0])):
-        marks = _marks(rs) if len(rs) > 1 else None
+        marks = _marks(rs, c.family_rights == "shared") if len(rs) > 1 else None
         made = make(rs) if marks else None
         if not made:
             rest += rs
             continue
-        families.append(made | {"tags": list(_tags(rs[0])), "seps": rs[0]["seps"], "left_attrs": marks[0], "right_attrs": marks[1], "members": [r["left"] for r in rs], "rights": sorted({t for r in rs for t in r["right"]}), "order": min(r["order"] for r in rs)})
+        families.append(made | {"tags": [list(t) for t in sorted({_tags(r) for r in rs})], "seps": rs[0]["seps"], "left_attrs": marks[0], "right_attrs": marks[1], "members": [r["left"] for r in rs], "rights": sorted({t for r in rs for t in r["right"]}), "order": min(r["order"] for r in rs)})
     return families, rest
 
 
@@ -109,14 +117,14 @@ BUILDERS: dict[str, Callable] = {"type1": build_type1, "type2": build_type2}
 
 
 def register(name: str, builder: Callable) -> None:
-    """Adds a family builder: rules -> (families, rules that are left)."""
+    """Adds a family builder: (rules, config) -> (families, rules that are left)."""
     BUILDERS[name] = builder
 
 
-def build_families(rules: list[dict]) -> tuple[list[dict], list[dict]]:
+def build_families(rules: list[dict], c: Config = Config()) -> tuple[list[dict], list[dict]]:
     families, rest = [], rules
     for builder in BUILDERS.values():
-        made, rest = builder(rest)
+        made, rest = builder(rest, c)
         families += made
     return families, rest
 
@@ -139,8 +147,13 @@ def cut(page: Page, lo: int, hi: int, top: int, seps: list[str]) -> list[tuple]:
 
 
 def _under(page: Page, lo: int, hi: int, pref: list, tags: list | None = None) -> tuple[int, int, int] | None:
-    """(first line, last line, node): the part of the span under a node the prefix path leads to."""
-    tags = tags or [t for t, _, _ in pref]
+    """(first line, last line, node): the part of the span under a node the prefix path leads to; a family may have
+    several paths, of which the one that leads somewhere first counts."""
+    found = [_at(page, lo, hi, t) for t in tags or [[t for t, _, _ in pref]]]
+    return min((x for x in found if x), key=lambda x: (x[0], -x[1]), default=None)
+
+
+def _at(page: Page, lo: int, hi: int, tags: list) -> tuple[int, int, int] | None:
     depth = len(tags) - 1
     for n in range(lo, hi + 1):
         leaf = page.lines[n].leaves[0]

@@ -18,20 +18,23 @@ from .registry import query
 PASSAGE_BYTES = 16 << 20
 CLEAN_SQL = "trim(regexp_replace(regexp_replace({}, '\\d+', '', 'g'), '\\s+', ' ', 'g'), ' ')"
 NAV_SQL = "array_to_string(regexp_extract_all(regexp_extract(html, '(?s)<nav[^>]*>(.*?)</nav>', 1), '<a[^>]*>([^<]*)</a>', 1), '|')"
-#: Texts between tags, in order, without scripts: a page's tokens without a renderer.
-TOKENS_SQL = f"""tk as (select page_id, {NAV_SQL} as engine, unnest(range(1, len(parts) + 1)) as n, unnest(parts) as part from
-    (select page_id, html, string_split_regex(regexp_replace(html, '(?s)<script.*?</script>|<!--.*?-->', '', 'g'), '<[^>]*>') as parts from pages where html is not null)),
-  ln as (select engine, page_id, row_number() over (partition by page_id order by n) - 1 as line_no, {CLEAN_SQL.format('part')} as clean from tk where trim(regexp_replace(part, '\\s+', ' ', 'g'), ' ') <> '')"""
+#: Texts between tags, in order, without scripts: a page's tokens without a renderer.  The path of a text is the tag
+#: before it, with how many tags and how many texts of that tag come before as skips.
+TOKENS_SQL = f"""tk as (select page_id, {NAV_SQL} as engine, unnest(range(0, len(parts))) as n, unnest(parts) as part, unnest(list_prepend('', tags)) as tag from
+    (select page_id, html, string_split_regex(h, '<[^>]*>') as parts, regexp_extract_all(h, '<[^>]*>') as tags from (select *, regexp_replace(html, '(?s)<script.*?</script>|<!--.*?-->', '', 'g') as h from pages where html is not null))),
+  ln as (select engine, page_id, n, row_number() over (partition by page_id order by n) - 1 as line_no, {CLEAN_SQL.format('part')} as clean, sig, row_number() over (partition by page_id, sig order by n) as q, dense_rank() over (partition by engine order by page_id) as pn
+    from (select *, lower(regexp_extract(tag, '^</?([a-zA-Z0-9]+)', 1)) as sig from tk) where trim(regexp_replace(part, '\\s+', ' ', 'g'), ' ') <> '')"""
 
 
 def token_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     """engine, page_id, line_no, clean, c_sig, skips of the texts between a page's tags."""
-    p = T.load(spark, sf_dir, "pages").where("html is not null")
-    parts = F.split(F.regexp_replace("html", r"(?s)<script.*?</script>|<!--.*?-->", ""), "<[^>]*>")
-    t = p.select("page_id", T.nav_text(F.col("html")).alias("engine"), F.posexplode(parts).alias("n", "part"))
-    t = t.where(F.trim(F.regexp_replace("part", r"\s+", " ")) != "")
+    p = T.load(spark, sf_dir, "pages").where("html is not null").withColumn("h", F.regexp_replace("html", r"(?s)<script.*?</script>|<!--.*?-->", ""))
+    tags = F.concat(F.array(F.lit("")), F.regexp_extract_all("h", F.lit("<[^>]*>"), 0))
+    t = p.select("page_id", T.nav_text(F.col("html")).alias("engine"), F.posexplode(F.arrays_zip(F.split("h", "<[^>]*>").alias("part"), tags.alias("tag"))).alias("n", "x"))
+    t = t.select("page_id", "engine", "n", F.col("x.part").alias("part"), F.lower(F.regexp_extract("x.tag", "^</?([a-zA-Z0-9]+)", 1)).alias("c_sig")).where(F.trim(F.regexp_replace("part", r"\s+", " ")) != "")
     w = W.partitionBy("page_id").orderBy("n")
-    return t.select("engine", "page_id", (F.row_number().over(w) - 1).alias("line_no"), M.clean_col(F.col("part")).alias("clean"), F.lit("").alias("c_sig"), F.array().cast("array<int>").alias("skips"))
+    q = F.row_number().over(W.partitionBy("page_id", "c_sig").orderBy("n"))
+    return t.select("engine", "page_id", (F.row_number().over(w) - 1).alias("line_no"), M.clean_col(F.col("part")).alias("clean"), "c_sig", F.array(F.col("n"), q).alias("skips"))
 
 
 @query("q_clean_lines", f"""
@@ -86,11 +89,12 @@ def _markers(lines: DataFrame, c: Config = Config()) -> DataFrame:
 
 
 MARKER_SQL = f"""with {TOKENS_SQL},
-  t as (select *, count(*) over (partition by engine, clean, page_id) as cnt, row_number() over (partition by engine, clean, page_id order by line_no) as i from ln where clean <> ''),
-  pr as (select a.engine, a.page_id as pa, a.line_no as la, b.page_id as pb, b.line_no as lb from t a join t b on a.engine = b.engine and a.clean = b.clean and a.page_id < b.page_id where (a.cnt <= 50 and b.cnt <= 50) or a.i = b.i),
-  rk as (select *, row_number() over (partition by engine, pa, pb, la order by abs(la - lb), lb) as ra, row_number() over (partition by engine, pa, pb, lb order by abs(la - lb), la) as rb from pr),
+  pr as (select a.engine, a.page_id as pa, a.line_no as la, b.page_id as pb, b.line_no as lb, (abs(a.n - b.n) + abs(a.q - b.q)) / cast(greatest(a.n + a.q, b.n + b.q) as double) as d
+    from ln a join ln b on a.engine = b.engine and a.clean = b.clean and a.sig = b.sig and a.page_id < b.page_id where a.clean <> ''),
+  rk as (select *, row_number() over (partition by engine, pa, pb, la order by d, abs(la - lb), lb) as ra, row_number() over (partition by engine, pa, pb, lb order by d, abs(la - lb), la) as rb from pr),
   best as (select * from rk where ra = 1 and rb = 1),
   mk as (select engine, page_id, line_no, count(*) as votes from (select engine, pa as page_id, la as line_no from best union all select engine, pb, lb from best) group by 1, 2, 3)"""
+RING_SQL = MARKER_SQL.replace("where a.clean <> ''", "where a.clean <> '' and b.pn = a.pn + 1")
 
 
 @query("q_marker_lines", f"{MARKER_SQL} select page_id, cast(line_no as int) as line_no, votes from mk")
@@ -98,20 +102,24 @@ def q_marker_lines(spark, sf_dir):
     return _markers(token_lines(spark, sf_dir)).select("page_id", "line_no", "votes")
 
 
-@query("q_one_way_markers", f"""{MARKER_SQL.replace('ra = 1 and rb = 1', 'ra = 1')} select page_id, cast(line_no as int) as line_no, votes from mk""")
+@query("q_one_way_markers", f"""{RING_SQL.replace('ra = 1 and rb = 1', 'ra = 1')} select page_id, cast(line_no as int) as line_no, votes from mk""")
 def q_one_way_markers(spark, sf_dir):
-    c = Config(one_way=True)
+    """One-directional best lines, each page against the next."""
+    c = Config(one_way=True, pairing="ring")
     return _markers(token_lines(spark, sf_dir), c).select("page_id", "line_no", "votes")
 
 
-@query("q_segments", f"""{MARKER_SQL},
+@query("q_segments", f"""{RING_SQL},
   s as (select ln.engine, ln.page_id, ln.line_no, mk.line_no is not null as is_marker from ln left join mk on ln.page_id = mk.page_id and ln.line_no = mk.line_no and ln.engine = mk.engine),
   tn as (select *, coalesce(cast(is_marker <> lag(is_marker) over (partition by engine, page_id order by line_no) as int), 1) as turn from s),
-  sg as (select *, sum(turn) over (partition by engine, page_id order by line_no) as segment from tn)
-select page_id, is_marker, cast(min(line_no) as int) as lo, cast(max(line_no) as int) as hi, count(*) as n_lines from sg group by engine, page_id, segment, is_marker""")
+  sg as (select *, sum(turn) over (partition by engine, page_id order by line_no) as segment from tn),
+  rn as (select engine, page_id, segment, is_marker, cast(min(line_no) as int) as lo, cast(max(line_no) as int) as hi, count(*) as n_lines from sg group by 1, 2, 3, 4)
+select page_id, is_marker, lo, hi, n_lines, lag(hi) over (partition by engine, page_id order by segment) as lbm, lead(lo) over (partition by engine, page_id order by segment) as rbm from rn""")
 def q_segments(spark, sf_dir):
+    """Runs of marker and of other lines with the lines next to them; each page is compared with the next, so the work
+    follows the number of pages."""
     lines = token_lines(spark, sf_dir)
-    return M.segments(lines, _markers(lines)).select("page_id", "is_marker", "lo", "hi", "n_lines")
+    return M.segments(lines, _markers(lines, Config(pairing="ring"))).select("page_id", "is_marker", "lo", "hi", "n_lines", "lbm", "rbm")
 
 
 @query("q_page_pairs", f"""
