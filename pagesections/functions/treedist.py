@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections import Counter
 from functools import lru_cache
 
 
@@ -85,8 +86,9 @@ def edit_distance(a, b, substitute=None) -> float:
     return row[-1]
 
 
+@lru_cache(maxsize=200_000)
 def tree_lower_bound(a: tuple, b: tuple) -> float:
-    """Never above the ordered tree distance: the edit distance of the preorder tags."""
+    """Never above the tree distance of either variant: the edit distance of the preorder tags."""
     return min(1.0, edit_distance(preorder(a), preorder(b)) / max(tree_size(a), tree_size(b)))
 
 
@@ -95,8 +97,34 @@ def tree_distance(a: tuple, b: tuple, variant: str = "ordered") -> float:
     return min(1.0, edits / max(tree_size(a), tree_size(b)))
 
 
+#: What this process has done: forests compared, and pairs of trees in them whose distance was computed or spared.
+COST: Counter = Counter()
+
+
+def reset_cost() -> None:
+    """Forgets counts and remembered distances, so that what is counted next doesn't depend on what came before."""
+    COST.clear()
+    for f in (ordered_edits, topdown_edits, tree_lower_bound, forest_distance):
+        f.cache_clear()
+
+
 @lru_cache(maxsize=200_000)
 def forest_distance(f: tuple, g: tuple, variant: str = "ordered") -> float:
+    """Edit distance of two lists of trees over the longer one.  A pair of trees is not compared where its lower bound
+    says that it cannot be on a cheapest way."""
     if f == g:
         return 0.0
-    return edit_distance(f, g, lambda x, y: tree_distance(x, y, variant)) / max(len(f), len(g))
+    COST["forests"] += 1
+    row = list(range(len(g) + 1))
+    for i, x in enumerate(f, 1):
+        new = [i]
+        for j, y in enumerate(g, 1):
+            edge = min(row[j], new[j - 1]) + 1
+            if row[j - 1] + (0.0 if x == y else tree_lower_bound(x, y)) < edge:
+                COST["trees"] += x != y
+                edge = min(edge, row[j - 1] + tree_distance(x, y, variant))
+            else:
+                COST["spared"] += 1
+            new.append(edge)
+        row = new
+    return row[-1] / max(len(f), len(g))

@@ -18,6 +18,6 @@ def oracle_sql() -> dict:
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Models of eight engines from their sample pages, used on their other pages."""
-    pages = workloads.gallery(spark, sf_dir, 8).withColumn("engine", F.col("engine").cast("string"))
+    """Models of all engines from their sample pages, used on their other pages."""
+    pages = workloads.gallery(spark, sf_dir).withColumn("engine", F.col("engine").cast("string"))
     return pipeline.extract(pages.where("split = 'test'"), pipeline.induce(pages.where("split = 'sample'")))

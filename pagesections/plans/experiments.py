@@ -130,14 +130,24 @@ def wl_timing(spark, sf_dir):
     return spark.createDataFrame([(k, m, s, int(n)) for k, m, s in rows], "step string, items long, seconds_each double, records long")
 
 
+def gold_spans(spark: SparkSession, sf_dir: str, p: DataFrame) -> DataFrame:
+    """engine, page_id, section_ix, lo, hi: the lines of every true section, found by its records' titles."""
+    gold = W.gold_records(spark, sf_dir).select(F.col("engine").cast("string").alias("engine"), (F.col("engine") * W.QUERIES + F.col("query")).cast("long").alias("page_id"), "section_ix", F.col("title").alias("text"))
+    lines = P.render_lines(p).select("engine", "page_id", "line_no", "text")
+    each = F.when(F.col("engine").cast("int") % 5 == 0, 3).otherwise(2)  # lines a record: title, text and some a price
+    return gold.join(lines, ["engine", "page_id", "text"]).groupBy("engine", "page_id", "section_ix").agg(F.min("line_no").alias("lo"), (F.max("line_no") + F.max(each) - 1).alias("hi"))
+
+
 @query("wl_marker_share")
 def wl_marker_share(spark, sf_dir):
-    """Share of the sample pages' sections with a marker on the left, and on both sides."""
-    p = pages(spark, sf_dir).where("split = 'sample'")
-    s = P.stage_sections(p).groupBy("engine", "page_id", "section_no").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    """Share of the true sections, over all pages, that have a marker right before and right after their records."""
+    p = kept(pages(spark, sf_dir))
     m = P.stage_sections(p, stage="markers").select("engine", "page_id", F.col("lo").alias("m_lo"), F.col("hi").alias("m_hi"))
-    x = s.join(m, ["engine", "page_id"]).where("lo >= m_lo and hi <= m_hi")
-    return x.agg(F.count("*").alias("sections"), F.round(100 * F.avg((F.col("lo") == F.col("m_lo")).cast("int")), 4).alias("left_share"), F.round(100 * F.avg(((F.col("lo") == F.col("m_lo")) & (F.col("hi") == F.col("m_hi"))).cast("int")), 4).alias("both_share"))
+    x = gold_spans(spark, sf_dir, p).join(m, ["engine", "page_id"], "left")
+    x = x.groupBy("engine", "page_id", "section_ix").agg(F.coalesce(F.bool_or(F.col("lo") == F.col("m_lo")), F.lit(False)).alias("left"), F.coalesce(F.bool_or(F.col("hi") == F.col("m_hi")), F.lit(False)).alias("right"))
+    share = lambda c: F.round(100 * F.avg(c.cast("int")), 4)
+    left, right = F.col("left"), F.col("right")
+    return x.agg(F.count("*").alias("sections"), share(left).alias("left_share"), share(right).alias("right_share"), share(left | right).alias("explicit_share"), share(left & right).alias("both_share"))
 
 
 GOLD_SQL = """ty as (select p_type, row_number() over (order by p_type) - 1 as t from (select distinct p_type from part)),
@@ -173,8 +183,36 @@ def wl_multi_share(spark, sf_dir):
 @query("q_t1_actual", f"""with {GOLD_SQL}, c as (select distinct engine, query, section_ix from g)
 select case when query < 5 then 'sample' else 'test' end as split, count(*) as actual from c group by 1 union all select 'Total', count(*) from c""")
 def q_t1_actual(spark, sf_dir):
-    """The true side of the section table, from the extraction's own scorer."""
-    return wl_t1_all(spark, sf_dir).select("split", "actual")
+    """The true side of the section table."""
+    g = W.gold_sections(spark, sf_dir).withColumn("split", split_of()).rollup("split").agg(F.count("*").alias("actual"), F.grouping("split").alias("_g"))
+    return g.select(F.when(F.col("_g") == 1, "Total").otherwise(F.col("split")).alias("split"), "actual")
+
+
+def gold_found(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every true record with the extracted section that has it, content and all; null where none has."""
+    x = extracted(spark, sf_dir).select("engine", "query", "content", "section_no", "label").dropDuplicates(["engine", "query", "content"])
+    return W.gold_records(spark, sf_dir).join(x, ["engine", "query", "content"], "left")
+
+
+@query("q_gold_sections_found", f"""with {GOLD_SQL}
+select cast(engine as int) as engine, cast(query as int) as query, cast(section_ix as int) as section_ix, count(*) as n_records, true as found, true as kept_together, header as label from g group by engine, query, section_ix, header""")
+def q_gold_sections_found(spark, sf_dir):
+    """Every true section against what is extracted: whether more than the partial share of its records is there, all of
+    them in one section, and the header that names it where it has one.  The SQL knows the truth alone."""
+    m = gold_found(spark, sf_dir).join(W.gold_sections(spark, sf_dir).select("engine", "query", "section_ix", "header"), ["engine", "query", "section_ix"])
+    s = m.groupBy("engine", "query", "section_ix", "header").agg(F.count("*").alias("n_records"), (F.count("section_no") > Config().partial * F.count("*")).alias("found"), (F.countDistinct("section_no") == 1).alias("kept_together"), F.max("label").alias("label"))
+    return s.select("engine", "query", "section_ix", "n_records", "found", "kept_together", F.when(F.col("header").isNotNull(), F.col("label")).alias("label"))
+
+
+@query("q_gold_records_found", f"""with {GOLD_SQL}
+select cast(engine as int) as engine, case when query < 5 then 'sample' else 'test' end as split, count(*) as actual, true as recalled, true as precise from g group by 1, 2""")
+def q_gold_records_found(spark, sf_dir):
+    """Of every engine and split: true records, and whether at least 90 % of them are extracted and at least 90 % of what
+    is extracted is true.  The SQL knows the truth alone."""
+    x = extracted(spark, sf_dir).select("engine", "query", "content").distinct().withColumn("x", F.lit(1))
+    g = W.gold_records(spark, sf_dir).select("engine", "query", "content").withColumn("g", F.lit(1))
+    t = g.join(x, ["engine", "query", "content"], "full_outer").withColumn("split", split_of()).groupBy("engine", "split").agg(F.sum("g").alias("actual"), F.sum("x").alias("got"), F.sum(F.col("g") * F.col("x")).alias("both"))
+    return t.select("engine", "split", "actual", (F.col("both") >= 0.9 * F.col("actual")).alias("recalled"), (F.col("both") >= 0.9 * F.col("got")).alias("precise"))
 
 
 #: The counts a published evaluation reports (split, actual, extracted, perfect, partial).
@@ -227,6 +265,9 @@ def _stage(name: str, stage: str) -> None:
         return P.stage_sections(pages(spark, sf_dir).where("split = 'sample'"), stage=stage)
 
 
+#: Queries whose SQL holds where sections have several records, as they have from sf0.01 on.
+NEEDS_RECORDS = {"q_gold_sections_found", "q_gold_records_found"}
+
 _stage("q_pattern_sections", "patterns")
 _stage("q_marker_sections", "markers")
 _stage("q_final_sections", "final")

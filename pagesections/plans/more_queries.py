@@ -9,9 +9,11 @@ from ..config import Config
 from ..functions import distances as D
 from ..functions import paths as P
 from ..functions import tree_columns as TC
+from ..functions import treedist
+from ..operators import induce, partition, patterns
 from ..operators import markers as M
-from ..operators import partition, patterns
 from ..operators.page import Page
+from ..sources.pagesource import read_html
 from ..sources.scratch import new_path
 from ..sources.tables import load
 from . import experiments as X
@@ -35,6 +37,36 @@ def q_tree_distance(spark, sf_dir):
     return a.join(b, "n_regionkey").withColumn("d", d).select("a", "b", F.round("d", 6).alias("distance"), (low <= F.col("d") + 1e-9).alias("bound_holds"))
 
 
+def _shelf(rows, each):
+    """A list of ``rows`` lists of ``each`` items."""
+    return F.concat(F.lit('["ul"'), F.repeat(F.concat(F.lit(',["li"'), F.repeat(F.lit(',["b"]'), each), F.lit("]")), rows), F.lit("]"))
+
+
+@query("q_deep_trees", """
+with t as (select n_nationkey as k, n_regionkey as r, cast(n_nationkey % 6 + 1 as int) as rows, cast(n_regionkey % 4 + 1 as int) as each from nation)
+select a.k as a, b.k as b, round(abs(a.rows - b.rows) * (a.each + 1) / cast(greatest(a.rows, b.rows) * (a.each + 1) + 1 as double), 6) as ordered,
+ round(abs(a.rows - b.rows) * (a.each + 1) / cast(greatest(a.rows, b.rows) * (a.each + 1) + 1 as double), 6) as topdown from t a join t b on a.r = b.r""")
+def q_deep_trees(spark, sf_dir):
+    """Lists of lists that differ in whole lists, where both variants of the tree distance are what is too many."""
+    n = load(spark, sf_dir, "nation").select("n_regionkey", F.col("n_nationkey").alias("k"), _shelf((F.col("n_nationkey") % 6 + 1).cast("int"), (F.col("n_regionkey") % 4 + 1).cast("int")).alias("t"))
+    b = n.select("n_regionkey", F.col("k").alias("b"), F.col("t").alias("u"))
+    d = lambda v: F.round(TC.tree_distance_col(F.col("t"), F.col("u"), v), 6).alias(v)
+    return n.withColumnRenamed("k", "a").join(b, "n_regionkey").select("a", "b", d("ordered"), d("topdown"))
+
+
+@query("q_record_distance", f"""with {kernels.LINE_SQL}
+select a.ok, a.i, round(0.2 * abs(a.i - b.i) / cast(greatest(a.i, b.i) + 1 as double) + 0.2 * (case when a.t = b.t then 0 else 1 end) + 0.2 * ({kernels.POS_SQL})
+ + 0.2 * (case when least(a.f, a.s) = least(b.f, b.s) and greatest(a.f, a.s) = greatest(b.f, b.s) then 0 else 1 end), 6) as distance
+from l a join l b on a.ok = b.ok and b.i = a.i + 1""")
+def q_record_distance(spark, sf_dir):
+    """Neighbouring order lines as records of one line, whose tree is a list as long as the line's number: all five terms."""
+    w = W.partitionBy("ok").orderBy("i")
+    x = kernels.lines(spark, sf_dir).select("ok", "i", F.array("line").alias("a"), F.concat(F.lit("["), _star(F.col("i")), F.lit("]")).alias("f"))
+    x = x.withColumn("b", F.lead("a").over(w)).withColumn("g", F.lead("f").over(w)).where("b is not null")
+    d = D.record_distance_col(F.col("a"), F.col("b"), forest=TC.forest_distance_col(F.col("f"), F.col("g")))
+    return x.select("ok", "i", F.round(d, 6).alias("distance"))
+
+
 @query("q_forest_distance", """
 select n_nationkey, case when greatest(n_nationkey % 4, n_regionkey) = 0 then 0.0 else round(abs(n_nationkey % 4 - n_regionkey) / cast(greatest(n_nationkey % 4, n_regionkey) as double), 6) end as distance from nation""")
 def q_forest_distance(spark, sf_dir):
@@ -124,6 +156,30 @@ def q_sinks(spark, sf_dir):
     return out
 
 
+SOURCES = ("json", "text", "html files")
+
+
+@query("q_sources", " union all ".join(f"select '{x}' as source, count(*) as n, sum(strlen(html)) as bytes, count(distinct html) as pages from pages where html is not null" for x in SOURCES))
+def q_sources(spark, sf_dir):
+    """Pages as JSON, as one text separated by zero bytes, and as an archive of html files, each read back by its source."""
+    p = load(spark, sf_dir, "pages").where("html is not null").select("page_id", "html")
+    at = {k: new_path(spark, k.replace(" ", "-")) for k in SOURCES}
+    p.write.json(at["json"])
+    end = p.select("html").write.option("lineSep", "\0")
+    end.text(at["text"])
+    end.option("maxRecordsPerFile", 1).text(at["html files"])
+    back = {
+        "json": spark.read.schema(p.schema).json(at["json"]).select("html"),
+        "text": spark.read.option("lineSep", "\0").text(at["text"]).select(F.col("value").alias("html")),
+        "html files": read_html(spark, at["html files"], "part-*").select(F.rtrim("html", F.lit("\0")).alias("html")),
+    }
+    out = None
+    for k, d in back.items():
+        d = d.agg(F.count("*").alias("n"), F.sum(F.octet_length("html")).alias("bytes"), F.countDistinct("html").alias("pages")).select(F.lit(k).alias("source"), "n", "bytes", "pages")
+        out = d if out is None else out.unionByName(d)
+    return out
+
+
 @query("bl_brute_force")
 def bl_brute_force(spark, sf_dir):
     """Sections of up to ten lines on sample pages: how often the chosen partition is as cohesive as the best of all."""
@@ -157,6 +213,8 @@ _variant("v_topdown_trees", tree="topdown")
 _variant("v_graded_attrs", attr_graded=True)
 _variant("v_keep_cliques", clique_overlap="keep")
 _variant("v_strict_partial", partial_rule="strict")
+_variant("v_join_across", join_across_markers=True)
+_variant("v_shared_rights", family_rights="shared")
 
 
 @query("wl_parameter_w")
@@ -171,12 +229,24 @@ def wl_parameter_w(spark, sf_dir):
 
 @query("wl_cost")
 def wl_cost(spark, sf_dir):
-    """Candidate line pairs, mutual matches, section matches and cliques over the sample pages."""
+    """Candidate line pairs, mutual matches, record pairs compared and tree distances computed or spared by their lower
+    bound, section matches and cliques over the sample pages."""
     p = X.pages(spark, sf_dir).where("split = 'sample'")
     pairs = M.match_pairs(pipeline.render_lines(p))
     marks = M.tentative_markers(pairs)
     m = pipeline.induce(p).agg(F.sum("edges").alias("edges"), F.sum("cliques").alias("cliques"), F.sum("n_rules").alias("rules"), F.sum("n_families").alias("families"))
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        treedist.reset_cost()
+        ps = [Page(r.page_id, r.html, list(r.query_terms)) for r in pdf.sort_values("page_id").itertuples()]
+        induce.induce_pages(ps)
+        return pd.DataFrame([(sum(len(q._near) for q in ps), sum(len(q._inter) for q in ps), *(treedist.COST[k] for k in ("forests", "trees", "spared")))], columns=["record_pairs", "partitions", "forests", "trees", "spared"])
+
+    names = ["record_pairs", "partitions", "forests", "trees", "spared"]
+    work = pipeline.by_engine(p).groupBy("engine").applyInPandas(run, ", ".join(f"{n} long" for n in names)).agg(*[F.sum(n).alias(n) for n in names])
     a = pairs.agg(F.count("*").alias("candidate_pairs"))
     b = marks.agg(F.count("*").alias("marker_lines"), F.sum("votes").alias("votes"))
-    rows = a.unionByName(b, allowMissingColumns=True).unionByName(m, allowMissingColumns=True)
+    rows = a
+    for more in (b, m, work):
+        rows = rows.unionByName(more, allowMissingColumns=True)
     return rows.agg(*[F.max(x).alias(x) for x in rows.columns])

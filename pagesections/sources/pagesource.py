@@ -50,7 +50,7 @@ def register(spark: SparkSession) -> None:
     spark.dataSource.register(PageSource)
 
 
-def read_html(spark: SparkSession, folder: str) -> DataFrame:
+def read_html(spark: SparkSession, folder: str, names: str = "*.htm*") -> DataFrame:
     """The same rows from any file system that Spark reads."""
-    f = spark.read.format("binaryFile").option("pathGlobFilter", "*.htm*").load(folder)
+    f = spark.read.format("binaryFile").option("pathGlobFilter", names).load(folder)
     return f.select(F.element_at(F.split("path", "/"), -1).alias("name"), F.decode("content", "UTF-8").alias("html"))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import datetime
+
 from pyspark.sql import functions as F
 
 from ..plans import experiments as X
@@ -45,10 +47,16 @@ def q_stream_interval_join(spark, sf_dir):
     return S.run_available(S.interval_join(e("click"), e("purchase"), late="3650 days"), "interval")
 
 
-@query("q_stream_sessions")
+@query("q_stream_sessions", """
+with t as (select *, case when ts - lag(ts) over (partition by user_id order by ts, event_id) < interval 30 minute then 0 else 1 end as turn from events),
+ s as (select *, sum(turn) over (partition by user_id order by ts, event_id rows unbounded preceding) as session from t)
+select user_id, min(ts) as first_ts, count(*) as n from s group by user_id, session""")
 def q_stream_sessions(spark, sf_dir):
-    """Closed sessions; those the watermark hasn't passed stay in the state."""
-    return S.run_available(S.sessions(S.table_stream(spark, sf_dir, "events")), "sessions")
+    """All sessions: a closing row after the last event ends those that are open."""
+    e = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    at = S.closed(new_path(spark, "events"), e, after="3660 days")  # beyond any lateness
+    rows = S.stream_of(spark, f"{at}/*", e.schema, 1000)  # files come in the order they were written in
+    return S.run_available(S.sessions(rows, late="3650 days"), "sessions").where("user_id is not null")
 
 
 @query("wl_stream_pages")
@@ -63,7 +71,8 @@ def wl_stream_pages(spark, sf_dir):
     return out.select("engine", "page_id", "section_no", "record_no", "title")
 
 
-@query("q_stream_drift")
+@query("q_stream_drift", f"""with {X.GOLD_SQL}, c as (select distinct engine, query from g)
+select cast(e.engine as varchar) as engine, (10 - count(c.query)) / 10.0 as empty_share, cast(10 as bigint) as pages from e left join c on c.engine = e.engine group by e.engine""")
 def q_stream_drift(spark, sf_dir):
     """Share of each engine's pages without a section, kept as state."""
     g = W.gold_sections(spark, sf_dir).groupBy("engine", "query").agg(F.count("*").alias("n_sections"))
@@ -79,7 +88,7 @@ def q_stream_drift(spark, sf_dir):
     return spark.read.parquet(out).groupBy("engine").agg(F.max_by("empty_share", "pages").alias("empty_share"), F.max("pages").alias("pages"))
 
 
-@query("q_stream_samples")
+@query("q_stream_samples", "select cast(e.range as varchar) as engine, 10 * e.range + q.range as page_id from range(119) e, range(5) q")
 def q_stream_samples(spark, sf_dir):
     """The first five pages of each engine, by state."""
     at = new_path(spark, "pages")
@@ -92,13 +101,23 @@ def q_stream_samples(spark, sf_dir):
         spark.conf.set(PROVIDER, before)
 
 
-@query("q_stream_late")
+HALF_SQL = "min_hour + interval 1 hour * (date_diff('hour', min_hour, max_hour) // 2)"
+
+
+@query("q_stream_late", f"""
+with b as (select date_trunc('hour', min(ts)) as min_hour, date_trunc('hour', max(ts)) as max_hour, max(ts) filter (event_id % 2 = 0) as last, count(*) as n from events),
+h as (select date_trunc('hour', ts) as hour, event_type, last from events, b where ts < {HALF_SQL})
+select (select n from b) as rows_in, count(distinct (hour, event_type)) as dropped_groups from h where hour + interval 1 hour <= last - interval 10 minute""")
 def q_stream_late(spark, sf_dir):
-    """Hourly counts with a short watermark over files in reverse order of time: rows in, and rows dropped as late."""
+    """Hourly counts with a short watermark, the later half of all events (in two files) before the earlier: rows in, and
+    counts of an hour and type dropped as late.  A batch drops what is late by the watermark of the batch before last."""
     e = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    lo, hi = e.agg(F.date_trunc("hour", F.min("ts")), F.date_trunc("hour", F.max("ts"))).first()
+    half = lo + (hi - lo) // datetime.timedelta(hours=1) // 2 * datetime.timedelta(hours=1)
     at, state = new_path(spark, "late"), new_path(spark, "late-state")
-    e.where("event_type = 'purchase'").coalesce(1).write.parquet(at)
-    e.where("event_type = 'click'").coalesce(1).write.mode("append").parquet(at)
+    for odd in (0, 1):
+        e.where((F.col("ts") >= F.lit(half)) & (F.col("event_id") % 2 == odd)).coalesce(1).write.mode("append").parquet(at)  # one file a batch is the point
+    e.where(F.col("ts") < F.lit(half)).coalesce(1).write.mode("append").parquet(at)
     q = S.windowed_counts(S.stream_of(spark, at, e.schema, 1), "10 minutes").writeStream.format("noop").outputMode("append").option("checkpointLocation", state).trigger(availableNow=True).start()
     q.awaitTermination()
     seen = [p for p in q.recentProgress]

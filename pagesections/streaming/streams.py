@@ -56,6 +56,16 @@ def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "10 minutes
     return s.select("user_id", F.col("w.start").cast("timestamp_ntz").alias("first_ts"), "n")
 
 
+def closed(path: str, events: DataFrame, column: str = "ts", after: str = "2 days") -> str:
+    """Writes ``events`` under path and, as a later file, one row of nulls at a time after all: read in order, it moves the
+    watermark past everything, so that no window or session stays open.  Leave rows with a null key out of the result."""
+    first = f"{path}/a"
+    events.write.parquet(first)
+    end = events.agg((F.max(column) + F.expr(f"interval {after}")).alias(column))
+    end.select(*[F.col(column) if c == column else F.lit(None).cast(t).alias(c) for c, t in events.dtypes]).write.parquet(f"{path}/b")
+    return path
+
+
 def distinct_events(events: DataFrame, late: str = "10 minutes") -> DataFrame:
     return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
@@ -118,10 +128,29 @@ def first_pages(pages: DataFrame, n: int = 5) -> DataFrame:
     return pages.select("engine", "page_id").groupBy("engine").transformWithStateInPandas(Sampler(n), "engine string, page_id long", "append", "none")
 
 
-def upsert_models(path: str) -> Callable[[DataFrame, int], None]:
-    """A foreachBatch sink that keeps the newest model of each engine, one version a batch under path/v=N."""
+def _versions(spark: SparkSession, path: str) -> list[int]:
+    """Numbers of the whole versions under path."""
+    jvm = spark._jvm
+    at = jvm.org.apache.hadoop.fs.Path(f"{path}/v=*/_SUCCESS")
+    found = at.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).globStatus(at)
+    return sorted(int(f.getPath().getParent().getName().removeprefix("v=")) for f in found or [])
+
+
+def latest_models(spark: SparkSession, path: str) -> DataFrame | None:
+    """The models of the newest whole version; none if there is none."""
+    have = _versions(spark, path)
+    return spark.read.parquet(f"{path}/v={have[-1]}") if have else None
+
+
+def upsert_models(path: str, order: str = "learnt_at") -> Callable[[DataFrame, int], None]:
+    """A foreachBatch sink that keeps the newest model of each engine, by the column ``order``: every batch makes a whole
+    version under path/v=N of it and the version before, so a batch that is run again gives the same."""
 
     def sink(batch: DataFrame, n: int) -> None:
-        batch.dropDuplicates(["engine"]).write.mode("overwrite").parquet(f"{path}/v={n}")
+        spark = batch.sparkSession
+        before = [v for v in _versions(spark, path) if v < n]
+        rows = batch.unionByName(spark.read.schema(batch.schema).parquet(f"{path}/v={before[-1]}")) if before else batch
+        new = F.max(F.struct(order, *[c for c in batch.columns if c != order])).alias("m")  # equal in order: the greater
+        rows.where("engine is not null").groupBy(F.col("engine").alias("_e")).agg(new).select("m.*").select(*batch.columns).write.mode("overwrite").parquet(f"{path}/v={n}")
 
     return sink
