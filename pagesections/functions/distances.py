@@ -138,12 +138,20 @@ def _longer(a: Column, b: Column) -> Column:
     return F.greatest(a["n"], b["n"])
 
 
+def _let(value: Column, body) -> Column:
+    """``body`` of a value that is computed once."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
+def _coded(xs: Column, values: Column) -> Column:
+    """An array as text: each value is the character of its place in ``values``."""
+    place = lambda v: F.lpad(F.hex(0x10000 + F.array_position(values, v)), 8, "0")
+    return F.decode(F.unhex(F.concat_ws("", F.transform(xs, place))), "UTF-32")
+
+
 def _sequence_distance(a: Column, b: Column, n: Column) -> Column:
     """Edit distance of two arrays over ``n``; each value of the two gets a character of its own."""
-    values = F.array_distinct(F.concat(a, b))
-    code = lambda v: F.decode(F.unhex(F.lpad(F.hex(0x4E00 + F.array_position(values, v)), 4, "0")), "UTF-16BE")
-    text = lambda xs: F.concat_ws("", F.transform(xs, code))
-    return F.levenshtein(text(a), text(b)) / n
+    return _let(F.array_distinct(F.concat(a, b)), lambda values: F.levenshtein(_coded(a, values), _coded(b, values))) / n
 
 
 def _types(a: Column, b: Column) -> Column:
@@ -176,10 +184,8 @@ def block_attr_distance(a: Column, b: Column) -> Column:
     return _sets(record_features(a), record_features(b))
 
 
-def features_distance(a: Column, b: Column, c: Config = Config(), forest: Column | None = None) -> Column:
-    """Record distance by record_features: a weighted sum; without a forest distance its weight goes to the other four in
-    proportion."""
-    parts = [_types(a, b), _shapes(a, b), line_pos_distance(a["left"], b["left"], c.k), _sets(a, b)]
+def _weighted(parts: list, c: Config, forest: Column | None) -> Column:
+    """The weighted sum of the parts; without a forest distance its weight goes to the other four in proportion."""
     weights = list(c.v[1:])
     if forest is None:
         weights = [w / sum(weights) for w in weights]
@@ -188,13 +194,28 @@ def features_distance(a: Column, b: Column, c: Config = Config(), forest: Column
     return sum((F.lit(w) * p for w, p in zip(weights[1:], parts[1:])), F.lit(weights[0]) * parts[0])
 
 
+def features_distance(a: Column, b: Column, c: Config = Config(), forest: Column | None = None) -> Column:
+    """Record distance by record_features."""
+    return _weighted([_types(a, b), _shapes(a, b), line_pos_distance(a["left"], b["left"], c.k), _sets(a, b)], c, forest)
+
+
 def record_distance_col(a: Column, b: Column, c: Config = Config(), forest: Column | None = None) -> Column:
     return features_distance(record_features(a), record_features(b), c, forest)
 
 
 def inter_features(features: Column, c: Config = Config()) -> Column:
-    """Mean distance over pairs of an array of record_features."""
-    return _pairs(features, lambda a, b: features_distance(a, b, c))
+    """Mean distance over pairs of an array of record_features.  Shapes and sets become texts by what the whole section
+    has, once a record, so that a pair is three native edit distances."""
+
+    def text(f, shapes, sets):
+        return F.struct(f["n"].alias("n"), f["types"].alias("types"), f["left"].alias("left"), _coded(f["shape"], shapes).alias("shape"), _coded(f["sets"], sets).alias("sets"))
+
+    def distance(a, b):
+        edits = lambda k: F.levenshtein(a[k], b[k]) / _longer(a, b)
+        return _weighted([edits("types"), edits("shape"), line_pos_distance(a["left"], b["left"], c.k), edits("sets")], c, None)
+
+    every = lambda k: F.array_distinct(F.flatten(F.transform(features, lambda f: f[k])))
+    return _let(every("shape"), lambda shapes: _let(every("sets"), lambda sets: _let(F.transform(features, lambda f: text(f, shapes, sets)), lambda xs: _pairs(xs, distance))))
 
 
 def inter_record_distance(records: Column, c: Config = Config()) -> Column:
