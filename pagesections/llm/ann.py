@@ -5,6 +5,10 @@ residuals; the squared norm of the sum is stored beside the codes.  A query's in
 lookup table, codes are scored by additions, and the best RERANK of them are scored exactly on the original vectors.
 Equal vectors are one entry of the index, so copies never crowd out other candidates.
 
+By default every code is scored for every query.  With ``probes`` the first codebook's words are cells: a code is in the
+cell of its first word, and a query scores the codes of the ``probes`` cells whose words it has the largest inner product
+with.  That pays where vectors cluster; on evenly spread ones half of the cells hold but 0.93 of the nearest.
+
 Defined cases: vectors that are null, empty, zero or hold a null or non-finite component take no part; so do vectors
 whose length is not the most frequent one (the greater, if two are); a repeated vec_id counts once for each of its different vectors; a null vec_id takes
 no part; fewer candidates than ``top`` give them all; an empty table gives no rows; other columns are not read.
@@ -20,10 +24,10 @@ from .common import look_up, table, written
 
 TOP = 20
 EVERY = 20
-BOOKS, WORDS, BEAM = 28, 256, 2
+BOOKS, WORDS, BEAM = 40, 256, 2
 #: Bound of the training sample.
 TRAIN_ROWS = 8192
-RERANK = 400
+RERANK = 250
 #: Entries of a code block, queries of a query block, and code blocks that one task scans for a query block.
 CODE_BLOCK, QUERY_BLOCK, SPAN = 16384, 384, 256
 
@@ -111,7 +115,7 @@ def classes(v: DataFrame, keep: int) -> DataFrame:
     return v.distinct().withColumn("place", F.row_number().over(w)).withColumn("cls", F.first("vec_id").over(w)).where(F.col("place") <= keep)
 
 
-def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, train_rows: int = TRAIN_ROWS) -> DataFrame:
+def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, train_rows: int = TRAIN_ROWS, probes: int | None = None) -> DataFrame:
     """query_id, rank, vec_id, score: of each row of ``vectors`` for which is_query holds, its ``top`` nearest others."""
     spark = vectors.sparkSession
     v = valid(vectors)
@@ -134,7 +138,11 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
             ids, x = (np.concatenate(c) for c in zip(*held))
             held.clear()
             codes, norms = encode(x, books)
-            return pa.RecordBatch.from_arrays([pa.array([c.tobytes()], pa.binary()) for c in (ids, codes, norms)], ["ids", "codes", "norms"])
+            cell = codes[:, 0].astype(np.int32) if probes else np.zeros(len(ids), np.int32)
+            order = np.argsort(cell, kind="stable")
+            cells, at = np.unique(cell[order], return_index=True)
+            parts = np.split(order, at[1:])
+            return pa.RecordBatch.from_arrays([pa.array(cells), *(pa.array([c[i].tobytes() for i in parts], pa.binary()) for c in (ids, codes, norms))], ["cell", "ids", "codes", "norms"])
 
         for b in batches:
             if b.num_rows:
@@ -145,7 +153,7 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
             yield block()
 
     blocks = max(1, -(-n // CODE_BLOCK))
-    coded = entries.repartition(blocks, "cls").mapInArrow(code, "ids binary, codes binary, norms binary")
+    coded = entries.repartition(blocks, "cls").mapInArrow(code, "cell int, ids binary, codes binary, norms binary")
     coded = coded.withColumn("_s", F.floor(F.spark_partition_id() / SPAN).cast("long"))
     # one entry a different query vector; the ids that ask with it are joined at the end
     asked = written(v.where(is_query).distinct().withColumnRenamed("vec_id", "query_id"), "asked")
@@ -156,12 +164,23 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
     groups = max(1, -(-nq // QUERY_BLOCK))
     qs = q.select(F.col("cls").alias("q"), "embedding", F.pmod(F.xxhash64("cls"), F.lit(groups)).alias("_q"))
 
+    def near_cells(batches):
+        for b in batches:
+            x = matrix(b, 1).astype(np.float32)
+            some = min(probes or 1, books.shape[1])
+            cells = np.argsort(-(x @ books[0].T), axis=1)[:, :some] if probes else np.zeros((len(x), 1), np.int64)
+            i = np.repeat(np.arange(len(x)), some)
+            rows = pa.RecordBatch.from_arrays(b.columns, b.schema.names).take(pa.array(i))
+            yield pa.RecordBatch.from_arrays([*rows.columns, pa.array(cells.ravel().astype(np.int32))], ["q", "embedding", "_q", "cell"])
+
+    qs = qs.mapInArrow(near_cells, "q long, embedding array<float>, _q long, cell int")
+
     def bundle(t: pa.Table) -> pa.Table:  # about QUERY_BLOCK rows each
-        return pa.table({"_q": t["_q"][:1], "qids": pa.array([t["q"].to_numpy().tobytes()], pa.binary()), "qvecs": pa.array([t["embedding"].combine_chunks().flatten().to_numpy(zero_copy_only=False).astype(np.float32).tobytes()], pa.binary())})
+        return pa.table({"_q": t["_q"][:1], "cell": t["cell"][:1], "qids": pa.array([t["q"].to_numpy().tobytes()], pa.binary()), "qvecs": pa.array([t["embedding"].combine_chunks().flatten().to_numpy(zero_copy_only=False).astype(np.float32).tobytes()], pa.binary())})
 
-    qblocks = qs.groupBy("_q").applyInArrow(bundle, "_q long, qids binary, qvecs binary")
-    meet = coded.withColumn("_q", F.explode(F.sequence(F.lit(0), F.lit(groups - 1)))).withColumn("_q", F.col("_q").cast("long")).join(qblocks, "_q")
-    meet = meet.repartition("_q", "_s").sortWithinPartitions("_q", "_s")
+    qblocks = qs.groupBy("_q", "cell").applyInArrow(bundle, "_q long, cell int, qids binary, qvecs binary")
+    meet = coded.withColumn("_q", F.explode(F.sequence(F.lit(0), F.lit(groups - 1)))).withColumn("_q", F.col("_q").cast("long")).join(qblocks, ["_q", "cell"])
+    meet = meet.repartition("_q", "cell", "_s").sortWithinPartitions("_q", "cell", "_s")
 
     def scan(batches):
         at, held, qids = None, None, None
@@ -171,8 +190,8 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
             return pa.RecordBatch.from_arrays([pa.array(np.repeat(qids, keep)), pa.array(held[0].ravel()), pa.array(held[1].ravel())], ["q", "cls", "adc"])
 
         for b in batches:  # sorted: the blocks of a key follow each other, and only its best so far are kept
-            for q, span, ids, codes, norms, asks, vecs in zip(*b.columns):
-                key = (q.as_py(), span.as_py())
+            for q, cell, span, ids, codes, norms, asks, vecs in zip(*b.columns):
+                key = (q.as_py(), cell.as_py(), span.as_py())
                 if key != at:
                     if at is not None:
                         yield out()
@@ -189,7 +208,7 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
             yield out()
 
     w = W.partitionBy("q").orderBy(F.desc("adc"), "cls")
-    found = meet.select("_q", "_s", "ids", "codes", "norms", "qids", "qvecs").mapInArrow(scan, "q long, cls long, adc float")
+    found = meet.select("_q", "cell", "_s", "ids", "codes", "norms", "qids", "qvecs").mapInArrow(scan, "q long, cls long, adc float")
     found = found.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= rerank).select("q", "cls")
     dot = F.aggregate(F.zip_with("a", "b", lambda x, y: x.cast("double") * y.cast("double")), F.lit(0.0).cast("double"), lambda s, x: s + x)
     # both vector sides have one row a key, so their partitions are even and are hashed instead of sorting the pairs

@@ -442,6 +442,24 @@ def test_ann_recall(spark, sf):
     assert all(abs(s - dict(want[q]).get(v, s)) < 1e-9 for q, g in got.items() for v, s in g)
 
 
+def test_ann_recall_where_reranking_is_a_small_part(spark):
+    sf = "/root/testdata/sf0.1"
+    rows = spark.read.parquet(f"{sf}/embeddings.parquet").orderBy("vec_id").collect()
+    x, ids = np.array([r.embedding for r in rows], np.float64), np.array([r.vec_id for r in rows])
+    want = brute(x, ids)
+    df = spark.read.parquet(f"{sf}/embeddings.parquet")
+
+    def recall(found):
+        got = {}
+        for r in found.collect():
+            got.setdefault(r.query_id, set()).add(r.vec_id)
+        return np.mean([len(got[q] & {v for v, _ in w}) / len(w) for q, w in want.items()])
+
+    assert 8 * ann.RERANK <= len(rows) and recall(ann.op7_ann(spark, sf)) >= 0.95
+    half, all_ = (recall(ann.search(df, F.col("vec_id") % 20 == 0, probes=p)) for p in (128, 256))
+    assert 0.8 <= half <= all_ and all_ >= 0.95
+
+
 def test_ann_odd(spark):
     rng = np.random.default_rng(1)
     rows = [(i, [float(v) for v in rng.normal(size=4).astype("float32")]) for i in range(1, 30)]
