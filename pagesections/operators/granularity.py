@@ -17,16 +17,16 @@ def check_oversized(page: Page, s: Section) -> list[Section]:
     if len(s.records) < 2:
         return [s]
     order = sorted(s.records, key=lambda r: (-(r[1] - r[0]), r[0]))
-    small: dict = {}
+    small, names = {}, {}
     for r in order:
         if r[1] == r[0] or (r[1] - r[0] + 1) * page.config.large_ratio < order[0][1] - order[0][0] + 1:
             break
-        parts, _ = choose(page, *r)
+        parts, sep = choose(page, *r)
         if len(parts) == 1:
             if r == order[0]:
                 return [s]
             continue
-        small[r] = parts
+        small[r], names[r] = parts, sep
     promoted, broken = set(), set()
     for a, b in zip(s.records, s.records[1:]):
         if a in small and b in small:
@@ -38,20 +38,23 @@ def check_oversized(page: Page, s: Section) -> list[Section]:
     if not promoted and not broken:
         return [s]
     out, run = [], []
+    # records that are broken up are found again by the separator of the large ones and then their own
+    inner = max(sorted({names[r] for r in broken}), key=lambda n: sum(names[r] == n for r in broken), default="whole")
+    nested = s.seps if "*" in inner or inner == "whole" else frozenset(x if "*" in x or x == "whole" else f"{x}/{inner}" for x in s.seps)
 
-    def close():
+    def close(seps):
         if run:
-            out.append(Section(run[0][0], run[-1][1], list(run), s.origin, run[0][0] - 1 if run[0][0] else None, run[-1][1] + 1 if run[-1][1] + 1 < len(page.lines) else None, s.seps))
+            out.append(Section(run[0][0], run[-1][1], list(run), s.origin, run[0][0] - 1 if run[0][0] else None, run[-1][1] + 1 if run[-1][1] + 1 < len(page.lines) else None, seps))
             run.clear()
 
     for r in s.records:
         if r in promoted:
-            close()
+            close(nested)
             run.extend(small[r])
-            close()
+            close(frozenset({names[r]}))
         else:
             run.extend(small[r] if r in broken else [r])
-    close()
+    close(nested)
     out[0].left, out[-1].right = s.left, s.right
     return out
 

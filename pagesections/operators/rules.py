@@ -132,15 +132,27 @@ def build_families(rules: list[dict], c: Config = Config()) -> tuple[list[dict],
 # -- use --------------------------------------------------------------------------------------------------------------
 
 
+def nested(page: Page, r: tuple, sep: str) -> list[tuple]:
+    """What a record is cut into by the children ``sep`` of its own subtree; the record where it doesn't begin with one."""
+    top = page.subtree(*r)
+    child = page.starts_record(r[0], top)
+    return split(page, *r, sep, top) if child is not None and page.sep_of(child) == sep else [r]
+
+
 def cut(page: Page, lo: int, hi: int, top: int, seps: list[str]) -> list[tuple]:
-    """Records of a span by the first separator that is there."""
+    """Records of a span by the first separator that is there; ``tr/td`` cuts by tr, and these by td, and ``p*2`` makes
+    one record of two."""
     for sep in seps:
-        name, _, k = sep.partition("*")
+        path, _, k = sep.partition("*")
+        name, *inner = path.split("/")
         if name == "whole":
             continue
         starts = [n for n in range(lo, hi + 1) if (c := page.starts_record(n, top)) is not None and page.sep_of(c) == name]
         if starts and starts[0] == lo:
-            return merged(split(page, lo, hi, name, top), int(k or 1))
+            records = split(page, lo, hi, name, top)
+            for n in inner:
+                records = [x for r in records for x in nested(page, r, n)]
+            return merged(records, int(k or 1))
     if "whole" in seps and len(seps) == 1:
         return [(lo, hi)]
     return choose(page, lo, hi)[0]

@@ -21,9 +21,9 @@ def pages(spark: SparkSession, sf_dir: str, engines: int = W.ENGINES) -> DataFra
     return W.gallery(spark, sf_dir, engines).withColumn("engine", F.col("engine").cast("string"))
 
 
-def extracted(spark: SparkSession, sf_dir: str, c: Config = Config(), engines: int = W.ENGINES) -> DataFrame:
+def extracted(spark: SparkSession, sf_dir: str, c: Config = Config(), engines: int = W.ENGINES, of: DataFrame | None = None) -> DataFrame:
     """engine, query, section_no, record_no, label, origin, title, content of all pages by models of the samples."""
-    p = kept(P.by_engine(pages(spark, sf_dir, engines)))
+    p = kept(P.by_engine(pages(spark, sf_dir, engines) if of is None else of))
     r = kept(P.extract(p, P.induce(p.where("split = 'sample'"), c), c))  # scorers read it more than once
     return r.withColumn("query", (F.col("page_id") % W.QUERIES).cast("int")).withColumn("engine", F.col("engine").cast("int"))
 
@@ -78,6 +78,19 @@ def wl_ablation(spark, sf_dir):
     return out
 
 
+@query("wl_granularity")
+def wl_granularity(spark, sf_dir):
+    """The section table of pages that show records as a grid, with and without the granularity checks."""
+    p = kept(W.grid_gallery(spark, sf_dir).withColumn("engine", F.col("engine").cast("string")))
+    gold = kept(W.gold_records(spark, sf_dir).where(F.col("engine").isin(list(W.GRID))))
+    out = None
+    for name in ("full", "bl_no_granularity"):
+        c = Config().but(**VARIANTS[name])
+        t = A.section_table(A.verdicts(A.align(extracted(spark, sf_dir, c, of=p), gold), c), split_of()).withColumn("variant", F.lit(name))
+        out = t if out is None else out.unionByName(t)
+    return out
+
+
 @query("wl_robustness")
 def wl_robustness(spark, sf_dir):
     """Sample less test, in points."""

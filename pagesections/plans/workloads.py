@@ -104,10 +104,15 @@ def gallery(spark: SparkSession, sf_dir: str, engines: int = ENGINES) -> DataFra
     page = sec.groupBy("engine", "query").agg(F.sum("total").alias("found"), F.concat_ws("", F.transform(F.array_sort(F.collect_list(F.struct("t", "h"))), lambda x: x["h"])).alias("secs"))
     every = spark.range(engines).select(F.col("id").cast("int").alias("engine")).crossJoin(F.broadcast(spark.range(QUERIES).select(F.col("id").cast("int").alias("query"))))  # the list of pages
     page = every.join(page, ["engine", "query"], "left").withColumn("secs", F.coalesce("secs", F.lit(""))).withColumn("found", F.coalesce("found", F.lit(0)))
-    term = F.concat(F.lit("query"), letters(F.col("query")))
-    name = F.concat(F.lit("Site"), letters(F.col("engine")))
     wrap = (F.col("engine") % 6 == 0) & ~((F.col("engine") < MULTI) & (F.col("engine") % 4 == 1))
     inner = F.when(wrap, _concat('<table class="res">', F.col("secs"), "</table>")).otherwise(F.col("secs"))
+    return _pages(page, inner)
+
+
+def _pages(page: DataFrame, inner: Column) -> DataFrame:
+    """Whole pages around the results, with what all pages of an engine have; page has engine, query, found."""
+    term = F.concat(F.lit("query"), letters(F.col("query")))
+    name = F.concat(F.lit("Site"), letters(F.col("engine")))
     html = _concat(
         "<html><head><title>", name, "</title><script>var x = '</p>';</script></head><body>",
         '<ul class="nav"><li><a href="/">', name, ' home</a></li><li><a href="/adv">Advanced search</a></li><li><a href="/help">Help desk</a></li></ul>',
@@ -115,3 +120,17 @@ def gallery(spark: SparkSession, sf_dir: str, engines: int = ENGINES) -> DataFra
         '<div class="foot">Copyright ', name, '</div><div class="foot"><a href="/terms">Terms of use</a></div></body></html>',
     )
     return page.select("engine", "query", (F.col("engine") * QUERIES + F.col("query")).cast("long").alias("page_id"), F.when(F.col("query") < SAMPLES, "sample").otherwise("test").alias("split"), (F.col("engine") < MULTI).alias("multi"), F.array(term).alias("query_terms"), html.alias("html"))
+
+
+#: Engines that show their results as a grid, so many to a row; they show an even number, so that rows are full.
+GRID, GRID_COLUMNS = range(MULTI + 1, MULTI + 41, 2), 2
+
+
+def grid_gallery(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pages as of :func:`gallery` of the engines in GRID, with records as the cells of a table: its rows look like records
+    and hold several."""
+    r = results(spark, sf_dir).where(F.col("engine").isin(list(GRID)))
+    cell = _concat('<td><a href="/item/', letters(F.col("p_partkey")), '">', F.col("title"), "</a><br>", F.col("snippet"), F.when(F.col("price").isNotNull(), _concat("<br>", F.col("price"))).otherwise(""), "</td>")
+    rows = r.groupBy("engine", "query", F.floor((F.col("no") - 1) / GRID_COLUMNS).alias("row")).agg(F.max("total").alias("total"), F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("no", cell.alias("h")))), lambda x: x["h"]), "").alias("h"))
+    page = rows.groupBy("engine", "query").agg(F.max("total").alias("found"), F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("row", "h"))), lambda x: F.concat(F.lit("<tr>"), x["h"], F.lit("</tr>"))), "").alias("body"))
+    return _pages(page, _concat('<h3>Results</h3><table class="grid">', F.col("body"), "</table>"))

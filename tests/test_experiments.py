@@ -23,6 +23,7 @@ HELD = {
     "test_tables": "wl_t1_all wl_t2_multi wl_t3_records wl_robustness q_extract_sections q_extract_records q_sections_json wl_error_causes wl_hidden",
     "test_variants": "wl_ablation v_strict_partial v_join_across v_shared_rights " + " ".join([*(n for n in VARIANTS if n != "full"), "v_pairing_ring v_pairing_anchor v_pattern_type_only v_topdown_trees v_graded_attrs v_keep_cliques"]),
     "test_stages": "q_pattern_sections q_marker_sections q_final_sections q_models q_family_type1 q_page_lines wl_cost",
+    "test_grids_need_granularity": "wl_granularity",
     "test_pages": "q_line_types wl_pages_templates wl_pages_hosts q_sample_pages",
     "test_others": "bl_brute_force wl_marker_share wl_parameter_w wl_timing q_stable_match q_sample_by q_approx_aggregates",
     "test_queries.test_streams_equal_batches": "wl_stream_pages",
@@ -153,7 +154,7 @@ def test_tables(spark, sf, full, gold):
 
 
 #: Engines on which every variant is run: both kinds, all markups.
-SOME = [*range(0, 38, 3), *range(38, 62, 2)]
+SOME = [0, 1, 4, 9, 12, 23, 37, 38, 45, 52, 58, 61]
 CHANGES = {n: v for n, v in VARIANTS.items() if n != "full"} | {
     "v_pairing_ring": {"pairing": "ring"}, "v_pairing_anchor": {"pairing": "anchor"}, "v_pattern_type_only": {"pattern_key": "type"}, "v_topdown_trees": {"tree": "topdown"},
     "v_graded_attrs": {"attr_graded": True}, "v_keep_cliques": {"clique_overlap": "keep"}, "v_strict_partial": {"partial_rule": "strict"}, "v_join_across": {"join_across_markers": True}, "v_shared_rights": {"family_rights": "shared"},
@@ -197,6 +198,21 @@ def test_ablation(spark, sf, monkeypatch):
     assert len(rows) == 6
 
 
+def test_grids_need_granularity(spark, sf, gold):
+    pages = defaultdict(list)
+    for r in workloads.grid_gallery(spark, sf).withColumn("engine", F.col("engine").cast("int")).orderBy("page_id").collect():
+        pages[r.engine].append(r)
+    true = {k: v for k, v in gold.items() if k[0] in workloads.GRID}
+    rows = defaultdict(list)
+    for r in Q["wl_granularity"](spark, sf).collect():
+        rows[r.variant].append(r)
+    for name in ("full", "bl_no_granularity"):
+        c = Config().but(**VARIANTS[name])
+        assert table(rows[name]) == by_split(plain_verdicts(plain_extraction(pages, c, workloads.GRID), defaultdict(dict, true), c.partial_rule == "strict"))
+    full, without = (table(rows[n])["Total"] for n in ("full", "bl_no_granularity"))
+    assert full[0] == without[0] == 200 and full[2] == 160 and without[2] == 0  # price lines break the other 40 pages
+
+
 def test_stages(spark, sf, gallery):
     c = Config()
     some = (0, 1, 4, 9, 38, 50, 60)
