@@ -109,8 +109,10 @@ def full(gallery, gold):
     return found, plain_verdicts(found, gold)
 
 
-def test_tables(spark, sf, full, gold):
+def test_tables(spark, sf, full, gold, monkeypatch):
     found, judged = full
+    made, run = {}, X.extracted
+    monkeypatch.setattr(X, "extracted", lambda spark, sf, c=Config(): made[c] if c in made else made.setdefault(c, run(spark, sf, c)))  # the queries share one extraction a config
     assert table(Q["wl_t1_all"](spark, sf).collect()) == by_split(judged)
     assert by_split(judged)["Total"] == (2582, 2585, 2483, 99)
     t2 = Q["wl_t2_multi"](spark, sf).collect()
