@@ -3,8 +3,8 @@
 The text is cut by the pattern, and each distinct piece is encoded once (a bounded table of pieces is kept by each
 worker).  Rank files give no merge list; it is rebuilt as every split of a token into two tokens, in rank order.
 
-Defined cases: a null text is the empty text and has no ids; very long texts are encoded whole; repeated rows give
-equal rows; an empty table gives an empty result; only doc_id and text are read.
+Defined cases: a null text is the empty text and has no ids; very long texts and pieces are encoded whole; repeated rows
+give equal rows; a null doc_id stays null; an empty table gives an empty result; only doc_id and text are read.
 """
 
 from __future__ import annotations
@@ -22,7 +22,8 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from .common import table
 
-KEPT_PIECES = 400_000
+#: A worker's table keeps so many pieces, none of more than LONG characters.
+KEPT_PIECES, LONG = 400_000, 64
 _loaded: dict = {}
 
 
@@ -68,7 +69,11 @@ class ByteBPE:
                 some = new[i : i + 20_000]
                 for p, e in zip(some, self.tokenizer.encode_batch_fast(some, add_special_tokens=False)):
                     known[p] = array("I", e.ids).tobytes()
-        return b"".join(map(known.__getitem__, pieces))
+        out = b"".join(map(known.__getitem__, pieces))
+        for p in new:
+            if len(p) > LONG:
+                del known[p]  # long ones seldom come again, and the table is to be bounded in bytes as well
+        return out
 
     def encode(self, text: str) -> np.ndarray:
         return np.frombuffer(self.packed(text), "<u4")

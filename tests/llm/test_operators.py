@@ -112,6 +112,17 @@ def test_bpe_like_tiktoken_and_back(spark, sf):
     assert t.decode_shown([t.tokenizer.id_to_token(int(i)) for i in t.encode("é日 x")]) == "é日 x".encode()
 
 
+def test_bpe_keeps_no_long_pieces(monkeypatch):
+    monkeypatch.setattr(bpe, "KEPT_PIECES", 50)
+    t = bpe.ByteBPE(*next(iter(bpe._loaded))) if bpe._loaded else bpe.bpe()
+    t.known.clear()
+    like = packing.tokens()
+    for text in ("x" * 5000 + " one two", "ä" * 300 + " two", " ".join(f"w{i}" for i in range(200)), "x" * 5000 + " three"):
+        assert t.encode(text).tolist() == like(text).tolist()
+        assert all(len(p) <= bpe.LONG for p in t.known)
+    assert len(t.known) <= 250
+
+
 def test_bpe_odd(spark, odd, none):
     assert bpe.round_trip(none).count() == 0
     got = bpe.round_trip(odd).collect()
