@@ -76,7 +76,8 @@ def settled(placed: DataFrame, decisions: DataFrame, how: str, row_bytes: int =
 
     The files are dealt over so many batches that the decisions of each come to about ``bound`` bytes; a batch reads its
     own files alone and gets its decisions by broadcast.  One batch stays lazy; several are appended to a table."""
-    batches = -(-decisions.count() * row_bytes // bound) or 1
+    rows, files = decisions.agg(F.count("*"), F.countDistinct("_file")).first()
+    batches = max(1, min(-(-rows * row_bytes // bound), files))
     if batches == 1:
         return placed.join(F.broadcast(decisions), ["_file", "_row"], how)
     path = new_path(placed.sparkSession, "settled")

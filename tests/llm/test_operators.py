@@ -711,6 +711,23 @@ def test_warc_large_records_and_foreign_archives():
     assert [x[0]["x-page-id"] for x in warc.parse(warc.opened(one))] == ["1", "2"]
 
 
+def test_rows_settle_in_batches_of_files(spark, tmp_path):
+    from pagesections.llm.common import places, settled, stored
+
+    rows = [(i, f"t{i}", "m", i, "x", 5) for i in range(200)]
+    spark.createDataFrame(rows, "id long, text string, _metadata string, `_row` int, `a.b` string, row int").repartition(9).write.parquet(str(tmp_path / "d"))
+    docs = spark.read.parquet(str(tmp_path / "d"))
+    assert stored(docs) is docs and stored(docs.where("id > 3")) is not docs
+    placed = places(docs)
+    assert placed.select("_file", "_row").distinct().count() == 200 and placed.select("_file").distinct().count() == 9
+    some = written(placed.where("row.id % 3 = 0").select("_file", "_row", placed["row.id"].alias("mark")))
+    for bound in (1 << 30, 64 * 20, 1):
+        gone = settled(placed, some.drop("mark"), "left_anti", bound=bound).select("row.*")
+        assert gone.columns == docs.columns and sorted(r.id for r in gone.collect()) == [i for i in range(200) if i % 3]
+        both = settled(placed, some, "left", bound=bound).select("row.id", "mark").collect()
+        assert sorted((r.id, r.mark) for r in both) == [(i, None if i % 3 else i) for i in range(200)]
+
+
 def test_look_up_hot_and_cold(spark):
     rows = written(spark.range(30_000).select(F.col("id"), F.when(F.col("id") % 3 == 0, F.lit(0)).when(F.col("id") % 7 == 0, F.lit(None)).otherwise(F.col("id")).alias("k")))
     keyed = rows.groupBy("k").agg(F.count("*").alias("n"), F.min("id").alias("first"))
