@@ -1,9 +1,11 @@
 """Approximate nearest neighbours by additive quantisation.
 
-A vector is coded as a sum of full-dimensional codewords, one of each codebook, found by a beam search over the
-residuals; the squared norm of the sum is stored beside the codes.  A query's inner products with all codewords make a
-lookup table, codes are scored by additions, and the best RERANK of them are scored exactly on the original vectors.
-Equal vectors are one entry of the index, so copies never crowd out other candidates.
+A vector's direction is coded as a sum of full-dimensional codewords, one of each codebook, found by a beam search over
+the residuals; its length, the length of what the sum leaves over, and the vector itself are stored beside the codes.  A
+query's inner products with all codewords make a lookup table and codes are scored by additions.  Of each block the best
+RERANK codes are scored exactly on the original vectors, and after them every code whose score and left-over length do
+not rule out that it is nearer than the ``top`` found.  So no near vector is lost, however well the books fit: where they
+fit badly more is scored exactly.  Equal vectors are one entry of the index, so copies never crowd out other candidates.
 
 By default every code is scored for every query.  With ``probes`` the first codebook's words are cells: a code is in the
 cell of its first word, and a query scores the codes of the ``probes`` cells whose words it has the largest inner product
@@ -18,7 +20,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
+from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F, types as T
 
 from .common import look_up, table, written
 
@@ -28,8 +30,10 @@ BOOKS, WORDS, BEAM = 40, 256, 2
 #: Bound of the training sample.
 TRAIN_ROWS = 8192
 RERANK = 250
-#: Entries of a code block, queries of a query block, and code blocks that one task scans for a query block.
-CODE_BLOCK, QUERY_BLOCK, SPAN = 16384, 384, 256
+#: Entries of a code block and bytes of its vectors, at most; entries that one task scans for a query block.
+CODE_BLOCK, BLOCK_BYTES, SPAN = 16384, 4 << 20, 1 << 22
+#: Queries of a query block: few until there are BLOCKS blocks, then more.
+QUERY_BLOCK, BLOCKS, MOST_QUERIES = 384, 32, 4096
 
 
 def valid(vectors: DataFrame) -> DataFrame:
@@ -41,6 +45,14 @@ def valid(vectors: DataFrame) -> DataFrame:
     return rows.where(F.size("embedding") == (n[0]["n"] if n else 0))
 
 
+def directions(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Vectors of length 1 and the lengths, whatever the scale; none is zero."""
+    most = np.abs(x).max(1, keepdims=True).astype(np.float64)
+    unit = x / most
+    long = np.sqrt((unit * unit).sum(1, keepdims=True))
+    return (unit / long).astype(np.float32), (long * most)[:, 0]
+
+
 def train_books(x: np.ndarray, books: int = BOOKS, words: int = WORDS, rounds: int = 5, seed: int = 1) -> np.ndarray:
     """books x words x dim codewords, each book fitted by k-means to what the books before it leave over."""
     rng = np.random.default_rng(seed)
@@ -61,9 +73,10 @@ def train_books(x: np.ndarray, books: int = BOOKS, words: int = WORDS, rounds: i
     return np.stack(out)
 
 
-def encode(x: np.ndarray, books: np.ndarray, beam: int = BEAM) -> tuple[np.ndarray, np.ndarray]:
-    """Codes (n x books) and squared norms of the sums of codewords; the ``beam`` best partial sums are kept."""
-    codes, norms = np.zeros((len(x), len(books)), np.uint8), np.zeros(len(x), np.float32)
+def encode(x: np.ndarray, books: np.ndarray, beam: int = BEAM) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Codes (n x books), squared norms of the sums of codewords, lengths of what these leave over; the ``beam`` best
+    partial sums are kept."""
+    codes, norms, over = np.zeros((len(x), len(books)), np.uint8), np.zeros(len(x), np.float32), np.zeros(len(x), np.float32)
     for s in range(0, len(x), 2048):
         r = x[s : s + 2048].astype(np.float32)[:, None, :]  # residuals of the beam
         trail = np.zeros((len(r), 1, 0), np.uint8)
@@ -79,7 +92,8 @@ def encode(x: np.ndarray, books: np.ndarray, beam: int = BEAM) -> tuple[np.ndarr
         codes[s : s + 2048] = trail[np.arange(len(r)), i]
         sums = x[s : s + 2048].astype(np.float32) - r[np.arange(len(r)), i]
         norms[s : s + 2048] = (sums * sums).sum(1)
-    return codes, norms
+        over[s : s + 2048] = np.sqrt((r * r).sum(2)[np.arange(len(r)), i])
+    return codes, norms, over
 
 
 def scores(queries: np.ndarray, books: np.ndarray, codes: np.ndarray, norms: np.ndarray, measure: str = "inner") -> np.ndarray:
@@ -95,16 +109,43 @@ def scores(queries: np.ndarray, books: np.ndarray, codes: np.ndarray, norms: np.
     return out
 
 
-def best(queries: np.ndarray, books: np.ndarray, ids: np.ndarray, codes: np.ndarray, norms: np.ndarray, keep: int) -> tuple[np.ndarray, np.ndarray]:
-    """Ids and scores of each query's ``keep`` best codes, scored a few queries at a time."""
-    keep = min(keep, len(ids))
-    got_i, got_s = [], []
-    for s in range(0, len(queries), 64):
-        sc = scores(queries[s : s + 64], books, codes, norms)
-        i = np.argpartition(-sc, keep - 1, axis=1)[:, :keep]
-        got_i.append(ids[i])
-        got_s.append(np.take_along_axis(sc, i, 1))
-    return np.concatenate(got_i), np.concatenate(got_s)
+def slack(books: np.ndarray) -> float:
+    """What rounding can do to a score of directions, at most."""
+    longest = np.sqrt((books.astype(np.float64) ** 2).sum(2)).max(1)
+    return float(2 * (books.shape[0] + books.shape[2]) * np.finfo(np.float32).eps * (1 + longest.sum()))
+
+
+def closer(held, q: np.ndarray, ids: np.ndarray, vectors: np.ndarray, keep: int):
+    """The ``keep`` best (ids, scores) of those held and the vectors, by exact scores: sums in order, in double precision."""
+    x = vectors.astype(np.float64)
+    s = x @ q
+    if len(s) > keep:  # the product is for speed: what its rounding can't decide is kept
+        edge = np.partition(s, -keep)[-keep] - 4 * len(q) * np.finfo(np.float64).eps * np.abs(x * q).sum(1).max()
+        ids, x = ids[s >= edge], x[s >= edge]
+    i, s = np.concatenate((held[0], ids)), np.concatenate((held[1], np.cumsum(x * q, axis=1)[:, -1]))
+    order = np.lexsort((i, -s))[:keep]
+    return i[order], s[order]
+
+
+def nearest(held: list, queries: np.ndarray, books: np.ndarray, block: tuple, keep: int, rerank: int) -> int:
+    """Brings each query's best (ids, scores) up to date with a block: ids, codes, norms, over, lengths, vectors.  Returns
+    how many vectors were scored exactly."""
+    ids, codes, norms, over, lengths, vectors = block
+    unit, size = directions(queries)
+    q64, more, exact = queries.astype(np.float64), over + slack(books), 0
+    for at in range(0, len(queries), 64):
+        for q, row in enumerate(scores(unit[at : at + 64], books, codes, norms), at):
+            first = np.argpartition(-row * lengths, rerank - 1)[:rerank] if len(ids) > rerank else np.arange(len(ids))
+            held[q] = closer(held[q], q64[q], ids[first], vectors[first], keep)
+            rest = np.ones(len(ids), bool)
+            rest[first] = False
+            if len(held[q][1]) == keep:
+                rest &= (row + more) * lengths >= held[q][1][-1] / size[q]
+            rest = np.flatnonzero(rest)
+            if len(rest):
+                held[q] = closer(held[q], q64[q], ids[rest], vectors[rest], keep)
+            exact += len(first) + len(rest)
+    return exact
 
 
 def classes(v: DataFrame, keep: int) -> DataFrame:
@@ -125,8 +166,13 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
     if not n:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     sample = entries.orderBy(F.xxhash64(F.lit(3), "cls")).limit(train_rows).collect()
-    books = train_books(np.array([r["embedding"] for r in sample]))
+    books = train_books(directions(np.array([r["embedding"] for r in sample]))[0])
     dim = books.shape[2]
+    kind = entries.schema["embedding"].dataType
+    real = np.float64 if isinstance(kind.elementType, T.DoubleType) else np.float32
+    size = max(256, min(CODE_BLOCK, BLOCK_BYTES // (np.dtype(real).itemsize * dim)))
+    names = ["ids", "codes", "norms", "over", "lengths", "vectors"]
+    kinds = [np.int64, np.uint8, np.float32, np.float32, np.float64, real]
 
     def matrix(b, at):
         return b.column(at).flatten().to_numpy(zero_copy_only=False).reshape(-1, dim)
@@ -137,84 +183,74 @@ def search(vectors: DataFrame, is_query, top: int = TOP, rerank: int = RERANK, t
         def block():
             ids, x = (np.concatenate(c) for c in zip(*held))
             held.clear()
-            codes, norms = encode(x, books)
+            unit, lengths = directions(x)
+            codes, norms, over = encode(unit, books)
             cell = codes[:, 0].astype(np.int32) if probes else np.zeros(len(ids), np.int32)
             order = np.argsort(cell, kind="stable")
             cells, at = np.unique(cell[order], return_index=True)
             parts = np.split(order, at[1:])
-            return pa.RecordBatch.from_arrays([pa.array(cells), *(pa.array([c[i].tobytes() for i in parts], pa.binary()) for c in (ids, codes, norms))], ["cell", "ids", "codes", "norms"])
+            return pa.RecordBatch.from_arrays([pa.array(cells), *(pa.array([c[i].tobytes() for i in parts], pa.binary()) for c in (ids, codes, norms, over, lengths, x))], ["cell", *names])
 
         for b in batches:
             if b.num_rows:
-                held.append((b.column(0).to_numpy(), matrix(b, 1).astype(np.float32)))
-                if sum(len(i) for i, _ in held) >= CODE_BLOCK:
-                    yield block()
+                for i in range(0, b.num_rows, size):
+                    held.append((b.column(0)[i : i + size].to_numpy(), matrix(b.slice(i, size), 1).astype(real)))
+                    if sum(len(i) for i, _ in held) >= size:
+                        yield block()
         if held:
             yield block()
 
-    blocks = max(1, -(-n // CODE_BLOCK))
-    coded = entries.repartition(blocks, "cls").mapInArrow(code, "cell int, ids binary, codes binary, norms binary")
-    coded = coded.withColumn("_s", F.floor(F.spark_partition_id() / SPAN).cast("long"))
+    coded = entries.repartition(-(-n // size), "cls").mapInArrow(code, "cell int, " + ", ".join(f"{c} binary" for c in names))
+    coded = coded.withColumn("_s", F.floor(F.spark_partition_id() / (SPAN // size)).cast("long"))
     # one entry a different query vector; the ids that ask with it are joined at the end
     asked = written(v.where(is_query).distinct().withColumnRenamed("vec_id", "query_id"), "asked")
     by_vector = members.where("place = 1").select("embedding", "cls")
     asked_classes = asked.groupBy("embedding").agg(F.count("*").alias("_n"))
     q = written(asked_classes.join(by_vector, "embedding"), "queries")
     nq = q.count()
-    groups = max(1, -(-nq // QUERY_BLOCK))
+    groups = max(1, min(BLOCKS, -(-nq // QUERY_BLOCK)), -(-nq // MOST_QUERIES))
     qs = q.select(F.col("cls").alias("q"), "embedding", F.pmod(F.xxhash64("cls"), F.lit(groups)).alias("_q"))
 
     def near_cells(batches):
         for b in batches:
-            x = matrix(b, 1).astype(np.float32)
+            x = directions(matrix(b, 1))[0]
             some = min(probes or 1, books.shape[1])
             cells = np.argsort(-(x @ books[0].T), axis=1)[:, :some] if probes else np.zeros((len(x), 1), np.int64)
             i = np.repeat(np.arange(len(x)), some)
             rows = pa.RecordBatch.from_arrays(b.columns, b.schema.names).take(pa.array(i))
             yield pa.RecordBatch.from_arrays([*rows.columns, pa.array(cells.ravel().astype(np.int32))], ["q", "embedding", "_q", "cell"])
 
-    qs = qs.mapInArrow(near_cells, "q long, embedding array<float>, _q long, cell int")
+    qs = qs.mapInArrow(near_cells, f"q long, embedding {kind.simpleString()}, _q long, cell int")
 
-    def bundle(t: pa.Table) -> pa.Table:  # about QUERY_BLOCK rows each
-        return pa.table({"_q": t["_q"][:1], "cell": t["cell"][:1], "qids": pa.array([t["q"].to_numpy().tobytes()], pa.binary()), "qvecs": pa.array([t["embedding"].combine_chunks().flatten().to_numpy(zero_copy_only=False).astype(np.float32).tobytes()], pa.binary())})
+    def bundle(t: pa.Table) -> pa.Table:  # a query block each
+        return pa.table({"_q": t["_q"][:1], "cell": t["cell"][:1], "qids": pa.array([t["q"].to_numpy().tobytes()], pa.binary()), "qvecs": pa.array([t["embedding"].combine_chunks().flatten().to_numpy(zero_copy_only=False).astype(real).tobytes()], pa.binary())})
 
     qblocks = qs.groupBy("_q", "cell").applyInArrow(bundle, "_q long, cell int, qids binary, qvecs binary")
     meet = coded.withColumn("_q", F.explode(F.sequence(F.lit(0), F.lit(groups - 1)))).withColumn("_q", F.col("_q").cast("long")).join(qblocks, ["_q", "cell"])
     meet = meet.repartition("_q", "cell", "_s").sortWithinPartitions("_q", "cell", "_s")
 
     def scan(batches):
-        at, held, qids = None, None, None
+        at, held, qids = None, [], None
 
         def out():
-            keep = held[0].shape[1]
-            return pa.RecordBatch.from_arrays([pa.array(np.repeat(qids, keep)), pa.array(held[0].ravel()), pa.array(held[1].ravel())], ["q", "cls", "adc"])
+            return pa.RecordBatch.from_arrays([pa.array(np.repeat(qids, [len(i) for i, _ in held])), *(pa.array(np.concatenate(c)) for c in zip(*held))], ["q", "cls", "score"])
 
         for b in batches:  # sorted: the blocks of a key follow each other, and only its best so far are kept
-            for q, cell, span, ids, codes, norms, asks, vecs in zip(*b.columns):
+            for q, cell, span, asks, vecs, *block in zip(*b.columns):
                 key = (q.as_py(), cell.as_py(), span.as_py())
                 if key != at:
                     if at is not None:
                         yield out()
-                    at, held, qids = key, None, np.frombuffer(asks.as_py(), np.int64)
-                    x = np.frombuffer(vecs.as_py(), np.float32).reshape(len(qids), -1)
-                ids = np.frombuffer(ids.as_py(), np.int64)
-                got = best(x, books, ids, np.frombuffer(codes.as_py(), np.uint8).reshape(len(ids), -1), np.frombuffer(norms.as_py(), np.float32), rerank)
-                if held is not None:
-                    i, sc = (np.concatenate(c, 1) for c in zip(held, got))
-                    top_ = np.argpartition(-sc, min(rerank, sc.shape[1]) - 1, axis=1)[:, :rerank]
-                    got = np.take_along_axis(i, top_, 1), np.take_along_axis(sc, top_, 1)
-                held = got
+                    at, qids = key, np.frombuffer(asks.as_py(), np.int64)
+                    x = np.frombuffer(vecs.as_py(), real).reshape(len(qids), -1)
+                    held = [(np.zeros(0, np.int64), np.zeros(0))] * len(qids)
+                block = [np.frombuffer(c.as_buffer(), k) for c, k in zip(block, kinds)]
+                block[1], block[5] = (c.reshape(len(block[0]), -1) for c in (block[1], block[5]))
+                nearest(held, x, books, block, top + 1, rerank)
         if at is not None:
             yield out()
 
-    w = W.partitionBy("q").orderBy(F.desc("adc"), "cls")
-    found = meet.select("_q", "cell", "_s", "ids", "codes", "norms", "qids", "qvecs").mapInArrow(scan, "q long, cls long, adc float")
-    found = found.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= rerank).select("q", "cls")
-    dot = F.aggregate(F.zip_with("a", "b", lambda x, y: x.cast("double") * y.cast("double")), F.lit(0.0).cast("double"), lambda s, x: s + x)
-    # both vector sides have one row a key, so their partitions are even and are hashed instead of sorting the pairs
-    a = entries.select("cls", F.col("embedding").alias("a")).hint("shuffle_hash")
-    b = q.select(F.col("cls").alias("q"), F.col("embedding").alias("b")).hint("shuffle_hash")
-    exact = found.join(a, "cls").join(b, "q").select("q", "cls", dot.alias("score"))
+    exact = meet.select("_q", "cell", "_s", "qids", "qvecs", *names).mapInArrow(scan, "q long, cls long, score double")
     w = W.partitionBy("q").orderBy(F.desc("score"), "cls")
     exact = exact.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= top + 1).drop("_r")
     w = W.partitionBy("q").orderBy(F.desc("score"), "vec_id")
