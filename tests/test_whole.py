@@ -135,3 +135,15 @@ def test_column_distances_equal_the_plain_ones_on_wide_and_varied_blocks(spark):
         a, b = pairs[r.i]
         want = D.block_distances(D.block_features(a), D.block_features(b))
         assert all(abs(x - y) < 1e-9 for x, y in zip(r[1:], want)), (a, b)
+
+
+def test_references_cut_off_stay_as_they_stand(spark, tmp_path):
+    import duckdb
+
+    heads = ["a &amp; b &middot; &quot;c&quot;", "cut &amp", "cut &quo", "&&&amp", "x&ampy; z", "q&quot r &amp;quot;"]
+    rows = [(i, "http://h/p", f"<html><head><title>t</title></head><body><h1 class=x>{h}</h1><p>text</p></body></html>") for i, h in enumerate(heads)]
+    spark.createDataFrame(rows, "page_id long, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    d = duckdb.connect()
+    d.sql(f"create view pages as select * from '{tmp_path}/pages.parquet/*.parquet'")
+    want = d.sql(catalog.oracle_sql()["q_rendered_titles"]).fetchall()
+    assert sorted((r.page_id, r.heading) for r in run(spark, "q_rendered_titles", tmp_path)) == sorted(want)
