@@ -99,7 +99,8 @@ RING_SQL = MARKER_SQL.replace("where a.clean <> ''", "where a.clean <> '' and b.
 
 @query("q_marker_lines", f"{MARKER_SQL} select page_id, cast(line_no as int) as line_no, votes from mk")
 def q_marker_lines(spark, sf_dir):
-    return _markers(token_lines(spark, sf_dir)).select("page_id", "line_no", "votes")
+    """Each template's pages against all others of it, by the different places of their lines."""
+    return M.marker_votes(token_lines(spark, sf_dir)).select("page_id", "line_no", "votes")
 
 
 @query("q_one_way_markers", f"""{RING_SQL.replace('ra = 1 and rb = 1', 'ra = 1')} select page_id, cast(line_no as int) as line_no, votes from mk""")

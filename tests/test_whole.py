@@ -147,3 +147,28 @@ def test_references_cut_off_stay_as_they_stand(spark, tmp_path):
     d.sql(f"create view pages as select * from '{tmp_path}/pages.parquet/*.parquet'")
     want = d.sql(catalog.oracle_sql()["q_rendered_titles"]).fetchall()
     assert sorted((r.page_id, r.heading) for r in run(spark, "q_rendered_titles", tmp_path)) == sorted(want)
+
+
+def test_marker_votes_count_pages_without_pairing_them(spark):
+    import random
+
+    from pyspark.sql import functions as F
+
+    from pagesections.config import Config
+    from pagesections.operators import markers as M
+
+    rng = random.Random(3)
+    rows = []
+    for page in range(24):
+        at = 0
+        for n in range(rng.randrange(3, 12)):
+            at += rng.randrange(1, 3)
+            rows.append((f"e{page % 2}", page, n, rng.choice(["a", "b", "b", "", None]), rng.choice(["p", "b"]), [at, n % 3]))
+    lines = spark.createDataFrame(rows, "engine string, page_id long, line_no int, clean string, c_sig string, skips array<int>").coalesce(1)
+    for c in (Config(), Config(min_pairs=5), Config(exact_path=True)):
+        want = M.tentative_markers(M.match_pairs(lines, c), c).collect()
+        assert want and sorted(map(tuple, M.marker_votes(lines, c).collect())) == sorted(map(tuple, want))
+    # 30,000 pages alike would make 450 million pairs
+    many = spark.range(30_000).select(F.lit("e").alias("engine"), F.col("id").alias("page_id"), F.explode(F.sequence(F.lit(0), F.lit(1))).alias("line_no"))
+    many = many.select("engine", "page_id", "line_no", F.lit("t").alias("clean"), F.lit("p").alias("c_sig"), F.array("line_no").alias("skips"))
+    assert tuple(M.marker_votes(many).agg(F.count("*"), F.min("votes"), F.max("votes")).first()) == (60_000, 29_999, 29_999)
