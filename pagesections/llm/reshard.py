@@ -157,27 +157,30 @@ def rewrite(docs: DataFrame, placed: DataFrame, path: str | None = None) -> str:
     return path
 
 
-def resharded(docs: DataFrame, **how) -> DataFrame:
+def resharded(docs: DataFrame, columns: list | None = None, **how) -> DataFrame:
     """The rows of ``docs`` as the new shards hold them: the files of touched shards are written and read back, a shard
-    that the flow leaves as it was is read where it stands.  Adds shard, slot and old_shard."""
+    that the flow leaves as it was is read where it stands.  Adds shard, slot and old_shard.
+
+    With ``columns``, these of a row as it is read go on, so that no text is shuffled that isn't asked for."""
     docs = stored(docs)
     placed = written(placement(docs, **how), "placement")
     kept = [f"{c}_before" if c in ("shard", "slot") else c for c in docs.columns]
     schema = T.StructType([T.StructField(k, f.dataType) for k, f in zip(kept, docs.schema)]).add("slot", T.LongType()).add("shard", T.IntegerType())
     back = docs.sparkSession.read.schema(schema).parquet(rewrite(docs, placed))
     olds = placed.select(F.col("shard").cast("int"), "slot", "old_shard")
-    new = back.join(olds, ["shard", "slot"])
+    new = back.select(*(columns or kept), "shard", "slot").join(olds, ["shard", "slot"])
     moves = placed.where("old_shard <> shard").select(F.explode(F.array("old_shard", "shard")).alias("shard")).distinct()
     still = placed.join(F.broadcast(moves), "shard", "left_anti")
     if still.isEmpty():
-        return new.select(*kept, "shard", "slot", "old_shard")
+        return new
     same = settled(places(docs), written(still.select("_file", "_row", "shard", "slot", "old_shard"), "still"), "inner", 32)
     fields = [F.col(f"row.`{c}`").alias(k) for c, k in zip(docs.columns, kept)]
-    return new.select(*kept, "shard", "slot", "old_shard").unionByName(same.select(*fields, "shard", "slot", "old_shard"))
+    same = same.select(*fields, "shard", "slot", "old_shard").select(*(columns or kept), "shard", "slot", "old_shard")
+    return new.unionByName(same)
 
 
 def op9_reshard(spark: SparkSession, sf_dir: str) -> DataFrame:
     text = F.coalesce("text", F.lit(""))
-    return resharded(table(spark, sf_dir, "documents")).select(
-        "doc_id", (F.octet_length(text) + 8).cast("long").alias("size"), F.crc32(F.encode(text, "UTF-8")).alias("text_crc32"), F.lit(LAW).alias("law"), "shard", F.col("slot").cast("long").alias("slot"), F.lit(None).cast("int").alias("grown_shard"), "old_shard"
-    )
+    digest = ["doc_id", (F.octet_length(text) + 8).cast("long").alias("size"), F.crc32(F.encode(text, "UTF-8")).alias("text_crc32")]
+    rows = resharded(table(spark, sf_dir, "documents"), digest)
+    return rows.select("doc_id", "size", "text_crc32", F.lit(LAW).alias("law"), "shard", F.col("slot").cast("long").alias("slot"), F.lit(None).cast("int").alias("grown_shard"), "old_shard")
